@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, decontamination, licenses, quality_rules, secrets
+from . import bpe, decontamination, jaccard_join, licenses, ngram_trie, quality_rules, secrets, substring_dedup
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -18,11 +18,14 @@ def _docs(operator: Callable[[DataFrame], DataFrame]) -> Callable[[SparkSession,
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_ngram_trie": _docs(ngram_trie.query),
     "op3_byte_bpe": _docs(bpe.query),
     "op4_secret_scan": _docs(secrets.query),
     "op6_decontamination": lambda spark, sf_dir: decontamination.query(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")),
+    "op7_jaccard_join": _docs(jaccard_join.query),
     "op8_license_scan": _docs(licenses.query),
     "op9_quality_rules": _docs(quality_rules.query),
+    "op10_substring_dedup": _docs(substring_dedup.query),
 }
 
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -48,6 +51,17 @@ it AS (SELECT doc_id, count(*) AS n_items, string_agg(id, ',' ORDER BY id) AS id
 SELECT d.doc_id, len(d.w)::BIGINT AS n_words, coalesce(n_hit, 0)::BIGINT AS n_hit, coalesce(n_items, 0)::BIGINT AS n_items,
   sha256(coalesce(ids, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AND 20 * coalesce(n_hit, 0) >= len(d.w) AS contaminated
 FROM d LEFT JOIN nh USING (doc_id) LEFT JOIN it USING (doc_id)""",
+    "op7_jaccard_join": f"""
+WITH RECURSIVE d AS (SELECT doc_id, {_words('text', _TOKEN)} AS w FROM documents),
+s AS (SELECT doc_id, CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 3 THEN [array_to_string(w, ' ')]
+  ELSE list_distinct(list_transform(range(1, len(w) - 1), lambda i: w[i] || ' ' || w[i+1] || ' ' || w[i+2])) END AS s FROM d),
+t AS (SELECT doc_id, unnest(s) AS g FROM s),
+p AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS k FROM t a JOIN t b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY 1, 2),
+l AS (SELECT a, b FROM p JOIN s x ON x.doc_id = a JOIN s y ON y.doc_id = b WHERE 100 * k >= 90 * (len(x.s) + len(y.s) - k)),
+e AS (SELECT a, b FROM l UNION SELECT b, a FROM l),
+r(x, y) AS (SELECT a, b FROM e UNION SELECT r.x, e.b FROM r JOIN e ON e.a = r.y),
+m AS (SELECT x, min(y) AS y FROM r GROUP BY x)
+SELECT doc_id, len(s)::BIGINT AS n_shingles, least(doc_id, coalesce(y, doc_id)) AS component_id FROM s LEFT JOIN m ON m.x = doc_id""",
     "op9_quality_rules": rf"""
 WITH d AS (SELECT doc_id, coalesce(source, '') AS host, coalesce(text, '') AS t, regexp_extract_all(coalesce(text, ''), '{_TOKEN}') AS w FROM documents),
 win AS (SELECT doc_id, unnest(range(1, len(w) - 1)) AS i, w FROM d WHERE len(w) >= 3),

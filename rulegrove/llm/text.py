@@ -162,5 +162,5 @@ def crc32_mod(column: str, n: int):
 
 def plan_bytes(df) -> int:
     """Catalyst's estimate of the input's size: file sizes for a scan, so no pass over the data is needed."""
-    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
     return size if size < 1 << 58 else 1 << 34
