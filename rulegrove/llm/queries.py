@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, decontamination, jaccard_join, licenses, ngram_trie, quality_rules, secrets, substring_dedup
+from . import bpe, decontamination, jaccard_join, language_crf, licenses, mil_quality, ngram_trie, quality_rules, secrets, substring_dedup
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -19,8 +19,10 @@ def _docs(operator: Callable[[DataFrame], DataFrame]) -> Callable[[SparkSession,
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_ngram_trie": _docs(ngram_trie.query),
+    "op2_language_crf": _docs(language_crf.query),
     "op3_byte_bpe": _docs(bpe.query),
     "op4_secret_scan": _docs(secrets.query),
+    "op5_mil_quality": lambda spark, sf_dir: mil_quality.query(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")),
     "op6_decontamination": lambda spark, sf_dir: decontamination.query(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")),
     "op7_jaccard_join": _docs(jaccard_join.query),
     "op8_license_scan": _docs(licenses.query),
