@@ -23,9 +23,9 @@ from pyspark.sql import functions as F
 from .text import plan_bytes
 
 #: Bytes of input (as stored) in a block; least number of blocks.
-BLOCK_BYTES, MIN_BLOCKS = 4 << 20, 8
+BLOCK_BYTES, MIN_BLOCKS = 5 << 19, 8
 #: Blocks for each key range, and for each partition of documents.
-BLOCKS_PER_RANGE, BLOCKS_PER_PART = 2, 4
+BLOCKS_PER_RANGE, BLOCKS_PER_PART = 4, 6
 
 KEYS = np.dtype("<u8")
 
@@ -53,45 +53,40 @@ class Blocks:
         rows = rows.withColumn("_block", F.pmod(F.xxhash64(*columns), F.lit(n)).cast("int")).repartition(max(2, n // BLOCKS_PER_PART), "_block")
         return cls(rows, n, max(4, n // BLOCKS_PER_RANGE))
 
-    def ask(self, keys_of: Callable[[pa.Table], tuple[np.ndarray, list[np.ndarray]]], reduce: Callable[[np.ndarray, np.ndarray, list[np.ndarray]], list[np.ndarray]], kinds: list[str]) -> DataFrame:
+    def ask(self, keys_of: Callable[[pa.Table], tuple[np.ndarray, list[np.ndarray]]], reduce: Callable[[np.ndarray, np.ndarray, list[np.ndarray]], list[np.ndarray]]) -> DataFrame:
         """Rows (_range, _block, answer).
 
-        keys_of: sorted distinct keys of a block, with arrays of facts beside them (dtypes: kinds).
+        keys_of: sorted distinct keys of a block, with arrays of integer facts beside them.
         reduce(first, owner, facts): for the asks of a key range, sorted by key (first: where each
         distinct key begins; owner: the distinct key of each ask), the answers' arrays, one element for each ask."""
-        ranges, dtypes = self.ranges, [np.dtype(k) for k in kinds]
+        ranges = self.ranges
 
         def asked(table: pa.Table) -> pa.Table:
             keys, facts = keys_of(table)
-            cut = np.searchsorted(keys, range_starts(ranges))
-            cut = np.r_[cut, len(keys)]
+            cut = np.r_[np.searchsorted(keys, range_starts(ranges)), len(keys)]
             full = np.flatnonzero(np.diff(cut))
-            pack = lambda x, kind: [x[cut[r] : cut[r + 1]].astype(kind).tobytes() for r in full]
             block = table.column("_block")[0].as_py()
-            data = [b"".join(parts) for parts in zip(pack(keys, KEYS), *[pack(x, k) for x, k in zip(facts, dtypes, strict=True)], strict=True)]
-            return pa.table({"_range": pa.array(full, pa.int32()), "_block": pa.array(np.full(len(full), block), pa.int32()), "n": pa.array(np.diff(cut)[full], pa.int64()), "data": pa.array(data, pa.binary())})
+            data = [packed([keys[cut[r] : cut[r + 1]], *[x[cut[r] : cut[r + 1]] for x in facts]]) for r in full]
+            return pa.table({"_range": pa.array(full, pa.int32()), "_block": pa.array(np.full(len(full), block), pa.int32()), "data": pa.array(data, pa.binary())})
 
         def answered(table: pa.Table) -> pa.Table:
-            table = table.combine_chunks()
-            sizes, data = table.column("n").to_numpy(), table.column("data").chunk(0) if table.num_rows else pa.array([], pa.binary())
-            views, columns = [x.as_buffer() for x in data], []
-            at = np.zeros(len(views), np.int64)
-            for kind in (KEYS, *dtypes):
-                columns.append(np.concatenate([np.frombuffer(v, kind, int(n), int(a)) for v, n, a in zip(views, sizes, at, strict=True)]))
-                at += sizes * kind.itemsize
-            order = np.argsort(columns[0], kind="stable")
+            asks = [unpacked(x.as_py()) for x in table.column("data")]
+            ends = np.cumsum([len(x[0]) for x in asks])
+            columns = [np.concatenate(c) for c in zip(*asks, strict=True)]
+            del asks
+            order = np.argsort(columns[0])
             keys = columns[0][order]
             fresh = np.r_[True, keys[1:] != keys[:-1]]
             first, owner = np.flatnonzero(fresh), np.cumsum(fresh) - 1
-            out = reduce(first, owner, [x[order] for x in columns[1:]])
-            back = np.empty(len(order), np.int64)
-            back[order] = np.arange(len(order))
-            ends = np.cumsum(sizes)
-            out = [x[back] for x in out]
-            answers = [packed([x[b - n : b] for x in out]) for b, n in zip(ends, sizes, strict=True)]
+            out = []
+            for x in reduce(first, owner, [c[order] for c in columns[1:]]):
+                back = np.empty_like(x)
+                back[order] = x
+                out.append(back)
+            answers = [packed([x[a:b] for x in out]) for a, b in zip(np.r_[0, ends[:-1]], ends, strict=True)]
             return pa.table({"_range": table.column("_range"), "_block": table.column("_block"), "answer": pa.array(answers, pa.binary())})
 
-        asks = self.rows.groupBy("_block").applyInArrow(asked, "_range int, _block int, n bigint, data binary")
+        asks = self.rows.groupBy("_block").applyInArrow(asked, "_range int, _block int, data binary")
         return asks.groupBy("_range").applyInArrow(answered, "_range int, _block int, answer binary")
 
     def meet(self, answers: DataFrame, score: Callable[[pa.Table, list[np.ndarray]], pa.Table], schema: str, width: int) -> DataFrame:
@@ -110,21 +105,37 @@ def range_starts(n: int) -> np.ndarray:
 
 
 def packed(arrays: list[np.ndarray]) -> bytes:
-    """Integer arrays in the narrowest unsigned type that holds each (floats as they are)."""
+    """Integer arrays, each in the narrowest form: one byte an element with the larger ones listed behind, or a whole type."""
     out = []
     for x in arrays:
-        if x.dtype.kind in "iu":
-            low, high = (int(x.min()), int(x.max())) if len(x) else (0, 0)
-            x = x.astype(next((k for k in ("<u1", "<u2", "<u4") if low >= 0 and high <= np.iinfo(k).max), "<i8"))
-        raw = x.tobytes()
-        out.append(x.dtype.str.encode().ljust(4) + len(raw).to_bytes(8, "little") + raw)
+        low, high = (int(x.min()), int(x.max())) if len(x) else (0, 0)
+        large = np.flatnonzero(x >= 255) if low >= 0 else x
+        if low >= 0 and len(large) * 12 < len(x) and len(x) < 1 << 32:
+            kind, raw = b"few ", np.minimum(x, 255).astype("<u1").tobytes() + large.astype("<u4").tobytes() + x[large].astype("<u8").tobytes()
+        else:
+            x = x.astype(next((k for k in ("<u1", "<u2", "<u4", "<u8") if low >= 0 and high <= np.iinfo(k).max), "<i8"))
+            kind, raw = x.dtype.str.encode().ljust(4), x.tobytes()
+        out.append(kind + len(x).to_bytes(8, "little") + len(raw).to_bytes(8, "little") + raw)
     return b"".join(out)
 
 
 def unpacked(data: bytes) -> list[np.ndarray]:
     out, at = [], 0
     while at < len(data):
-        kind, n = np.dtype(data[at : at + 4].decode().strip()), int.from_bytes(data[at + 4 : at + 12], "little")
-        out.append(np.frombuffer(data, kind, n // kind.itemsize, at + 12))
-        at += 12 + n
+        kind, n, size = data[at : at + 4], int.from_bytes(data[at + 4 : at + 12], "little"), int.from_bytes(data[at + 12 : at + 20], "little")
+        at += 20
+        if kind == b"few ":
+            m = (size - n) // 12
+            x = np.frombuffer(data, "<u1", n, at).astype(np.int64)
+            x[np.frombuffer(data, "<u4", m, at + n)] = np.frombuffer(data, "<u8", m, at + n + 4 * m)
+        else:
+            x = np.frombuffer(data, np.dtype(kind.decode().strip()), n, at)
+        out.append(x)
+        at += size
     return out
+
+
+def sorted_unique(x: np.ndarray) -> np.ndarray:
+    """Distinct values in order, by sorting (np.unique hashes, which is slower here)."""
+    x = np.sort(x)
+    return x[np.r_[True, x[1:] != x[:-1]]] if len(x) else x

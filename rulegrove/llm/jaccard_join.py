@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .components import components
-from .exchange import Blocks, lineage_cut
+from .exchange import Blocks, lineage_cut, sorted_unique
 from .text import NOT_SPACE, Words, chain, mix, slices
 
 SHINGLE, PERCENT = 3, 90
@@ -46,7 +46,7 @@ def shingle_sets(table: pa.Table, n: int) -> list[np.ndarray]:
         bounds = np.searchsorted(at, words.first)
         for d in range(words.n_docs):
             if words.counts[d] >= n:
-                out.append(np.unique(grams[bounds[d] : bounds[d + 1]]))
+                out.append(sorted_unique(grams[bounds[d] : bounds[d + 1]]))
             else:
                 own = words.hashes[words.first[d] : words.first[d + 1]]
                 out.append(chain([own[k : k + 1] for k in range(len(own))]) if len(own) else np.empty(0, np.uint64))
@@ -66,15 +66,16 @@ def profiles(docs: DataFrame, shingle: int = SHINGLE, percent: int = PERCENT) ->
 
     def keys_of(table: pa.Table):
         sets = shingle_sets(table, shingle)
-        keys, counts = np.unique(np.concatenate(sets), return_counts=True)
-        return keys, [counts]
+        every = np.sort(np.concatenate(sets))
+        first = np.flatnonzero(np.r_[True, every[1:] != every[:-1]]) if len(every) else np.empty(0, np.int64)
+        return every[first], [np.diff(np.r_[first, len(every)])]
 
     def reduce(first, owner, facts):
         return [np.add.reduceat(facts[0].astype(np.int64), first)[owner]]
 
     def score(table: pa.Table, answers: list[np.ndarray]) -> pa.Table:
         sets = shingle_sets(table, shingle)
-        keys = np.unique(np.concatenate(sets)) if sets else np.empty(0, np.uint64)
+        keys = sorted_unique(np.concatenate(sets))
         if len(keys) != len(answers[0]):
             raise RuntimeError("answers for another content of this block")
         held = answers[0].astype(np.int64)
@@ -100,7 +101,7 @@ def profiles(docs: DataFrame, shingle: int = SHINGLE, percent: int = PERCENT) ->
             pa.array(alone, pa.int64()), pa.array(prefix, pa.list_(pa.int64())), pa.array(shared, pa.binary()),
         ], names=["doc_id", "n", "sig_a", "sig_b", "alone", "prefix", "shared"])
 
-    return blocks.meet(blocks.ask(keys_of, reduce, ["<u4"]), score, PROFILE, 1)
+    return blocks.meet(blocks.ask(keys_of, reduce), score, PROFILE, 1)
 
 
 class Linker:

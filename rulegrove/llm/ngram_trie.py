@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .exchange import KEYS, Blocks, range_starts
+from .exchange import KEYS, Blocks, range_starts, sorted_unique
 from .text import NOT_SPACE, Words, chain, crc32_mod, slices
 
 #: Added to every count of the unigram level.
@@ -99,15 +99,20 @@ class EliasFano:
 
     def bucket(self, h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """First and end index of the elements whose high part is h."""
+        if len(h) * 16 > self.n:  # a large batch decodes the directory of buckets once
+            zeros = np.flatnonzero(np.unpackbits(self.high.view(np.uint8), bitorder="little") == 0)
+            starts = np.minimum(np.r_[0, zeros - np.arange(len(zeros))], self.n)
+            return starts[np.minimum(h, len(zeros))], starts[np.minimum(h + 1, len(zeros))]
         zeros = (np.arange(len(self.high) + 1, dtype=np.int64) * 64 - self.before).astype(np.int64)
         top = zeros[-1]
         start = lambda x: np.where(x <= 0, 0, np.where(x > top, self.n, self._select(zeros, ~self.high, np.clip(x - 1, 0, max(0, top - 1))) - x + 1))
         return np.minimum(start(h), self.n), np.minimum(start(h + 1), self.n)
 
-    def successor(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(index of the first element >= x or n, whether it equals x)."""
-        h = (x >> np.uint64(self.low)).astype(np.int64)
-        lo, hi = self.bucket(h)
+    def successor(self, x: np.ndarray, within: tuple[np.ndarray, np.ndarray] | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """(index of the first element >= x or n, whether it equals x); within: [first, end) to search in."""
+        lo, hi = self.bucket((x >> np.uint64(self.low)).astype(np.int64))
+        if within is not None:
+            lo, hi = np.maximum(lo, within[0]), np.minimum(hi, within[1])
         want, end = x & np.uint64((1 << self.low) - 1), hi.copy()
         while len(open_ := np.flatnonzero(lo < hi)):  # halve the few elements of the bucket
             mid = (lo[open_] + hi[open_]) >> 1
@@ -225,11 +230,15 @@ class Trie:
         level, n = self.levels[k], self.levels[0]["key"].n
         ask = np.flatnonzero((parent >= 0) & (word >= 0))
         if len(ask) and level["key"].n:
-            p, w = parent[ask], word[ask]
-            i, ok = level["key"].successor(p.astype(np.uint64) * np.uint64(max(1, n)) + w.astype(np.uint64))
-            # the range that the parent's pointers give holds the successor, or the word isn't there
-            first, end = level["pointer"].access(p).astype(np.int64), level["pointer"].access(p + 1).astype(np.int64)
-            out[ask] = np.where(ok & (i >= first) & (i < end), i, -1)
+            key = parent[ask].astype(np.uint64) * np.uint64(max(1, n)) + word[ask].astype(np.uint64)
+            order = np.argsort(key)  # context after context, so neighbours are read together
+            ask, key = ask[order], key[order]
+            p = parent[ask]
+            fresh = np.r_[True, p[1:] != p[:-1]]
+            own = np.cumsum(fresh) - 1
+            first, end = (level["pointer"].access(p[fresh] + d).astype(np.int64)[own] for d in (0, 1))
+            i, ok = level["key"].successor(key, (first, end))
+            out[ask] = np.where(ok, i, -1)
         return out
 
     def log10(self, context: list[np.ndarray], word: np.ndarray) -> np.ndarray:
@@ -301,17 +310,17 @@ def totals(docs: DataFrame, held_out: Column, text: str = "text") -> tuple[int,
             learn = ~part.column("held_out").to_numpy(zero_copy_only=False).astype(bool)
             tokens += int((words.counts[learn] + 1).sum())
             n += int(learn.sum())
-            known.append(np.unique(words.hashes[learn[words.doc]]))
+            known.append(sorted_unique(words.hashes[learn[words.doc]]))
             if sum(map(len, known)) > 1 << 20:
-                known = [np.unique(np.concatenate(known))]
+                known = [sorted_unique(np.concatenate(known))]
                 if len(known[0]) > 1 << 21:  # bounded memory: an early part, deduped by the reducers
                     yield out(known[0])
                     known, tokens, n = [], 0, 0
         if n:
-            yield out(np.unique(np.concatenate([*known, np.array([END])])))
+            yield out(sorted_unique(np.concatenate([*known, np.array([END])])))
 
     def unite(table: pa.Table) -> pa.Table:
-        keys = np.unique(np.concatenate([np.frombuffer(x, KEYS) for x in table.column("keys").to_pylist()]))
+        keys = sorted_unique(np.concatenate([np.frombuffer(x, KEYS) for x in table.column("keys").to_pylist()]))
         total = lambda c: int(table.column(c).to_numpy().sum())
         return pa.table({"v": pa.array([len(keys)], pa.int64()), "tokens": pa.array([total("tokens")], pa.int64()), "docs": pa.array([total("docs")], pa.int64())})
 
@@ -348,16 +357,18 @@ def scored(docs: DataFrame, held_out: Column, order: int = ORDER, prior: tuple[f
     def score(table: pa.Table, answers: list[np.ndarray]) -> pa.Table:
         tokens = Tokens(table, order)
         parts = distinct(tokens, order)
-        all_keys = np.unique(np.concatenate([u if k == 0 else u ^ np.uint64(k) for k, (u, _, _) in enumerate(parts)]))
+        all_keys = sorted_unique(np.concatenate([u if k == 0 else u ^ np.uint64(k) for k, (u, _, _) in enumerate(parts)]))
         if len(all_keys) != len(answers[0]):
             raise RuntimeError("answers for another content of this block")
         count = [answers[0].astype(np.int64)[np.searchsorted(all_keys, u if k == 0 else u ^ np.uint64(k))] for k, (u, _, _) in enumerate(parts)]
         trie = block_trie(tokens, parts, count, d_train, n_train, v_train, order, prior)
         # distinct n-grams of the highest order ask the trie; tokens take their answers
-        u, at, of = parts[-1]
-        begin = trie.words(np.array([BEGIN]))
-        context = [np.where(c[at] == BEGIN, begin, trie.words(c[at])) for c in tokens.context]
-        model = trie.log10(context, trie.words(tokens.token[at]))[of]
+        _, at, of = parts[-1]
+        node = trie.words(parts[0][0])[parts[0][2]]
+        begin = int(trie.words(np.array([BEGIN]))[0])
+        behind = at - tokens.first[tokens.doc[at]]
+        context = [np.where(behind >= k, node[np.maximum(at - k, 0)], begin) for k in range(1, order)]
+        model = trie.log10(context, node[at])[of]
         known = count[0][parts[0][2]]
         base = np.log10((known + ADDED) / (n_train + ADDED * (v_train + 1)))
         total = lambda x: np.bincount(tokens.doc, weights=x, minlength=tokens.n_docs)
@@ -413,7 +424,7 @@ def scored(docs: DataFrame, held_out: Column, order: int = ORDER, prior: tuple[f
             lower, uses_of = p, count[k - 1]
         return Trie.build(words, scores, backs, parents, suffixes, floor)
 
-    return blocks.meet(blocks.ask(keys_of, reduce, ["<u4"]), score, SCORES, 1), n_train
+    return blocks.meet(blocks.ask(keys_of, reduce), score, SCORES, 1), n_train
 
 
 def query(docs: DataFrame) -> DataFrame:

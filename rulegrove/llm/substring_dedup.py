@@ -168,7 +168,7 @@ def scan(docs: DataFrame, text: str = "text", doc: str = "doc_id") -> DataFrame:
         kinds = (pa.int64(), pa.int64(), pa.int64(), pa.list_(span), pa.list_(pa.int64()), pa.string())
         return pa.table([pa.array(out[k], kind) for k, kind in zip(out, kinds, strict=True)], names=list(out))
 
-    return blocks.meet(blocks.ask(keys_of, reduce, ["<i8", "<i4"]), score, SCAN, 2)
+    return blocks.meet(blocks.ask(keys_of, reduce), score, SCAN, 2)
 
 
 def deduplicated(docs: DataFrame) -> DataFrame:
