@@ -105,9 +105,13 @@ def range_starts(n: int) -> np.ndarray:
 
 
 def packed(arrays: list[np.ndarray]) -> bytes:
-    """Integer arrays, each in the narrowest form: one byte an element with the larger ones listed behind, or a whole type."""
+    """Integer arrays, each in the narrowest form: sorted keys as six-byte gaps if all gaps fit, small numbers as one byte an element with the larger ones listed behind, or a whole type."""
     out = []
     for x in arrays:
+        if x.dtype == np.uint64 and len(x) > 1 and x[-1] > 1 << 56 and (x[1:] >= x[:-1]).all() and (gaps := np.diff(x)).max() < 1 << 48:
+            raw = x[:1].astype("<u8").tobytes() + np.ascontiguousarray(gaps.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6]).tobytes()
+            out.append(b"gaps" + len(x).to_bytes(8, "little") + len(raw).to_bytes(8, "little") + raw)
+            continue
         low, high = (int(x.min()), int(x.max())) if len(x) else (0, 0)
         large = np.flatnonzero(x >= 255) if low >= 0 else x
         if low >= 0 and len(large) * 12 < len(x) and len(x) < 1 << 32:
@@ -128,6 +132,11 @@ def unpacked(data: bytes) -> list[np.ndarray]:
             m = (size - n) // 12
             x = np.frombuffer(data, "<u1", n, at).astype(np.int64)
             x[np.frombuffer(data, "<u4", m, at + n)] = np.frombuffer(data, "<u8", m, at + n + 4 * m)
+        elif kind == b"gaps":
+            gaps = np.zeros((n, 8), np.uint8)
+            gaps[0] = np.frombuffer(data, np.uint8, 8, at)
+            gaps[1:, :6] = np.frombuffer(data, np.uint8, 6 * (n - 1), at + 8).reshape(-1, 6)
+            x = np.cumsum(gaps.reshape(-1).view("<u8"), dtype=np.uint64)
         else:
             x = np.frombuffer(data, np.dtype(kind.decode().strip()), n, at)
         out.append(x)
