@@ -96,8 +96,8 @@ def exact(scores: Scores, names: Iterable[str]) -> list[str]:
 class Queue:
     """Disjoint pairs of rules, kept up as rules arrive.
 
-    partner: "outside_queue" pairs a new rule only with rules in no pair; "any" may also dissolve
-    the weakest pair and pair with one of its members."""
+    partner: "outside_queue" pairs a new rule only with rules that were in no pair when the update
+    began; "any" may also dissolve the weakest pair and pair with one of its members."""
 
     scores: Scores
     partner: str = "any"
@@ -116,6 +116,7 @@ class Queue:
     def update(self, fresh: Iterable[str], known: Iterable[str]) -> None:
         """fresh: this round's rules; known: all rules so far, the fresh ones included."""
         fresh, known = sorted(fresh), sorted(set(known) | set(fresh))
+        barred = self.used() if self.partner == "outside_queue" else set()
         while len(self.pairs) < self.room:
             free = [n for n in fresh if n not in self.used()]
             pairs = ranked(self.scores, free)
@@ -129,7 +130,7 @@ class Queue:
         while improved:  # each new pair raises the queue's weakest score or sum, so this ends
             improved = False
             floor, weak = self.weakest()
-            taken = self.used() - (set(weak) if self.partner == "any" else set())
+            taken = (self.used() - set(weak)) | barred
             options = [(round(self.scores.pair(a, b), 12), *sorted((a, b))) for a in fresh if a not in taken for b in known if b != a and b not in taken]
             if options:
                 score, a, b = max(options, key=lambda t: (t[0], [-ord(c) for c in t[1] + "|" + t[2]]))
