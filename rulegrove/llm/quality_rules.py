@@ -19,6 +19,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .exchange import lineage_cut
+
 #: A document fails with fewer words than this, or with more than this percentage of words in repeated windows.
 MIN_WORDS, MAX_REPEATED_PERCENT = 50, 50
 #: A line is above the limit in a host from so many documents on, if they are also this share of the host's.
@@ -104,9 +106,23 @@ def judged(docs: DataFrame, text: str = "text", host: str = "source", doc: str =
     return out.withColumn("kept", ~F.col("base_failed") & F.col("_bad").isNull()).drop("_row", "_bad")
 
 
-def filtered(docs: DataFrame, **options) -> DataFrame:
-    """The documents that pass, with the columns of docs."""
-    return judged(docs, **options).where("kept").select(*docs.columns)
+#: Up to so many keys of depleted documents (8 bytes each) are broadcast; beyond, both sides are shuffled.
+BROADCAST_KEYS = 1 << 20
+
+
+def filtered(docs: DataFrame, text: str = "text", host: str = "source", doc: str = "doc_id", **limits) -> DataFrame:
+    """The documents that pass, with the columns of docs.
+
+    The texts stay where they are unless very many documents are depleted.  The base verdict goes
+    through a generator, which a filter is not pushed below: pushed down, it would be written out
+    as one expression in which every measure is computed again and again."""
+    lineage_cut(docs.sparkSession)
+    bad = depleted(docs, text, host, doc, **limits).checkpoint()
+    few = bad.count() <= BROADCAST_KEYS
+    names = docs.columns
+    out = measures(docs, text).select(*[F.col(c) for c in names], F.explode(F.array(F.col("base_failed"))).alias("_failed"))
+    out = out.where("NOT _failed").withColumn("_row", row_key(text, host, doc)).join(F.broadcast(bad) if few else bad, "_row", "left_anti")
+    return out.select(*names)
 
 
 def query(docs: DataFrame) -> DataFrame:
