@@ -28,7 +28,7 @@ from .text import filled
 #: Code points of a chunk and of the overlap with the next one.
 CHUNK, OVERLAP = 1 << 16, 256
 #: Pieces whose encoding is remembered by a worker; the memory is emptied when full, so it is bounded.
-REMEMBERED = 200_000
+REMEMBERED = 100_000
 #: The longest piece that is remembered.
 LONGEST = 64
 
@@ -103,6 +103,10 @@ class Codec:
             self._known[piece] = out
         return out
 
+    def forget(self) -> None:
+        """Empties the memory of pieces; a worker may go on to other work."""
+        self._known.clear()
+
     def runs(self, text: str, chunk: int = CHUNK, overlap: int = OVERLAP, pool: ThreadPoolExecutor | None = None) -> Iterator[list[tuple[str, int, bytes]]]:
         """Encoded pieces, a list for each chunk."""
         known, fresh = self._known, self.piece
@@ -191,6 +195,7 @@ def digests(docs: DataFrame, path: str, pattern: str, text: str = "text", keep:
                 for column, value in zip((n, ids, raw), bpe.digest(t.as_py()), strict=True):
                     column.append(value)
             yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in keep], pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(raw, pa.string())], names)
+        bpe.forget()
 
     return docs.select(*dict.fromkeys([*keep, text])).mapInArrow(run, f"{fields}, n_tokens bigint, ids_sha256 string, decoded_sha256 string")
 

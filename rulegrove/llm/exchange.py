@@ -11,6 +11,8 @@ size.  The exchange of documents by block is planned once and reused by both sid
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import uuid
 from collections.abc import Callable
 from dataclasses import dataclass
@@ -23,9 +25,9 @@ from pyspark.sql import functions as F
 from .text import plan_bytes
 
 #: Bytes of input (as stored) in a block; least number of blocks.
-BLOCK_BYTES, MIN_BLOCKS = 5 << 19, 8
+BLOCK_BYTES, MIN_BLOCKS = 2 << 20, 8
 #: Blocks for each key range, and for each partition of documents.
-BLOCKS_PER_RANGE, BLOCKS_PER_PART = 4, 6
+BLOCKS_PER_RANGE, BLOCKS_PER_PART = 2, 8
 
 KEYS = np.dtype("<u8")
 
@@ -37,6 +39,13 @@ def lineage_cut(spark: SparkSession) -> None:
         spark.sparkContext.setCheckpointDir(where)
 
 
+def give_back() -> None:
+    """Returns freed memory to the system: a worker lives through many groups and stages."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 @dataclass(frozen=True)
 class Blocks:
     """Documents with a column ``_block``, dealt out by it."""
@@ -66,6 +75,7 @@ class Blocks:
             cut = np.r_[np.searchsorted(keys, range_starts(ranges)), len(keys)]
             full = np.flatnonzero(np.diff(cut))
             block = table.column("_block")[0].as_py()
+            give_back()
             data = [packed([keys[cut[r] : cut[r + 1]], *[x[cut[r] : cut[r + 1]] for x in facts]]) for r in full]
             return pa.table({"_range": pa.array(full, pa.int32()), "_block": pa.array(np.full(len(full), block), pa.int32()), "data": pa.array(data, pa.binary())})
 
@@ -84,6 +94,8 @@ class Blocks:
                 back[order] = x
                 out.append(back)
             answers = [packed([x[a:b] for x in out]) for a, b in zip(np.r_[0, ends[:-1]], ends, strict=True)]
+            del columns, order, keys, owner, out
+            give_back()
             return pa.table({"_range": table.column("_range"), "_block": table.column("_block"), "answer": pa.array(answers, pa.binary())})
 
         asks = self.rows.groupBy("_block").applyInArrow(asked, "_range int, _block int, data binary")
@@ -94,7 +106,9 @@ class Blocks:
 
         def both(left: pa.Table, right: pa.Table) -> pa.Table:
             parts = [unpacked(x.as_py()) for x in right.sort_by("_range").column("answer")]
-            return score(left, [np.concatenate([p[i] for p in parts]) if parts else np.empty(0, np.int64) for i in range(width)])
+            out = score(left, [np.concatenate([p[i] for p in parts]) if parts else np.empty(0, np.int64) for i in range(width)])
+            give_back()
+            return out
 
         return self.rows.groupBy("_block").cogroup(answers.groupBy("_block")).applyInArrow(both, schema)
 
