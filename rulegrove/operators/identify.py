@@ -15,7 +15,7 @@ from ..functions.patterns import NodeCond, Pattern, Rule
 from ..plans.trie import build_trie, evaluate
 from ..sources.graph import PropertyGraph
 from .local import local_matches
-from .matching import bindings, enough_nodes, exists_match, image
+from .matching import apart, bindings, exists_match, image
 from .measures import confidence, lcwa
 
 METHODS = ("naive", "two_checks", "local", "guided", "selective", "join")
@@ -43,7 +43,8 @@ def naive_matches(g: PropertyGraph, rules: list[Rule], classes: DataFrame) -> Da
 
 def trie_matches(g: PropertyGraph, rules: list[Rule], start: DataFrame, classes: DataFrame, held: list[DataFrame]) -> DataFrame:
     """Shared joins from the start candidates: (rule, id, in_q, in_r)."""
-    rules = [r for r in rules if enough_nodes(g, r.antecedent)]
+    few = {r.name: apart(g, r.antecedent) for r in rules}
+    rules = [r for r in rules if few[r.name] is not None]
     schema = "rule string, id bigint, in_q boolean, in_r boolean"
     if not rules:
         return g.spark.createDataFrame([], schema)
@@ -51,6 +52,8 @@ def trie_matches(g: PropertyGraph, rules: list[Rule], start: DataFrame, classes:
     parts = []
     for r in rules:
         rows, with_y = found[r.name]
+        if few[r.name]:  # y has only a few candidates, which other nodes may take: row by row, outside the trie
+            rows = image(g, r.antecedent, start=start).select(F.col(r.antecedent.x).alias("id"))
         y = r.antecedent.node(r.antecedent.y)
         if with_y:
             edge = g.relation(r.elabel, r.antecedent.node(r.antecedent.x).label, y.label).select(F.col("src").alias("id"), F.col("dst").alias("y"), F.lit(True).alias("hit"))

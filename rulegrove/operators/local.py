@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ..functions.patterns import EdgeCond, Pattern, Rule, expand_copies
 from ..sources.graph import PropertyGraph
-from .matching import enough_nodes, reachable, walk
+from .matching import apart, reachable, walk
 
 KERNELS = ("enumerate", "first", "guided", "selective")
 
@@ -111,8 +111,10 @@ class Search:
                 c[self.p.node(o).label] = c.get(self.p.node(o).label, 0) + 1
             self.around[n.name] = c
 
-    def matches(self, g: LocalGraph, x: int):
-        """Matches that map the pattern's x to the node x, as dicts; lazily, so the first one ends the search."""
+    def matches(self, g: LocalGraph, x: int, few: dict[str, list[int]] | None = None):
+        """Matches that map the pattern's x to the node x, as dicts; lazily, so the first one ends the search.
+
+        few: nodes without a link to x that have only these candidates."""
         plan = self.plan
         if self.kernel == "selective":
             size: dict[tuple[str, str], int] = {}
@@ -121,7 +123,11 @@ class Search:
             plan = walk(self.p, lambda p, e: size.get((e.elabel, p.node(e.src).label), 0))
         if not g.fits(x, self.p.node(self.p.x)):
             return
-        yield from self._grow(g, {self.p.x: x}, plan, 0)
+        starts = [{self.p.x: x}]
+        for name, ids in (few or {}).items():
+            starts = [{**h, name: i} for h in starts for i in ids if i not in h.values()]
+        for h in starts:
+            yield from self._grow(g, h, plan, 0)
 
     def _grow(self, g: LocalGraph, h: dict[str, int], plan: list, i: int):
         self.steps_taken += 1
@@ -161,8 +167,8 @@ def local_matches(g: PropertyGraph, rules: list[Rule], classes: DataFrame, kerne
     the whole rule first, a hit settles the antecedent too; two_checks searches both in full."""
     if any(n.predicate is not None for r in rules for n in r.antecedent.nodes):
         raise ValueError("local kernels test labels and values only")
-    possible = {r.name: enough_nodes(g, r.antecedent) for r in rules}
-    rules = [r for r in rules if possible[r.name]]
+    few = {r.name: apart(g, r.antecedent) for r in rules}
+    rules = [r for r in rules if few[r.name] is not None]
     schema = "rule string, id bigint, in_q boolean, in_r boolean, checks bigint, steps bigint"
     if not rules:
         return g.spark.createDataFrame([], schema)
@@ -175,11 +181,11 @@ def local_matches(g: PropertyGraph, rules: list[Rule], classes: DataFrame, kerne
             whole, q = Search(r.whole, "enumerate" if two_checks else kernel), Search(r.antecedent, "enumerate" if two_checks else kernel)
             if two_checks or kernel == "enumerate":
                 in_r = sum(1 for _ in whole.matches(local, x)) > 0 if two_checks or cls == "P" else False
-                in_q = sum(1 for _ in q.matches(local, x)) > 0
+                in_q = sum(1 for _ in q.matches(local, x, few[r.name])) > 0
                 checks = 2 if two_checks or cls == "P" else 1
             else:
                 in_r = cls == "P" and next(whole.matches(local, x), None) is not None
-                in_q = in_r or next(q.matches(local, x), None) is not None
+                in_q = in_r or next(q.matches(local, x, few[r.name]), None) is not None
                 checks = 1 + (cls == "P" and not in_r)
             if in_q or in_r:
                 out.append((r.name, x, in_q, in_r, checks, whole.steps_taken + q.steps_taken))

@@ -73,24 +73,29 @@ def detached(p: Pattern) -> list[Pattern]:
     return out
 
 
-def enough_nodes(g: PropertyGraph, p: Pattern, sample: int = 2000) -> bool:
-    """Do the parts without a link to x occur, whatever nodes the rest of the pattern takes up?
-
-    A global test, never a join: the rest can spoil at most as many matches of a part, disjoint in
-    the nodes that can clash, as it has clashing nodes; one more such match is enough."""
-    p = expand_copies(p)
+def apart(g: PropertyGraph, p: Pattern, sample: int = 2000) -> dict[str, list[int]] | None:
+    """How the parts without a link to x are met; None if they cannot be.
+
+    A global test, never a join: the rest of the pattern can spoil at most as many matches of a
+    part, disjoint in the nodes that can clash, as it has clashing nodes; one more such match is
+    always enough.  A single node with fewer candidates than that (a handful of ids) is returned
+    with them, to be bound row by row."""
+    p, few = expand_copies(p), {}
     for part in detached(p):
         others = [n for n in p.nodes if n.name not in part.names]
         clash = [n.name for n in part.nodes if any(n.coincides(m) for m in others)]
         least = 1 + sum(1 for m in others if any(m.coincides(part.node(n)) for n in clash))
         if not part.edges:
-            if g.candidates(part.nodes[0]).limit(least).count() < least:
-                return False
+            ids = sorted(r["id"] for r in g.candidates(part.nodes[0]).limit(least).collect())
+            if not ids:
+                return None
+            if len(ids) < least:
+                few[part.nodes[0].name] = ids
             continue
         rows = bindings(g, part)
         if not clash:
             if rows.isEmpty():
-                return False
+                return None
             continue
         found = [set(r) for r in rows.select(*clash).distinct().limit(sample).collect()]
         used, n = set(), 0
@@ -101,8 +106,19 @@ def enough_nodes(g: PropertyGraph, p: Pattern, sample: int = 2000) -> bool:
         if n < least:
             if found:
                 raise ValueError("a part without a link to x has too few separate matches to be decided globally")
-            return False
-    return True
+            return None
+    return few
+
+
+def bind_few(rows: DataFrame, p: Pattern, bound: list[str], few: dict[str, list[int]]) -> tuple[DataFrame, list[str]]:
+    """Rows with a column for each node of few, one row for each of its few candidates."""
+    for name, ids in few.items():
+        rows = rows.withColumn(name, F.explode(F.array(*[F.lit(i).cast("long") for i in ids])))
+        for other in bound:
+            if p.node(name).coincides(p.node(other)):
+                rows = rows.where(F.col(name) != F.col(other))
+        bound = [*bound, name]
+    return rows, bound
 
 
 def step_join(g: PropertyGraph, rows: DataFrame, p: Pattern, step: Step, bound: list[str]) -> DataFrame:
@@ -137,10 +153,10 @@ def start_rows(g: PropertyGraph, p: Pattern, start: DataFrame | None) -> DataFra
 def bindings(g: PropertyGraph, p: Pattern, start: DataFrame | None = None) -> DataFrame:
     """All matches, a column for each node that x reaches (copies expanded)."""
     p = expand_copies(p)
-    rows = start_rows(g, p, start)
-    if not enough_nodes(g, p):
+    rows, few = start_rows(g, p, start), apart(g, p)
+    if few is None:
         return rows.limit(0)
-    bound = [p.x]
+    rows, bound = bind_few(rows, p, [p.x], few)
     for step in walk(p):
         rows = step_join(g, rows, p, step, bound)
         if step.new:
@@ -165,9 +181,12 @@ def image(g: PropertyGraph, p: Pattern, names: list[str] | None = None, start: D
     core = expand_copies(Pattern(tuple(n for n in p.nodes if n.name not in counted), frozenset(e for e in p.edges if e.src not in counted and e.dst not in counted), p.x, p.y))
     if any(e_other not in reachable(core) for c in counted for e in p.at(c) for e_other in (e.src, e.dst) if e_other != c):
         core, counted = expand_copies(p), []
-    if not enough_nodes(g, p):
-        return start_rows(g, p, start).limit(0).select(*names) if names == [p.x] else start_rows(g, p, start).limit(0).select(*[F.col(p.x).alias(n) for n in names])
-    rows, bound = start_rows(g, core, start), [core.x]
+    few = apart(g, p)
+    if few is None:
+        return start_rows(g, p, start).limit(0).select(*[F.col(p.x).alias(n) for n in names])
+    if few and counted:  # a node bound row by row may be one of the twins: join them one by one
+        core, counted = expand_copies(p), []
+    rows, bound = bind_few(start_rows(g, core, start), core, [core.x], few)
     steps = walk(core, cost)
     needs_later = {o for c in counted for e in p.at(c) for o in (e.src, e.dst)} | {m.name for c in counted for m in core.nodes if p.node(c).coincides(m)}
     for i, step in enumerate(steps):
@@ -234,9 +253,10 @@ def exists_match(g: PropertyGraph, p: Pattern, candidates: DataFrame | None = No
         start = own if start is None else start.select("id").join(own, "id", "left_semi")
     if not allowed:
         return image(g, p, start=start).withColumnRenamed(p.x, "id")
-    rows, bound = start_rows(g, p, start), [p.x]
-    if not enough_nodes(g, p):
+    rows, few = start_rows(g, p, start), apart(g, p)
+    if few is None:
         return rows.limit(0).withColumnRenamed(p.x, "id")
+    rows, bound = bind_few(rows, p, [p.x], few)
     steps = walk(p)
     for i, step in enumerate(steps):
         rows = step_join(g, rows, p, step, bound)

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.patterns import NodeCond, Pattern, Rule
-from ..operators import diversify, identify, local, matching, measures, mine, sketches, topology
+from ..operators import diversify, experiments, identify, local, matching, measures, mine, sketches, topology
 from ..sources import examples, graph
 from ..sources.graph import PropertyGraph, key_of
 
@@ -623,3 +623,49 @@ def w_sampled_rules(spark: SparkSession, folder: str) -> DataFrame:
 
 
 QUERIES["w_sampled_rules"] = w_sampled_rules
+
+
+MINING_COLUMNS = ("setting", "method", "chosen", "rounds", "generated", "below_sigma", "verified", "pruned")
+
+
+@query("retail")
+def w_vary_sigma(g):
+    """Fewer candidates with a larger bound; seconds are left to bench.py."""
+    n = g.nodes.where("label = 'cust'").count()
+    return experiments.vary_sigma(g.persist(), _target(), [max(1, int(n * s)) for s in (0.01, 0.02, 0.04)], 4, 1, MINE, plain=False).select(*MINING_COLUMNS)
+
+
+@query("retail")
+def w_vary_k(g):
+    return experiments.vary_k(g.persist(), _target(), _sigma(g), (2, 5, 10), 1, MINE).select(*MINING_COLUMNS)
+
+
+@query("retail")
+def w_ablation(g):
+    return experiments.ablation(g.persist(), _target(), _sigma(g), 4, 1, MINE).select(*MINING_COLUMNS)
+
+
+def w_vary_synthetic(spark: SparkSession, folder: str) -> DataFrame:
+    return experiments.vary_synthetic(spark, ((2000, 4000), (4000, 8000)), 2, 4).select(*MINING_COLUMNS)
+
+
+QUERIES["w_vary_synthetic"] = w_vary_synthetic
+
+
+@query("retail")
+def w_vary_rules(g):
+    """Entities identified with the first 2, 4 and 8 rules by the shared joins."""
+    return experiments.vary_rules(g, examples.retail_rules(), ETA, (2, 4, 8), ("join",)).select("setting", "method", "entities")
+
+
+@query("retail")
+def w_precision(g):
+    return experiments.precision(g, examples.retail_rules(), (2, 4)).select("metric", "top", F.round("prec", 6).alias("prec"))
+
+
+@query("retail")
+def w_fragment_gap(g):
+    """Skew of two ways to deal out the customers with their neighbourhoods."""
+    centers = g.nodes.where("label = 'cust'").select("id")
+    rows = [(m, round(experiments.fragment_gap(_small(g), centers, 1, 4, m), 4) < 0.5) for m in ("hashed", "ranged")]
+    return g.spark.createDataFrame(rows, "method string, even boolean")

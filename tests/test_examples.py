@@ -188,7 +188,7 @@ def test_random_graphs_against_brute_force(spark):
         names_, label = ["x", "y", "p"], {n: draw.choice("ab") for n in "xyp"}
         es = {(draw.choice(names_), draw.choice("ef"), draw.choice(names_)) for _ in range(3)} | {("x", draw.choice("ef"), "p")}
         p = Pattern.of([NodeCond(n, label[n]) for n in names_], es)
-        if any(not p.at(n) for n in names_ if n == "p"):
+        if not p.at("p"):
             continue
         try:
             got = {r.x for r in matching.image(g, p).collect()}
