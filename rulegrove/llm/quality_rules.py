@@ -30,7 +30,8 @@ MAX_REMOVED_SHARE = 0.8
 
 _SPACE = r"[\x20\x09-\x0D]+"
 #: The symbols that are counted.
-_SYMBOLS = "#*$%&|<>"
+_SYMBOLS = "[#*$%&|<>]"
+_SPACES = " \t\n\x0b\f\r"
 
 
 def words_of(text: Column) -> Column:
@@ -55,15 +56,14 @@ def measures(docs: DataFrame, text: str = "text") -> DataFrame:
     Words in repeated windows: most texts have none, which distinct hashes tell cheaply.  For the
     others equal windows are brought side by side by sorting (hash, place), and the places that
     the repeated windows cover are measured from one place to the next."""
-    spaces = " \t\n\x0b\f\r"
     again = lambda x: F.when(F.col("_again"), x)
     none = F.array(F.lit(None).cast("struct<h:bigint,i:int>"))
     out = docs.withColumn("_t", F.coalesce(F.col(text), F.lit(""))).withColumn("_w", words_of(F.col("_t")))
     out = out.withColumns({
         "n_words": F.size("_w").cast("long"),
-        "word_chars": F.length(F.translate("_t", spaces, "")).cast("long"),
-        "n_symbols": (F.length("_t") - F.length(F.translate("_t", _SYMBOLS, ""))).cast("long"),
-        "_lines": F.filter(F.split("_t", "\n"), lambda x: F.length(F.translate(x, spaces, "")) > 0),
+        "word_chars": F.length(F.array_join("_w", "")).cast("long"),
+        "n_symbols": F.regexp_count("_t", F.lit(_SYMBOLS)).cast("long"),
+        "_lines": F.filter(F.split("_t", "\n"), lambda x: F.length(F.trim(x, F.lit(_SPACES))) > 0),
         "_h": windows_of(F.col("_w")),
     })
     out = out.withColumns({
