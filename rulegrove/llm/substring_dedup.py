@@ -23,9 +23,9 @@ from .exchange import Blocks
 from .text import NOT_SPACE, Words, chain, mix, slices
 
 #: Sentences of a run and least number of its words.
-RUN, MIN_WORDS = 3, 20
+RUN, MIN_WORDS = 3, 34
 #: A sentence of more words is cut behind words whose hash is 0 modulo CUT_EVERY.
-LONG_SENTENCE, CUT_EVERY = 8, 4
+LONG_SENTENCE, CUT_EVERY = 6, 3
 _LAST = np.iinfo(np.int64).max
 _STEP = np.uint64(0xD6E8FEB86659FD93)
 _STEP_BACK = np.uint64(pow(0xD6E8FEB86659FD93, -1, 1 << 64))
