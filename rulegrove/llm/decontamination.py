@@ -26,6 +26,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .exchange import lineage_cut
 from .text import ALNUM, Words, buffers, filled, slices
 
 WINDOW = 13
@@ -107,6 +108,7 @@ def scan(docs: DataFrame, bench: DataFrame, n: int = WINDOW, block_bytes: int =
                 yield pa.RecordBatch.from_arrays([new.get(c, part.column(i)) for i, c in enumerate(part.schema.names)], part.schema.names)
 
         if k:
+            lineage_cut(spark)
             out = out.checkpoint()  # the scan of each block stands alone: one block in memory
         out = out.mapInArrow(run, out.schema)
     return out
