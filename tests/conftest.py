@@ -22,10 +22,12 @@ def spark(tmp_path_factory):
 
 def rows(df, columns=None):
     """Rows of a DataFrame (Spark or pandas) as a sorted list of plain tuples, floats rounded."""
+    import pandas as pd
+
     pdf = df if hasattr(df, "iloc") else df.toPandas()
-    out = []
+    pdf, out = pdf.astype(object).where(pdf.notna(), None), []
     for r in pdf[columns or sorted(pdf.columns)].itertuples(index=False, name=None):
-        out.append(tuple(None if v is None or v != v else round(float(v), 6) if isinstance(v, float) else bool(v) if type(v).__name__ in ("bool", "bool_") else int(v) if type(v).__name__.startswith(("int", "uint")) else str(v) for v in r))
+        out.append(tuple(None if v is None or v is pd.NA or (isinstance(v, float) and v != v) else round(float(v), 6) if isinstance(v, float) else bool(v) if type(v).__name__ in ("bool", "bool_") else int(v) if type(v).__name__.startswith(("int", "uint")) else str(v) for v in r))
     return sorted(out, key=str)
 
 
