@@ -296,11 +296,11 @@ def s_multi_predicates(g):
 ONE_EDGE = (("follows", "cust"), ("in_segment", "segment"), ("lives_in", "nation"), ("prefers", "brand"), ("buys", "part"), ("returned", "part"))
 
 
-def one_edge_rules(g: PropertyGraph, classes: DataFrame | None = None) -> DataFrame:
+def one_edge_rules(g: PropertyGraph, classes: DataFrame | None = None, brand: str = examples.BRAND) -> DataFrame:
     """(rule, supp_r, supp_q, supp_qn, supp_pos, supp_neg, conf) of every antecedent of one edge from x, value-bound where the end has a value: the first growth step, counted in one aggregation."""
-    classes = measures.lcwa(g, examples.retail_rules()[0]) if classes is None else classes
+    classes = measures.lcwa(g, examples.retail_rules(brand)[0]) if classes is None else classes
     ends = g.edges.where(F.col("src_label") == "cust").join(g.nodes.select(F.col("id").alias("dst"), "value"), "dst")
-    ends = ends.where(F.coalesce(F.col("value") != examples.BRAND, F.lit(True)) | (F.col("elabel") != "prefers"))
+    ends = ends.where(F.coalesce(F.col("value") != brand, F.lit(True)) | (F.col("elabel") != "prefers"))
     named = ends.withColumn("end", F.explode(F.when(F.col("value").isNull(), F.array(F.col("dst_label"))).otherwise(F.array(F.col("dst_label"), F.concat("dst_label", F.lit("="), "value")))))
     keys = named.select(F.col("src").alias("id"), F.concat("elabel", F.lit(":"), "end").alias("rule")).distinct()
     totals = classes.agg(F.count_if(F.col("cls") == "P").alias("supp_pos"), F.count_if(F.col("cls") == "N").alias("supp_neg"))
@@ -669,3 +669,23 @@ def w_fragment_gap(g):
     centers = g.nodes.where("label = 'cust'").select("id")
     rows = [(m, round(experiments.fragment_gap(_small(g), centers, 1, 4, m), 4) < 0.5) for m in ("hashed", "ranged")]
     return g.spark.createDataFrame(rows, "method string, even boolean")
+
+
+@query("retail")
+def w_precision_pooled(g):
+    """Rules on the five most frequent brands in one ranking: only across consequents do the two confidences rank differently."""
+    from pyspark.sql import Window
+
+    g = PropertyGraph(g.nodes.persist(), g.edges.where("src_label = 'cust'").persist())
+    top = g.relation("prefers").groupBy(F.col("dst").alias("id")).agg(F.count("*").alias("n")).join(g.nodes.select("id", "value"), "id").orderBy(F.col("n").desc(), "value").limit(5)
+    brands = [r["value"] for r in top.collect()]
+    first, second = experiments.halves(g)
+    pooled = lambda part: union([one_edge_rules(part, brand=b).withColumn("brand", F.lit(b)) for b in brands])
+    prec = pooled(second).select("brand", "rule", (F.col("supp_r") / F.col("supp_q")).alias("prec"))
+    rows = pooled(first).where("supp_r > 0").join(prec, ["brand", "rule"], "left").fillna(0.0, ["prec"]).persist()
+    out = []
+    for metric in ("conf", "pca"):
+        rank = Window.partitionBy(F.lit(0)).orderBy(F.round(metric, 6).desc(), "brand", "rule")  # over rules, not data
+        ranked = rows.where(F.col(metric).isNotNull()).withColumn("rk", F.row_number().over(rank))
+        out += [ranked.where(F.col("rk") <= n).agg(F.round(F.avg("prec"), 6).alias("prec")).select(F.lit(metric).alias("metric"), F.lit(n).cast("long").alias("top"), "prec") for n in (10, 30, 60)]
+    return union(out)
