@@ -13,6 +13,9 @@ from pyspark.sql import DataFrame, SparkSession
 from rulegrove.llm import bpe, decontamination, jaccard_join, quality_rules, secrets
 from rulegrove.llm.exchange import lineage_cut
 
+#: Words of a shingle and least similarity in per cent at which the near-duplicate stage links two documents.
+STAGE_SHINGLE, STAGE_PERCENT = 5, 80
+
 
 def rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that pass the quality rules."""
@@ -20,8 +23,8 @@ def rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies."""
-    return jaccard_join.deduplicated(docs)
+    """One document of each group of near copies; the stage links on five words and 0.8, not at the thin query's setting."""
+    return jaccard_join.deduplicated(docs, shingle=STAGE_SHINGLE, percent=STAGE_PERCENT)
 
 
 def clean_of_tests(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

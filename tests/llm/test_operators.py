@@ -353,3 +353,16 @@ def test_pipeline_equals_its_stages_by_hand(spark):
     assert set(got) == kept
     for i, r in got.items():
         assert r.decoded_sha256 == hashlib.sha256(secrets.redact(docs[i]).encode()).hexdigest()
+
+
+def test_near_duplicate_stage_links_between_08_and_09(spark):
+    import corpus_pipeline
+
+    w = [f"w{i}" for i in range(100)]
+    edited = lambda *at: " ".join("other" + x if i in at else x for i, x in enumerate(w))
+    data = [(1, edited()), (2, edited(30, 70)), (3, edited(20, 50, 80)), (4, " ".join(f"v{i}" for i in range(100)))]
+    grams = lambda t, n: {tuple(t.split()[i : i + n]) for i in range(len(t.split()) - n + 1)}
+    alike = lambda a, b, n: len(grams(a, n) & grams(b, n)) / len(grams(a, n) | grams(b, n))
+    assert 0.8 < alike(data[0][1], data[1][1], 5) < 0.9 and alike(data[0][1], data[1][1], 3) < 0.9 and alike(data[0][1], data[2][1], 5) < 0.8
+    got = corpus_pipeline.near_duplicates(spark, spark.createDataFrame(data, "doc_id bigint, text string"), SMALL)
+    assert {r.doc_id for r in got.collect()} == {1, 3, 4}
