@@ -1,7 +1,8 @@
 """License scan: an exact set-similarity join of text blocks with license templates.
 
-A block is a line of text; a longer line is cut into windows of ``BLOCK`` words that overlap by
-half, so any run of ``BLOCK / 2`` words lies whole in one block.  A template matches a block if
+A block is a line of at most ``BLOCK`` words, or a window of ``BLOCK`` words; the windows slide over
+each longer line and over all words of the text whatever its line breaks, and overlap by half, so
+any run of ``BLOCK / 2`` words lies whole in one block even if it is wrapped.  A template matches a block if
 the block holds at least ``threshold`` of the template's distinct words.  Tokens are ordered by
 their frequency in the whole corpus, rarest first.  A block that misses all of a template's
 first ``size - need + 1`` tokens cannot match (prefix filter), nor can one with fewer than
@@ -121,15 +122,9 @@ class TemplateIndex:
         return out
 
 
-def block_bounds(words: Words) -> tuple[np.ndarray, np.ndarray]:
-    """First and last-but-one word of every block of the slice."""
-    if not len(words):
-        return np.empty(0, np.int64), np.empty(0, np.int64)
-    newline = np.flatnonzero(words.raw == 0x0A)
-    line = np.searchsorted(newline, words.starts)
-    fresh = np.r_[True, (np.diff(line) != 0) | (np.diff(words.doc) != 0)]
-    first = np.flatnonzero(fresh)
-    n = np.diff(np.r_[first, len(words)])
+def windows(first: np.ndarray, total: int) -> tuple[np.ndarray, np.ndarray]:
+    """First and last-but-one word of the windows of runs of words that begin at first."""
+    n = np.diff(np.r_[first, total])
     half = BLOCK // 2
     parts = np.maximum(1, -(-(n - half) // half))
     step = np.arange(parts.sum()) - np.repeat(np.cumsum(parts) - parts, parts)
@@ -137,6 +132,17 @@ def block_bounds(words: Words) -> tuple[np.ndarray, np.ndarray]:
     return begin, np.minimum(begin + BLOCK, np.repeat(first + n, parts))
 
 
+def block_bounds(words: Words) -> list[tuple[np.ndarray, np.ndarray]]:
+    """First and last-but-one word of every block of the slice: those of lines, and those of whole texts."""
+    if not len(words):
+        return []
+    newline = np.flatnonzero(words.raw == 0x0A)
+    line = np.searchsorted(newline, words.starts)
+    text = np.r_[True, np.diff(words.doc) != 0]
+    fresh = text | np.r_[True, np.diff(line) != 0]
+    return [windows(np.flatnonzero(x), len(words)) for x in (fresh, text)]
+
+
 def phrase_places(words: Words, phrases: tuple[np.ndarray, ...]) -> list[np.ndarray]:
     """For each phrase, the words where it begins."""
     out = []
@@ -177,19 +183,22 @@ def scan(docs: DataFrame, templates=TEMPLATES, threshold_percent: int = THRESHOL
                 for i in np.unique(d).tolist():
                     labels[i].append(name)
             matches: list[list[dict]] = [[] for _ in range(n)]
-            begin, end = block_bounds(words)
             at, place = lookup(words.hashes, index.known)
             hot = at[index.opens[place]]
-            # a word lies in one or two blocks: the last that begins at or before it, and the one before that
-            last = np.searchsorted(begin, hot, "right") - 1
-            near = np.unique(np.r_[last, last - 1])
-            for b in near[near >= 0].tolist():
-                i, j = np.searchsorted(at, (begin[b], end[b]))
+            blocks: set[tuple[int, int]] = set()
+            for begin, end in block_bounds(words):
+                # a word lies in one or two blocks of a kind: the last that begins at or before it, and the one before that
+                last = np.searchsorted(begin, hot, "right") - 1
+                near = np.unique(np.r_[last, last - 1])
+                near = near[near >= 0]
+                blocks.update(zip(begin[near].tolist(), end[near].tolist(), strict=True))
+            for begin, end in sorted(blocks):
+                i, j = np.searchsorted(at, (begin, end))
                 ranks = np.unique(index.rank[place[i:j]])
                 if len(ranks):
-                    d = int(words.doc[begin[b]])
+                    d = int(words.doc[begin])
                     for t, c in index.match(ranks):
-                        matches[d].append({"label": index.labels[t], "first_word": int(begin[b] - words.first[d]), "last_word": int(end[b] - words.first[d] - 1), "containment": c})
+                        matches[d].append({"label": index.labels[t], "first_word": int(begin - words.first[d]), "last_word": int(end - words.first[d] - 1), "containment": c})
             none = base == 0
             columns = [pa.array(words.counts, pa.int64()), pa.array(base), pa.array(low, mask=none), pa.array(high, mask=none), pa.array([sorted(x) for x in labels], RESULT.field("base_labels").type), pa.array(matches, RESULT.field("matches").type)]
             yield pa.RecordBatch.from_arrays([*[part.column(c) for c in keep], *columns], [*keep, *RESULT.names])

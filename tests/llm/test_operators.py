@@ -366,3 +366,22 @@ def test_near_duplicate_stage_links_between_08_and_09(spark):
     assert 0.8 < alike(data[0][1], data[1][1], 5) < 0.9 and alike(data[0][1], data[1][1], 3) < 0.9 and alike(data[0][1], data[2][1], 5) < 0.8
     got = corpus_pipeline.near_duplicates(spark, spark.createDataFrame(data, "doc_id bigint, text string"), SMALL)
     assert {r.doc_id for r in got.collect()} == {1, 3, 4}
+
+
+def test_licenses_in_wrapped_text_equal_unsplit_scan(spark):
+    wrapped = {
+        1: "This program is free software: you can redistribute it and/or modify\nit under the terms of the GNU General Public License",
+        2: "Permission is hereby granted, free of charge, to any person obtaining a\ncopy of this software and associated documentation files",
+        3: "\n".join([*[f"line {i} of other words" for i in range(30)], "Redistribution and use in source and binary forms, with or without", "modification, are permitted provided that the following conditions", "are met:"]),
+        4: "no license\nin these\nlines",
+        5: "",
+    }
+    sets = [(name, set(ALNUM.findall(t))) for name, t in licenses.TEMPLATES]
+    got = {r.doc_id: r for r in licenses.query(spark.createDataFrame(list(wrapped.items()), "doc_id bigint, text string")).collect()}
+    for i, t in wrapped.items():
+        w = ALNUM.findall(t.translate(LOWER))
+        blocks = [set(w[s : s + licenses.BLOCK]) for s in range(0, max(1, len(w) - licenses.BLOCK // 2), licenses.BLOCK // 2)]
+        own = {name for name, tokens in sets for b in blocks if 100 * len(tokens & b) >= licenses.THRESHOLD_PERCENT * len(tokens)}
+        assert own <= set(got[i].labels.split(","))
+    assert "gpl" in got[1].labels and "mit" in got[2].labels.split(",") and "bsd" in got[3].labels.split(",")
+    assert got[2].score == got[3].score == 1.0 and got[4].labels == "" and got[4].score == 0.0
