@@ -18,8 +18,8 @@ STAGE_SHINGLE, STAGE_PERCENT = 5, 80
 
 
 def rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that pass the quality rules."""
-    return quality_rules.filtered(docs)
+    """Documents that pass the quality rules, without the lines that too many documents of their host hold."""
+    return quality_rules.cleaned(docs)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

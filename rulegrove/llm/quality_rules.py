@@ -2,16 +2,18 @@
 
 Per document: words, symbols, duplicate lines and words in repeated 3-word windows.  Across
 documents: every line is normalised (lower case, digits to 0, white space collapsed) and
-hashed; for each host the documents with distinct texts that hold it are counted.  A line above
-the limit is removed from all documents of that host but the first one (smallest doc_id), and
-a document that keeps too small a share of its words is rejected as depleted.
+hashed; for each host the documents with distinct texts that hold it are counted.  ``cleaned``
+removes a line above the limit from the texts of all documents of that host but the first one
+(smallest doc_id); a document that keeps too small a share of its words is rejected as depleted.
+``query`` and ``filtered`` only judge.  ``cleaned`` also bounds the share by a number of documents,
+so that a line which very many documents of a large host hold stays above the limit.
 
 The counting dedupes (host, line, text) before it counts, so a line that a third of all rows
 hold is summed on the map side first and no task gathers it.
 
 Edge cases: null or empty text has no words and fails the base rule; a null host is a host of
 its own; exact copies count once towards a line's frequency; repeated rows get equal verdicts;
-an empty table gives an empty result; extra columns are kept by ``filtered``.
+an empty table gives an empty result; extra columns are kept by ``filtered`` and ``cleaned``.
 """
 
 from __future__ import annotations
@@ -25,6 +27,8 @@ from .exchange import lineage_cut
 MIN_WORDS, MAX_REPEATED_PERCENT = 50, 50
 #: A line is above the limit in a host from so many documents on, if they are also this share of the host's.
 MIN_LINE_DOCS, MAX_LINE_SHARE = 50, 0.05
+#: ``cleaned`` counts a line as above the limit from so many documents on, whatever share of the host's they are.
+MANY_LINE_DOCS = 1000
 #: A document is depleted if lines above the limit hold more than this share of its words.
 MAX_REMOVED_SHARE = 0.8
 
@@ -85,18 +89,34 @@ def row_key(text: str, host: str, doc: str) -> Column:
     return F.xxhash64(F.col(doc), F.col(host), F.col(text))
 
 
-def depleted(docs: DataFrame, text: str = "text", host: str = "source", doc: str = "doc_id", min_docs: int = MIN_LINE_DOCS, max_share: float = MAX_LINE_SHARE, max_removed: float = MAX_REMOVED_SHARE) -> DataFrame:
-    """Keys (``_row``) of documents that lose more than max_removed of their words with the lines above the limit."""
+def line_hits(docs: DataFrame, text: str, host: str, doc: str, min_docs: int = MIN_LINE_DOCS, max_share: float = MAX_LINE_SHARE, many_docs: int | None = None) -> DataFrame:
+    """Every line: the document's key ``_row``, the line's key ``_key``, its words ``_n``, and ``_out`` if it is above the limit and not in the host's first document."""
     base = docs.select(row_key(text, host, doc).alias("_row"), F.coalesce(F.xxhash64(F.col(host)), F.lit(0)).alias("_host"), F.xxhash64(text).alias("_text"), F.col(doc).alias("_doc"), F.col(text).alias("_t"))
     lines = base.select("_row", "_host", "_text", "_doc", F.explode(F.filter(F.split("_t", "\n"), lambda x: F.length(F.trim(x)) > 0)).alias("_line"))
     lines = lines.select("_row", "_host", "_text", "_doc", line_key(F.col("_line")).alias("_key"), F.size(words_of(F.col("_line"))).alias("_n"))
     per_text = lines.groupBy("_host", "_key", "_text").agg(F.min("_doc").alias("_doc"))
     hosts = base.select("_host", "_text").distinct().groupBy("_host").agg(F.count("*").alias("_docs"))
     counted = per_text.groupBy("_host", "_key").agg(F.count("*").alias("_df"), F.min("_doc").alias("_first")).where(F.col("_df") >= min_docs)
-    above = counted.join(hosts, "_host").where(F.col("_df") >= max_share * F.col("_docs")).select("_host", "_key", "_first")
-    hit = lines.join(above, ["_host", "_key"], "left")
-    gone = F.sum(F.when(F.col("_first").isNotNull() & ~F.col("_doc").eqNullSafe(F.col("_first")), F.col("_n")).otherwise(0))
-    return hit.groupBy("_row").agg(gone.alias("_gone"), F.sum("_n").alias("_all")).where(F.col("_gone") > max_removed * F.col("_all")).select("_row")
+    share = max_share * F.col("_docs")
+    enough = share if many_docs is None else F.least(share, F.lit(float(many_docs)))
+    above = counted.join(hosts, "_host").where(F.col("_df") >= enough).select("_host", "_key", "_first")
+    out = F.col("_first").isNotNull() & ~F.col("_doc").eqNullSafe(F.col("_first"))
+    return lines.join(above, ["_host", "_key"], "left").select("_row", "_key", "_n", out.alias("_out"))
+
+
+def marks(docs: DataFrame, text: str = "text", host: str = "source", doc: str = "doc_id", max_removed: float = MAX_REMOVED_SHARE, **limits) -> DataFrame:
+    """Per key (``_row``) of documents with lines to remove: the ``_keys`` of these lines, and ``_depleted`` if they hold more than max_removed of the words."""
+    removed = F.collect_set(F.when(F.col("_out"), F.col("_key")))
+    gone = F.sum(F.when(F.col("_out"), F.col("_n")).otherwise(0))
+    out = line_hits(docs, text, host, doc, **limits).groupBy("_row").agg(gone.alias("_gone"), F.sum("_n").alias("_all"), removed.alias("_keys"))
+    return out.where(F.size("_keys") > 0).select("_row", "_keys", (F.col("_gone") > max_removed * F.col("_all")).alias("_depleted"))
+
+
+def depleted(docs: DataFrame, text: str = "text", host: str = "source", doc: str = "doc_id", max_removed: float = MAX_REMOVED_SHARE, **limits) -> DataFrame:
+    """Keys (``_row``) of documents that lose more than max_removed of their words with the lines above the limit."""
+    gone = F.sum(F.when(F.col("_out"), F.col("_n")).otherwise(0))
+    out = line_hits(docs, text, host, doc, **limits).groupBy("_row").agg(gone.alias("_gone"), F.sum("_n").alias("_all"))
+    return out.where(F.col("_gone") > max_removed * F.col("_all")).select("_row")
 
 
 def judged(docs: DataFrame, text: str = "text", host: str = "source", doc: str = "doc_id", **limits) -> DataFrame:
@@ -125,5 +145,20 @@ def filtered(docs: DataFrame, text: str = "text", host: str = "source", doc: str
     return out.select(*names)
 
 
+def cleaned(docs: DataFrame, text: str = "text", host: str = "source", doc: str = "doc_id", many_docs: int | None = MANY_LINE_DOCS, **limits) -> DataFrame:
+    """The documents that pass, with the columns of docs; their texts are without the lines above the limit, except in the first document of a host.
+
+    The verdict is about the text as it came; the base verdict goes through a generator as in ``filtered``."""
+    lineage_cut(docs.sparkSession)
+    found = marks(docs, text, host, doc, many_docs=many_docs, **limits).checkpoint()
+    few = found.agg(F.coalesce(F.sum(1 + F.size("_keys")), F.lit(0))).first()[0] <= BROADCAST_KEYS
+    names = docs.columns
+    out = measures(docs, text).select(*[F.col(c) for c in names], F.explode(F.array(F.col("base_failed"))).alias("_failed"))
+    out = out.where("NOT _failed").withColumn("_row", row_key(text, host, doc)).join(F.broadcast(found) if few else found, "_row", "left")
+    left = F.array_join(F.filter(F.split(F.col(text), "\n"), lambda x: ~F.array_contains("_keys", line_key(x))), "\n")
+    out = out.where(~F.coalesce("_depleted", F.lit(False))).withColumn(text, F.when(F.col("_keys").isNull(), F.col(text)).otherwise(left))
+    return out.select(*names)
+
+
 def query(docs: DataFrame) -> DataFrame:
     return judged(docs.select("doc_id", "text", "source")).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")

@@ -385,3 +385,21 @@ def test_licenses_in_wrapped_text_equal_unsplit_scan(spark):
         assert own <= set(got[i].labels.split(","))
     assert "gpl" in got[1].labels and "mit" in got[2].labels.split(",") and "bsd" in got[3].labels.split(",")
     assert got[2].score == got[3].score == 1.0 and got[4].labels == "" and got[4].score == 0.0
+
+
+def test_lines_above_the_limit_leave_the_texts(spark):
+    import corpus_pipeline
+
+    line = "Common LINE 7 of the host"
+    letters = str.maketrans("0123456789", "abcdefghij")  # digits of a line count as equal
+    own = lambda i: "\n".join(" ".join(f"{i}x{j}y{k}".translate(letters) for k in range(8)) for j in range(8))
+    data = [(i, f"{own(i)}\n\n{line if i % 2 else line.lower()}" if i < 60 else own(i), "h", "kept") for i in range(80)] + [(100 + i, f"{own(100 + i)}\n{line}", "g", "kept") for i in range(40)]
+    df = spark.createDataFrame(data, "doc_id bigint, text string, source string, extra string")
+    want = {i: own(i) + "\n" if 0 < i < 60 else t for i, t, _, _ in data}
+    for out in (quality_rules.cleaned(df), corpus_pipeline.rules(spark, df, SMALL)):
+        assert out.columns == df.columns and {r.doc_id: r.text for r in out.collect()} == want
+    plan = quality_rules.cleaned(df)._jdf.queryExecution().executedPlan().toString()
+    assert "Python" not in plan and "Arrow" not in plan and "Cartesian" not in plan
+    # a share that no line reaches: the number of documents alone decides
+    assert {r.doc_id: r.text for r in quality_rules.cleaned(df, max_share=0.9, many_docs=None).collect()} == {d[0]: d[1] for d in data}
+    assert {r.doc_id: r.text for r in quality_rules.cleaned(df, max_share=0.9, many_docs=60).collect()} == want
