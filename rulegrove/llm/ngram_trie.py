@@ -35,7 +35,7 @@ from .text import NOT_SPACE, Words, chain, crc32_mod, slices
 #: Added to every count of the unigram level.
 ADDED = 0.1
 #: Order of the model; prior weight of the lower order, from order 2 on (the last one repeats).
-ORDER, PRIOR = 2, (40.0, 4.0)
+ORDER, PRIOR = 3, (40.0, 4.0)
 #: Fixed hashes of the sentinels before and behind a text.
 BEGIN, END = np.uint64(0x5B7A11CE0DDBA11), np.uint64(0xE4D0F7EC57A9ED1)
 #: Levels of quantisation.

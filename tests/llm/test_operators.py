@@ -403,3 +403,10 @@ def test_lines_above_the_limit_leave_the_texts(spark):
     # a share that no line reaches: the number of documents alone decides
     assert {r.doc_id: r.text for r in quality_rules.cleaned(df, max_share=0.9, many_docs=None).collect()} == {d[0]: d[1] for d in data}
     assert {r.doc_id: r.text for r in quality_rules.cleaned(df, max_share=0.9, many_docs=60).collect()} == want
+
+
+def test_trie_query_runs_at_order_three(docs):
+    held = crc32_mod("doc_id", 10) == 0
+    got = {r.doc_id: r.score for r in ngram_trie.query(docs).collect()}
+    scores = {k: {r.doc_id: r.score for r in ngram_trie.scored(docs, held, k)[0].collect()} for k in (2, 3)}
+    assert got == scores[3] != scores[2]
