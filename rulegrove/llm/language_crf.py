@@ -7,8 +7,9 @@ words that the chain confidently gives to another language are relabelled, so co
 passages teach their own language.  Forward-backward is exact over whole texts: chains are cut
 into segments whose transfer matrices are multiplied, then filled in, all segments at once.
 
-The model is fitted on the driver on a bounded sample: ``PER_LANGUAGE`` texts of each language
-with at most ``MAX_CHARS`` characters.
+The model is fitted on the driver on a bounded sample: ``PER_LANGUAGE`` texts of each language;
+of a text of more than ``MAX_CHARS`` characters one piece of that length, picked by its hash,
+teaches (whole words of it), so that a language of long texts alone is learned too.
 
 Edge cases: a text that is null or has no letter is ``und`` with score 0, as is every text if
 there is no labelled text; rows with a null language are not learned from; repeated rows score
@@ -92,9 +93,17 @@ class Chain:
         offsets = np.cumsum(lengths) - lengths
         self.token = offsets[self.doc] + step * SEGMENT
         self.n = n
+        #: segments that begin a chain: nothing comes before their first word
+        self.opens = step == 0
 
     def marginals(self, emission: np.ndarray, transition: np.ndarray) -> np.ndarray:
         """emission: log scores (tokens, labels), chain after chain; transition: log scores (from, to)."""
+        return self.expected(emission, transition)[0]
+
+    def expected(self, emission: np.ndarray, transition: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(marginal of every token, expected number of transitions between every two labels in all chains).
+
+        The probability of two neighbours is forward mass x transition x emission x backward mass."""
         m = emission.shape[1]
         a = np.exp(transition - transition.max()).astype(np.float32)
         e = np.ones((SEGMENT, self.n, m), np.float32)
@@ -104,7 +113,10 @@ class Chain:
         e[inside] = scaled[place[inside]]
         product = np.broadcast_to(np.eye(m, dtype=np.float32), (self.n, m, m)).copy()
         for t in range(SEGMENT):
-            step = (product @ a) * e[t][:, None, :]
+            step = product @ a
+            if t == 0:
+                step[self.opens] = 1
+            step = step * e[t][:, None, :]
             step /= step.max((1, 2), keepdims=True)
             product = step if inside[t].all() else np.where(inside[t][:, None, None], step, product)
         ahead = np.full((self.n, m), 1 / m, np.float32)
@@ -121,22 +133,31 @@ class Chain:
         alpha = np.empty_like(e)
         x = ahead
         for t in range(SEGMENT):
-            x = (x @ a) * e[t]
+            x = x @ a
+            if t == 0:
+                x[self.opens] = 1
+            x = x * e[t]
             x = x / x.sum(1, keepdims=True)
             alpha[t] = x if inside[t].all() else np.where(inside[t][:, None], x, 0)
             if not inside[t].all():
                 x = np.where(inside[t][:, None], x, 1 / m)
         out = np.empty((len(emission), m), np.float32)
+        moves = np.zeros((m, m))
         beta = behind
         for t in range(SEGMENT - 1, -1, -1):
             here = inside[t]
             both = alpha[t] * beta
             both = both[here]
             out[place[t][here]] = both / both.sum(1, keepdims=True)
+            from_, to = alpha[t - 1] if t else ahead, e[t] * beta
+            pair = here if t else here & ~self.opens
+            from_, to = from_[pair], to[pair]
+            mass = ((from_ @ a) * to).sum(1, keepdims=True)
+            moves += (from_.T.astype(np.float64) @ (to / mass)) * a
             back = (e[t] * beta) @ a.T
             back = back / back.sum(1, keepdims=True)
             beta = back if here.all() else np.where(here[:, None], back, beta)
-        return out
+        return out, moves
 
     def pairs(self, marginals: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Token places whose successor is in the same chain, and the successors."""
@@ -169,7 +190,7 @@ def lowered(column: pa.Array) -> pa.Array:
 
 
 def fit(texts: list[str], languages: list[str], rounds: int = ROUNDS) -> Model:
-    """Maximum likelihood with Adagrad steps over the whole sample."""
+    """Maximum likelihood with Adagrad steps along the exact gradient over the whole sample."""
     labels = sorted(set(languages))
     words = Words(*buffers(lowered(pa.array(texts, pa.string()))), ALNUM, False)
     m = len(labels)
@@ -184,7 +205,7 @@ def fit(texts: list[str], languages: list[str], rounds: int = ROUNDS) -> Model:
     chain = Chain(words.counts)
     for r in range(rounds if len(words) else 0):
         emission = np.add.reduceat(weights[ids], first, axis=0)[of]
-        post = chain.marginals(emission, transition)
+        post, expected = chain.expected(emission, transition)
         if r in RELABEL_AT:
             best = post.argmax(1)
             gold = np.where((post[np.arange(len(own)), own] < 0.1) & (post.max(1) > 0.9), best, own)
@@ -198,18 +219,24 @@ def fit(texts: list[str], languages: list[str], rounds: int = ROUNDS) -> Model:
         i, j = chain.pairs(post)
         seen = np.zeros((m, m))
         np.add.at(seen, (gold[i], gold[j]), 1.0)
-        # expected transitions, from neighbouring marginals and the current transition scores
-        joint = np.exp(transition)[None] * post[i][:, :, None] * post[j][:, None, :]
-        expected = (joint / joint.sum((1, 2), keepdims=True)).sum(0)
         t_gradient = (seen - expected) / max(1, len(i)) * 10 - DECAY * transition
         t_square += t_gradient**2
         transition = transition + RATE * t_gradient / np.sqrt(t_square)
     return Model(labels, weights, transition, lexicon)
 
 
+def piece_of(text: Column, max_chars: int) -> Column:
+    """The text, or of a longer one the piece of max_chars characters that its hash picks; cut words at its ends are dropped."""
+    pieces = F.ceil(F.length(text) / max_chars)
+    k = F.pmod(F.xxhash64(text, F.lit(13)), pieces)
+    cut = F.substring(text, (k * max_chars + 1).cast("int"), F.lit(max_chars))
+    whole = F.regexp_replace(F.when(k > 0, F.regexp_replace(cut, r"^\S+(?=\s)", "")).otherwise(cut), r"(?<=\s)\S+$", "")
+    return F.when(F.length(text) <= max_chars, text).otherwise(F.when(k + 1 < pieces, whole).otherwise(F.regexp_replace(cut, r"^\S+(?=\s)", "")))
+
+
 def training_sample(docs: DataFrame, learn: Column, per_language: int = PER_LANGUAGE, max_chars: int = MAX_CHARS) -> tuple[list[str], list[str]]:
-    """At most per_language texts of each language, chosen by a hash of the text, of at most max_chars characters."""
-    rows = docs.where(learn & F.col("lang").isNotNull() & (F.length("text") <= max_chars))
+    """At most per_language texts of each language, chosen by a hash of the text, at most max_chars characters of each."""
+    rows = docs.where(learn & F.col("lang").isNotNull() & F.col("text").isNotNull())
     counts = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}
     if not counts:
         return [], []
@@ -217,8 +244,9 @@ def training_sample(docs: DataFrame, learn: Column, per_language: int = PER_LANG
     draw = F.pmod(F.xxhash64("text", F.lit(7)), F.lit(1 << 20)) / float(1 << 20)
     from pyspark.sql import Window
 
-    rank = F.row_number().over(Window.partitionBy("lang").orderBy(F.xxhash64("text", F.lit(7)), "text"))
-    got = rows.where(draw < share).select("lang", "text").distinct().withColumn("k", rank).where(F.col("k") <= per_language).select("text", "lang").orderBy("lang", "text").collect()
+    rank = F.row_number().over(Window.partitionBy("lang").orderBy("h", "text"))
+    few = rows.where(draw < share).select("lang", F.xxhash64("text", F.lit(7)).alias("h"), piece_of(F.col("text"), max_chars).alias("text")).distinct()
+    got = few.withColumn("k", rank).where(F.col("k") <= per_language).select("text", "lang").orderBy("lang", "text").collect()
     return [r["text"] for r in got], [r["lang"] for r in got]
 
 

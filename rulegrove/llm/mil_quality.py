@@ -5,12 +5,13 @@ shapes and repetition, hashed words) and projected; gated attention weights, lea
 labels of whole documents, mix the passages into one representation that is scored.  A passage
 that gives a bad document away can so speak for it, however long the rest is.
 
-The model is fitted on the driver on a bounded sample: at most ``SAMPLE`` labelled documents of
-at most ``MAX_PASSAGES`` passages.  Every text is scored whole.
+The model is fitted on the driver on a bounded sample: at most ``SAMPLE`` labelled documents; one
+of more than ``MAX_PASSAGES`` passages teaches with that many of them, spread evenly over it.
+Every text is scored whole.
 
 Edge cases: null or empty text is one empty passage and gets a score; a label that is null is
-not learned from; of several labels of a document the smallest counts; without labels every
-score is 0.5; repeated rows score alike; extra columns are ignored; empty tables give empty
+not learned from; of several labels of a document the smallest counts, of several rows of a
+document one; without labels every score is 0.5; repeated rows score alike; extra columns are ignored; empty tables give empty
 results.
 """
 
@@ -152,15 +153,15 @@ def fit(x: np.ndarray, first: np.ndarray, labels: np.ndarray, steps: int = STEPS
     return model
 
 
-def encoded(rows: DataFrame, text: str = "text") -> DataFrame:
-    """The rows without the text, with their passages' encoding as bytes of float32."""
+def encoded(rows: DataFrame, text: str = "text", max_passages: int | None = None) -> DataFrame:
+    """The rows without the text, with their passages' encoding as bytes of float32; max_passages: so many of a longer text, spread evenly over it."""
     rest = [c for c in rows.columns if c != text]
     fields = ", ".join(f"`{c}` {rows.schema[c].dataType.simpleString()}" for c in rest)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part, raw, offsets in slices(batches, text=text):
             x, first = passages(Words(raw, offsets, NOT_SPACE, True))
-            bags = [b.tobytes() for b in np.split(x, first[1:])]
+            bags = [(b if max_passages is None or len(b) <= max_passages else b[np.linspace(0, len(b) - 1, max_passages).astype(int)]).tobytes() for b in np.split(x, first[1:])]
             yield pa.RecordBatch.from_arrays([*[part.column(c) for c in rest], pa.array(bags, pa.binary())], [*rest, "bag"])
 
     return rows.mapInArrow(run, f"{fields}, bag binary")
@@ -172,9 +173,9 @@ def trained(docs: DataFrame, labels: DataFrame, label: str = "quality", sample:
     n = labels.count()
     draw = F.pmod(F.xxhash64("doc_id", F.lit(11)), F.lit(1 << 20)) / float(1 << 20)
     chosen = labels.where(draw < min(1.0, 1.2 * sample / max(1, n)))
-    few = F.size(F.split(F.coalesce("text", F.lit("")), r"\s+")) <= max_passages * PASSAGE
-    bags = encoded(docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").where(few))  # at most about 1.2 * sample rows of two numbers
-    rows = bags.select("doc_id", "label", "bag").orderBy(F.xxhash64("doc_id", F.lit(11)), "doc_id").limit(sample).collect()
+    bags = encoded(docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id"), max_passages=max_passages)  # at most about 1.2 * sample rows of two numbers
+    bags = bags.groupBy("doc_id", "label").agg(F.min("bag").alias("bag"))  # a document of many rows teaches once
+    rows = bags.orderBy(F.xxhash64("doc_id", F.lit(11)), "doc_id").limit(sample).collect()
     rows = sorted(rows, key=lambda r: (r["doc_id"], bytes(r["bag"])))
     if not rows:
         return blank()

@@ -265,14 +265,14 @@ def test_marginals_equal_enumeration():
     total = np.zeros((5, 3))
     a, e = np.exp(transition), np.exp(emission[:5])
     for path in itertools.product(range(3), repeat=5):
-        p = a[:, path[0]].mean() * np.prod([e[t, y] for t, y in enumerate(path)]) * np.prod([a[u, v] for u, v in zip(path, path[1:], strict=False)])
+        p = np.prod([e[t, y] for t, y in enumerate(path)]) * np.prod([a[u, v] for u, v in zip(path, path[1:], strict=False)])
         for t, y in enumerate(path):
             total[t, y] += p
     assert np.allclose(got[:5], total / total.sum(1, keepdims=True), atol=1e-4)
     f = np.full((70, 3), 1.0)
     x, lo = np.full(3, 1 / 3), 6
     for t in range(70):
-        x = (x @ a) * np.exp(emission[lo + t])
+        x = (x @ a if t else np.ones(3)) * np.exp(emission[lo + t])
         x /= x.sum()
         f[t] = x
     b = np.ones(3)
@@ -282,6 +282,53 @@ def test_marginals_equal_enumeration():
         b /= b.sum()
 
 
+def test_transition_gradient_equals_finite_differences():
+    import numpy as np
+
+    draw = np.random.default_rng(8)
+    lengths = np.array([3, 1, 0, 70, 32, 33])
+    emission, transition = draw.normal(size=(lengths.sum(), 3)), draw.normal(size=(3, 3)) * 2
+
+    def log_partition(transition):
+        total, at = 0.0, 0
+        for n in lengths:
+            score = emission[at] if n else np.array([0.0])
+            for t in range(1, n):
+                score = np.logaddexp.reduce(score[:, None] + transition, axis=0) + emission[at + t]
+            total, at = total + np.logaddexp.reduce(score), at + n
+        return total
+
+    _, moves = language_crf.Chain(lengths).expected(emission, transition)
+    assert np.isclose(moves.sum(), sum(max(0, n - 1) for n in lengths), rtol=1e-4)
+    for i in range(3):
+        for j in range(3):
+            up, down = transition.copy(), transition.copy()
+            up[i, j] += 1e-5
+            down[i, j] -= 1e-5
+            assert abs((log_partition(up) - log_partition(down)) / 2e-5 - moves[i, j]) < 1e-2
+
+
+def test_a_language_of_long_texts_alone_is_learned(spark):
+    german = " ".join(f"der hund läuft über die straße und nicht nach hause im winter{i % 7}" for i in range(900))
+    english = "the dog runs over the street and does not go home in the winter "
+    data = [(i, german + f" ende{i}", "de") for i in range(8)] + [(100 + i, english * 4 + f"end{i}", "en") for i in range(40)]
+    df = spark.createDataFrame(data, "doc_id bigint, text string, lang string")
+    texts, langs = language_crf.training_sample(df, F.lit(True))
+    assert langs.count("de") == 8 and max(map(len, texts)) <= language_crf.MAX_CHARS
+    assert all(w in (german + " ".join(f"ende{i}" for i in range(8))).split() for t, k in zip(texts, langs, strict=True) if k == "de" for w in t.split())
+    got = {r.doc_id: r.lang_pred for r in language_crf.query(df).collect()}
+    assert all(got[i] == lang for i, _, lang in data)
+
+
+def test_long_labelled_texts_teach_quality(spark):
+    good, bad = "a calm sentence with many different words about the sea. ", "BUY NOW!!! $$$ click ### "
+    data = [(i, (good if i % 2 else bad) * 900 + str(i)) for i in range(30)]
+    df = spark.createDataFrame(data, "doc_id bigint, text string")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(30)], "doc_id bigint, quality int")
+    got = {r.doc_id: r.score for r in mil_quality.query(df, labels).collect()}
+    assert all((s > 0.5) == (i % 2 == 1) for i, s in got.items())
+
+
 def test_language_and_quality_on_held_out_rows(spark):
     big = SMALL.replace("0.001", "0.01")
     docs, labels = spark.read.parquet(f"{big}/documents.parquet"), spark.read.parquet(f"{big}/labels.parquet")
