@@ -341,7 +341,7 @@ def test_language_and_quality_on_held_out_rows(spark):
 def test_awkward_rows(spark, awkward):
     bench = spark.createDataFrame([(1, "one two"), (2, None), (3, "?!"), (None, "one")], "item_id bigint, text string")
     got = {r.doc_id: r for r in decontamination.query(awkward, bench).collect()}
-    assert got[4].contaminated and got[4].items_sha256 == decontamination.digest([]) and got[5].n_items == 1 and not got[1].contaminated and got[1].n_words == 0
+    assert got[4].contaminated and got[4].items_sha256 == decontamination.digest([]) and got[4].n_items == 1 and got[5].n_items == 2 and got[5].items_sha256 == decontamination.digest(["1"]) and not got[1].contaminated and got[1].n_words == 0
     blocks = {r.doc_id: r for r in decontamination.scan(awkward, bench, block_bytes=4).collect()}
     whole = {r.doc_id: r for r in decontamination.scan(awkward, bench).collect()}
     assert blocks == whole
@@ -360,6 +360,25 @@ def test_awkward_rows(spark, awkward):
     assert trie[1].n_tokens == 1 and trie[1].score == trie[2].score
 
 
+def test_decontamination_of_long_items_and_small_memory(spark):
+    import random
+
+    draw = random.Random(6)
+    item = [f"w{draw.randrange(400)}" for _ in range(3000)]
+    data = [(i, " ".join([f"own{i}x{j}" for j in range(20)] + item[at : at + size] + [f"tail{i}"])) for i, (at, size) in enumerate([(0, 13), (1000, 40), (2987, 13), (500, 12)])]
+    docs = spark.createDataFrame(data, "doc_id bigint, text string")
+    bench = spark.createDataFrame([(1, " ".join(item)), (1, " ".join(item)), (None, " ".join(item[990:1100])), (None, "other " * 20)], "item_id bigint, text string")
+    want = {0: (13, 1), 1: (40, 2), 2: (13, 1), 3: (0, 0)}
+    for size in (decontamination.BLOCK_BYTES, 5000):  # whole, in pieces
+        got = {r.doc_id: (sum(b - a + 1 for a, b in r.hit_runs), len(r["items"])) for r in decontamination.scan(docs, bench, block_bytes=size).collect()}
+        assert got == want
+    text = " ".join(f"{draw.randrange(10**5)}" for _ in range(200_000))
+    block = decontamination.WindowSet([("1", text, False)])
+    assert block.nbytes <= 9 * len(text) and (block.nbytes - len(text)) / 200_000 <= 20
+    worst = decontamination.WindowSet([("1", "a b " * 50_000, False)])
+    assert worst.nbytes <= 9 * 200_000 + (1 << 17)
+
+
 def test_empty_tables(spark):
     none = empty(spark)
     bench, labels = spark.createDataFrame([], "item_id bigint, text string"), spark.createDataFrame([], "doc_id bigint, quality int")
