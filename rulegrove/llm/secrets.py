@@ -4,6 +4,8 @@ Pattern rules find labelled credentials, access-key ids and long hexadecimal run
 them, every base64 or hexadecimal candidate and every dotted token is decoded, and reported
 only if its structure holds: a signed-token header that is a JSON object with an ``alg``, an
 ASN.1 key encoding whose nested lengths add up exactly, or a length-prefixed SSH key blob.
+Base64 is read in both alphabets and over line breaks, armoured or not; armour may carry header
+lines, and an encrypted private key (an algorithm and an octet string) counts as a key.
 
 Edge cases: null or empty text has no spans; repeated rows are scanned independently; extra
 columns are ignored; an empty table gives an empty result.  Whole texts are scanned, in any
@@ -30,9 +32,11 @@ ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]{24,}")
 
 #: Candidates for decoding.
-DOTTED = re.compile(r"(?<![A-Za-z0-9_-])ey[A-Za-z0-9_-]{6,}\.[A-Za-z0-9_-]{4,}\.[A-Za-z0-9_-]*")
-BASE64 = re.compile(r"[A-Za-z0-9+/]{40,}={0,2}")
-ARMOUR = re.compile(r"-----BEGIN ([A-Z0-9 ]+)-----([A-Za-z0-9+/=\s]+?)-----END \1-----")
+DOTTED = re.compile(r"(?<![A-Za-z0-9_-])e[yw3][A-Za-z0-9_-]{6,}\.[A-Za-z0-9_-]{4,}\.[A-Za-z0-9_-]*")  # a brace, then a quote, white space or another sign
+BASE64 = re.compile(r"[A-Za-z0-9+/_-]{40,}={0,2}")
+#: Lines of equal alphabet, all but the last of at least 40 signs.
+WRAPPED = re.compile(r"(?<![A-Za-z0-9+/_-])(?:[A-Za-z0-9+/_-]{40,}\r?\n[ \t]*)+[A-Za-z0-9+/_-]+={0,2}")
+ARMOUR = re.compile(r"-----BEGIN ([A-Z0-9 ]+)-----\s*((?:[A-Za-z][A-Za-z0-9-]*:[^\n]*\n\s*)*)([A-Za-z0-9+/=\s]+?)-----END \1-----")
 LONG_HEX = re.compile(r"(?:[0-9a-fA-F]{2}){48,}")
 
 KINDS = ("assign", "access", "hex", "jwt", "der", "ssh", "pem")
@@ -94,7 +98,7 @@ def elements(data: bytes, depth: int = 0) -> list[tuple[int, bytes]] | None:
 
 
 def key_encoding(data: bytes) -> bool:
-    """A single ASN.1 sequence laid out as a private or public key: a version and integers or an octet string, or an algorithm and a bit string."""
+    """A single ASN.1 sequence laid out as a private or public key: a version and integers or an octet string, or an algorithm and a bit string (public) or an octet string (encrypted)."""
     if len(data) < 32 or data[0] != 0x30:
         return False
     top = elements(data)
@@ -108,7 +112,12 @@ def key_encoding(data: bytes) -> bool:
         return tags.count(0x02) >= 6 or 0x04 in tags[1:3]
     if tags[0] == 0x02:  # two integers: modulus and exponent
         return tags == [0x02, 0x02] and len(inner[0][1]) >= 64
-    return tags[0] == 0x30 and tags[1] == 0x03
+    return tags[0] == 0x30 and (tags[1] == 0x03 or (tags == [0x30, 0x04] and names_algorithm(inner[0][1])))
+
+
+def names_algorithm(data: bytes) -> bool:
+    """An algorithm identifier: an object identifier first."""
+    return (elements(data) or [(0, b"")])[0][0] == 0x06
 
 
 def ssh_blob(data: bytes) -> bool:
@@ -134,6 +143,11 @@ def decoded_kind(data: bytes | None) -> str | None:
     return "der" if key_encoding(data) else "ssh" if ssh_blob(data) else None
 
 
+def opens_key(text: str) -> bool:
+    """What a sequence tag, a short length prefix or the key file's name encode to."""
+    return text[0] in "MA" or text.startswith("b3Blb")
+
+
 def base_spans(text: str) -> list[tuple[int, int, str]]:
     """(start, end, kind) found by the pattern rules, leftmost and non-overlapping per kind."""
     out = []
@@ -150,14 +164,18 @@ def confirmed_spans(text: str) -> list[tuple[int, int, str]]:
     out = []
     if "-----BEGIN " in text:
         for m in ARMOUR.finditer(text):
-            if decoded_kind(unbase64("".join(m[2].split()))):
+            # a body enciphered under its header lines has no structure left to confirm: whole cipher blocks do
+            raw = unbase64("".join(m[3].split()))
+            if decoded_kind(raw) or (raw and "ENCRYPTED" in m[2] and len(raw) >= 64 and len(raw) % 8 == 0):
                 out.append((m.start(), m.end(), "pem"))
-    if "ey" in text:
+    if "ey" in text or "ew" in text or "e3" in text:
         out += [(m.start(), m.end(), "jwt") for m in DOTTED.finditer(text) if signed_token(m[0])]
+    for m in WRAPPED.finditer(text):
+        if opens_key(m[0]) and (kind := decoded_kind(unbase64("".join(m[0].split())))):
+            out.append((m.start(), m.end(), kind))
     for m in BASE64.finditer(text):
-        if m[0][0] in "MA" or m[0].startswith("b3Blb"):  # what a sequence tag, a short length prefix or the key file's name encode to
-            if kind := decoded_kind(unbase64(m[0])):
-                out.append((m.start(), m.end(), kind))
+        if opens_key(m[0]) and (kind := decoded_kind(unbase64(m[0]))):
+            out.append((m.start(), m.end(), kind))
     for m in LONG_HEX.finditer(text):
         if m[0][:2] in ("30", "00") and (kind := decoded_kind(bytes.fromhex(m[0]))):
             out.append((m.start(), m.end(), kind))
