@@ -168,33 +168,76 @@ def test_secrets_equal_plain_scan(docs, texts):
         assert (r.n_assign, r.n_access, r.n_hex) == tuple(sum(f[2] == k for f in found) for k in ("assign", "access", "hex"))
 
 
+def plain_licenses(text):
+    """{(label, first, end word of the mark): containment} by plain sets and lists."""
+    w = ALNUM.findall(text.translate(LOWER))
+    met = {}
+    for s in range(0, max(1, len(w) - licenses.BLOCK // 2), licenses.BLOCK // 2):
+        block = w[s : s + licenses.BLOCK]
+        for name, t, marks in licenses.TEMPLATES:
+            tokens = set(ALNUM.findall(t))
+            if 100 * len(tokens & set(block)) < licenses.THRESHOLD_PERCENT * len(tokens):
+                continue
+            for m in map(str.split, marks):
+                for i in range(len(block) - len(m) + 1):
+                    near = tokens & set(block[max(0, i - len(tokens)) : i + len(m) + len(tokens)])
+                    if block[i : i + len(m)] == m and 100 * len(near) >= licenses.THRESHOLD_PERCENT * len(tokens):
+                        share = len(near) / len(tokens)
+                        key = (name, s + i, s + i + len(m))
+                        met[key] = max(share, met.get(key, 0))
+    # a longer mark hides what it overlaps; of equally long ones the better containment, then the label
+    out = {}
+    for key, c in sorted(met.items(), key=lambda x: (x[0][1] - x[0][2], -x[1], x[0][0], x[0][1])):
+        if all(key[1] >= b or a >= key[2] for _, a, b in out):
+            out[key] = c
+    return out
+
+
 def test_licenses_equal_plain_scan(docs, texts):
-    base = [(re.compile(ALNUM), p.split(), label) for p, label in licenses.PHRASES]
-    sets = [(name, set(ALNUM.findall(t))) for name, t in licenses.TEMPLATES]
+    base = [(p.split(), label) for p, label in licenses.PHRASES]
     hits = 0
     for r in licenses.query(docs).collect():
-        t = texts[r.doc_id].translate(LOWER)
-        w = ALNUM.findall(t)
-        places = [(i, label) for _, p, label in base for i in range(len(w)) if w[i : i + len(p)] == p]
-        own, best = set(), 0.0
-        for line in t.split("\n"):
-            words = ALNUM.findall(line)
-            starts = range(0, max(1, len(words) - licenses.BLOCK // 2), licenses.BLOCK // 2)
-            for s in starts:
-                block = set(words[s : s + licenses.BLOCK])
-                for name, tokens in sets:
-                    if 100 * len(tokens & block) >= licenses.THRESHOLD_PERCENT * len(tokens):
-                        own.add(name)
-                        best = max(best, len(tokens & block) / len(tokens))
+        w = ALNUM.findall(texts[r.doc_id].translate(LOWER))
+        places = [(i, label) for p, label in base for i in range(len(w)) if w[i : i + len(p)] == p]
+        found = plain_licenses(texts[r.doc_id])
+        own = {k for k, _, _ in found}
         hits += len(own)
         assert r.n_words == len(w) and r.n_base == len(places)
         assert (r.first_word, r.last_word) == ((min(p[0] for p in places), max(p[0] for p in places)) if places else (None, None))
         assert r.base_labels == ",".join(sorted({p[1] for p in places}))
         assert r.labels == ",".join(sorted({p[1] for p in places} | own))
-        assert r.score == (1.0 if places else best)
+        assert r.score == (1.0 if places else max(found.values(), default=0.0))
     assert hits
 
 
+#: Texts with the method's labels that they must get.
+NOTICES = {
+    "Licensed under CC BY-SA 4.0": {"cc-by-sa"},
+    "Licensed under CC BY-NC-SA 4.0, all else is ours": {"cc-by-nc-sa"},
+    "released under the Apache license": {"apache"},
+    "Licensed under the Apache License, Version 2.0": {"apache-2.0"},
+    "licensed under the GNU General Public License": {"gpl"},
+    "licensed under the GNU General Public License, version 2": {"gpl-2.0"},
+    "licensed under the GNU Lesser General Public License": {"lgpl"},
+    "This work is licensed under the GNU General Public License, version 3.": {"gpl-3.0"},
+    "Released under the MIT License, or licensed under the Apache License, Version 2.0, at your choice": {"mit", "apache-2.0"},
+    "This work is licensed under a Creative Commons Attribution-NonCommercial 4.0 International License.": {"cc-by-nc"},
+    "He was released under the terms of a driving license issued by the public office.": set(),
+    "The Apache helicopter got a license; the MIT lab was released from it under protest.": set(),
+    "A public license for general traders, the gnu being an animal, under the sun": set(),
+    "We wrote cc: by the way, " + "some other words follow and " * 3 + "practitioners are licensed, they work under pressure": set(),
+    "The Apache license plates were stolen, " + "as many people saw on that day " * 3 + "under the bridge, licensed or not": set(),
+    "Redistribution of wealth and use of force, in source and binary forms of art, are permitted": set(),
+}
+
+
+def test_license_labels_are_precise(spark):
+    data = list(enumerate(NOTICES))
+    got = {r.doc_id: r for r in licenses.scan(spark.createDataFrame(data, "doc_id bigint, text string")).collect()}
+    for i, t in data:
+        assert {m.label for m in got[i].matches} == NOTICES[t] == {k for k, _, _ in plain_licenses(t)}, t
+
+
 def plain_sentences(text):
     """Sentences of a text as (words, start, end of the words' bytes)."""
     raw, words = text.encode(), [(m.start(), m.end()) for m in re.finditer(rb"[^\x20\x09-\x0D]+", text.encode())]
@@ -467,13 +510,9 @@ def test_licenses_in_wrapped_text_equal_unsplit_scan(spark):
         4: "no license\nin these\nlines",
         5: "",
     }
-    sets = [(name, set(ALNUM.findall(t))) for name, t in licenses.TEMPLATES]
     got = {r.doc_id: r for r in licenses.query(spark.createDataFrame(list(wrapped.items()), "doc_id bigint, text string")).collect()}
     for i, t in wrapped.items():
-        w = ALNUM.findall(t.translate(LOWER))
-        blocks = [set(w[s : s + licenses.BLOCK]) for s in range(0, max(1, len(w) - licenses.BLOCK // 2), licenses.BLOCK // 2)]
-        own = {name for name, tokens in sets for b in blocks if 100 * len(tokens & b) >= licenses.THRESHOLD_PERCENT * len(tokens)}
-        assert own <= set(got[i].labels.split(","))
+        assert {k for k, _, _ in plain_licenses(t)} <= set(got[i].labels.split(","))
     assert "gpl" in got[1].labels and "mit" in got[2].labels.split(",") and "bsd" in got[3].labels.split(",")
     assert got[2].score == got[3].score == 1.0 and got[4].labels == "" and got[4].score == 0.0
 
