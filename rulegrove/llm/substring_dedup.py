@@ -1,7 +1,8 @@
 """Substring deduplication by sliding sentence spans.
 
-Texts are cut into sentences; a long sentence is cut further behind words chosen by their own
-hash, so that equal passages are cut alike whatever surrounds them.  Every run of several
+Texts are cut into sentences, at their punctuation and at line breaks.  A run-on of more than
+``LONG_SENTENCE`` words without either is no sentence in this sense: it is cut behind words chosen by
+their own hash, so that equal passages in it are cut alike whatever surrounds them.  Every run of several
 consecutive sentences (at least ``RUN``, and as many as it takes to hold ``MIN_WORDS`` words) is
 hashed and looked up among the runs of all documents.  The first occurrence of a run (smallest
 doc_id, then place) stays; sentences covered by any other occurrence are removed.
@@ -23,9 +24,9 @@ from .exchange import Blocks
 from .text import NOT_SPACE, Words, chain, mix, slices
 
 #: Sentences of a run and least number of its words.
-RUN, MIN_WORDS = 3, 34
+RUN, MIN_WORDS = 3, 30
 #: A sentence of more words is cut behind words whose hash is 0 modulo CUT_EVERY.
-LONG_SENTENCE, CUT_EVERY = 6, 3
+LONG_SENTENCE, CUT_EVERY = 32, 4
 _LAST = np.iinfo(np.int64).max
 _STEP = np.uint64(0xD6E8FEB86659FD93)
 _STEP_BACK = np.uint64(pow(0xD6E8FEB86659FD93, -1, 1 << 64))

@@ -238,13 +238,6 @@ def test_license_labels_are_precise(spark):
         assert {m.label for m in got[i].matches} == NOTICES[t] == {k for k, _, _ in plain_licenses(t)}, t
 
 
-def plain_sentences(text):
-    """Sentences of a text as (words, start, end of the words' bytes)."""
-    raw, words = text.encode(), [(m.start(), m.end()) for m in re.finditer(rb"[^\x20\x09-\x0D]+", text.encode())]
-    low = [bytes(c + 32 if 65 <= c <= 90 else c for c in raw[a:b]) for a, b in words]
-    return raw, words, low
-
-
 def test_substring_dedup_removes_later_passages(spark):
     own = lambda k: " ".join(f"alpha{k}x{i} beta gamma{i}." for i in range(12))
     passage = "The quick brown fox jumps over the lazy dog near the river bank. " * 1 + "Many small boats float down the quiet stream at night. Nobody knows where they come from or go. Lights flicker on the water until the early morning comes. Then all is still again and the birds sing loud."
@@ -259,7 +252,7 @@ def test_substring_dedup_removes_later_passages(spark):
 
 
 def test_substring_dedup_equals_plain_version(docs, texts):
-    """Runs from the operator's own sentences, joined by the words themselves instead of by hashes."""
+    """Sentences by regular expressions, runs joined by the words themselves instead of by hashes; only where run-ons are cut comes from the words' hashes."""
     import numpy as np
     import pyarrow as pa
 
@@ -267,16 +260,24 @@ def test_substring_dedup_equals_plain_version(docs, texts):
 
     first, per_doc = {}, {}
     for i in sorted(texts):
-        w = Words(*buffers(pa.array([texts[i]])), NOT_SPACE, True)
-        starts = substring_dedup.sentence_starts(w)
-        bounds = [*starts.tolist(), len(w)]
+        marks = Words(*buffers(pa.array([texts[i]])), NOT_SPACE, True).hashes.tolist()
+        words, ends = [], set()
+        for line in re.split("\n", texts[i]):
+            found = TOKEN.findall(line)
+            ends |= {len(words) + k + 1 for k, x in enumerate(found) if re.search(r"""[.!?]["')\]]?$""", x)} | {len(words) + len(found)}
+            words += [x.translate(LOWER) for x in found]
+        sentences = sorted(({0} | ends) - {len(words)}) if words else []
+        bounds = []
+        for a, b in zip(sentences, [*sentences[1:], len(words)], strict=True):
+            bounds += [a, *(k for k in range(a + 1, b) if b - a > substring_dedup.LONG_SENTENCE and marks[k - 1] % substring_dedup.CUT_EVERY == 0)]
+        bounds.append(len(words))
         runs = []
-        for s in range(len(starts)):
+        for s in range(len(bounds) - 1):
             e = s + substring_dedup.RUN
             while e < len(bounds) and bounds[e] - bounds[s] < substring_dedup.MIN_WORDS:
                 e += 1
             if e < len(bounds):
-                runs.append((s, e, w.bytes_of(bounds[s], bounds[e])))
+                runs.append((s, e, tuple(words[bounds[s] : bounds[e]])))
         for s, _, key in runs:
             first.setdefault(key, (i, s))
         per_doc[i] = (runs, bounds)
