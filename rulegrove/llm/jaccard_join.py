@@ -6,14 +6,18 @@ one document holds cannot link, so only shared ones travel further.  With the th
 sets of sizes n <= m link only if m * t <= n and their prefixes (the first n - ceil(t n) + 1
 shingles) meet.  Equal sets are one class from the start.  Classes with the same prefix and
 size form a group; groups, not documents, are paired through an index of prefix tokens, and
-filtered by length and position; the members of surviving pairs are verified on their shared
+filtered by length and position; then the members of surviving pairs are verified on their shared
 shingles, which is exact because unshared ones never count towards an intersection.
 
-Classes that meet through prefix tokens form clusters.  A cluster is verified in one task if it
-is small.  A larger one is cut into random blocks that are linked by themselves; what is linked
-already needs no more checks, so a family of near copies falls together at once; then the
-classes outside a cluster's largest component are checked against all of it, block by block.
-No pair is skipped unless its ends are connected, and no list of pairs is ever written.
+What is linked already needs no more checks, so families of near copies are contracted first: in a
+few rounds every token names one group as its pivot, every group meets one pivot, and its
+members are verified against the pivot's first one.  That is linear in the index, and a family falls
+together at once.  Then every token is left with the groups of its largest component and the
+others; each of the others is paired with all groups of the token that belong elsewhere.  No
+pair is skipped unless its ends are connected or cannot link.
+
+Hot tokens and pivots are dealt into cells: a token's others by one salt, all of its groups
+by another, and the partners of one class over many copies of it, so no task gathers a family.
 
 Edge cases: null or empty text has no shingles and links with nothing; a text with fewer words
 than n is one shingle; rows with equal doc_id and text are the same document; one doc_id names one text; a row
@@ -23,9 +27,11 @@ ids; extra columns are kept by ``deduplicated``; an empty table gives an empty r
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .components import components
@@ -33,8 +39,8 @@ from .exchange import Blocks, lineage_cut, sorted_unique
 from .text import NOT_SPACE, Words, chain, mix, slices
 
 SHINGLE, PERCENT = 3, 90
-#: A cluster with more classes or bytes of shared shingles than this is cut into blocks.
-MAX_CLASSES, MAX_BYTES = 2000, 8 << 20
+#: Rounds of pivots; groups of a token in a cell; copies over which the partners of a class are dealt.
+ROUNDS, CELL, SALTS = 4, 512, 64
 
 
 def shingle_sets(table: pa.Table, n: int) -> list[np.ndarray]:
@@ -57,7 +63,7 @@ def prefix_length(n: int, percent: int) -> int:
     return n - -(-percent * n // 100) + 1
 
 
-PROFILE = "doc_id bigint, n bigint, sig_a bigint, sig_b bigint, alone bigint, prefix array<bigint>, shared binary"
+PROFILE = "doc_id bigint, n bigint, sig_a bigint, sig_b bigint, alone bigint, prefix array<bigint>, shared array<bigint>"
 
 
 def profiles(docs: DataFrame, shingle: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
@@ -92,128 +98,109 @@ def profiles(docs: DataFrame, shingle: int = SHINGLE, percent: int = PERCENT) ->
                 own = s[often]
                 order = np.lexsort((own, df[often]))[:take]
                 prefix.append(own[order].view(np.int64))
-                shared.append(own.tobytes())
+                shared.append(own.view(np.int64))
             else:
                 prefix.append(None)
                 shared.append(None)
         return pa.table([
             table.column("doc_id"), pa.array([len(s) for s in sets], pa.int64()), pa.array(sig_a, pa.int64()), pa.array(sig_b, pa.int64()),
-            pa.array(alone, pa.int64()), pa.array(prefix, pa.list_(pa.int64())), pa.array(shared, pa.binary()),
+            pa.array(alone, pa.int64()), pa.array(prefix, pa.list_(pa.int64())), pa.array(shared, pa.list_(pa.int64())),
         ], names=["doc_id", "n", "sig_a", "sig_b", "alone", "prefix", "shared"])
 
     return blocks.meet(blocks.ask(keys_of, reduce), score, PROFILE, 1)
 
 
-class Linker:
-    """Links of one block of classes; connected ones are not checked again."""
+def least_shared(n: Column, m: Column, percent: int) -> Column:
+    """Least intersection at which sizes n and m link: percent * (n + m) / (100 + percent), rounded up."""
+    return F.ceil(percent * (n + m) / F.lit(100 + percent))
+
+
+def can_link(x: Callable[[str], Column], y: Callable[[str], Column], percent: int) -> Column:
+    """Length and position filters of two index entries (n, alone, pos) of a token: what follows a first shared token bounds the intersection."""
+    rest = lambda e: e("n") - e("alone") - e("pos")
+    sizes = 100 * F.least(x("n"), y("n")) >= percent * F.greatest(x("n"), y("n"))
+    return sizes & (F.least(rest(x), rest(y)) >= least_shared(x("n"), y("n"), percent))
+
+
+def verified(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
+    """The pairs (a, b) of classes that link, by their shared shingles.
+
+    Each class a is copied for the salts of its partners, so that a pivot with very many of them is no hot key."""
+    dealt = pairs.select("a", "b", F.pmod(F.xxhash64("b"), F.lit(SALTS)).alias("salt"))
+    sets = lambda k: classes.select(F.col("doc_id").alias(k), F.col("n").alias(f"n_{k}"), F.col("shared").alias(f"s_{k}"))
+    left = dealt.select("a", "salt").distinct().join(sets("a"), "a")
+    rows = dealt.join(sets("b"), "b").join(left, ["a", "salt"])
+    need = least_shared(F.col("n_a"), F.col("n_b"), percent)
+    enough = (F.size("s_a") >= need) & (F.size("s_b") >= need)
+    return rows.where(F.when(enough, F.size(F.array_intersect("s_a", "s_b")) >= need).otherwise(False)).select("a", "b")
+
+
+class Index:
+    """Groups of classes with the same prefix and size, their members and their prefix tokens."""
 
-    def __init__(self, table: pa.Table, percent: int):
+    def __init__(self, classes: DataFrame, percent: int):
         self.percent = percent
-        self.ids = table.column("doc_id").to_numpy()
-        self.n, self.alone = table.column("n").to_numpy(), table.column("alone").to_numpy()
-        self.prefix = [np.asarray(x, np.int64) for x in table.column("prefix").to_pylist()]
-        self.shared = [np.frombuffer(x, np.uint64) for x in table.column("shared").to_pylist()]
-        self.label = np.unique(table.column("label").to_numpy(), return_inverse=True)[1]
-        self.links: list[tuple[int, int]] = []
-
-    def need(self, a: np.ndarray | int, b: int):
-        """Least intersection at which sizes a and b link: percent * (a + b) / (100 + percent), rounded up."""
-        return -(-self.percent * (a + b) // (100 + self.percent))
-
-    def groups(self) -> list[tuple[np.ndarray, int, int, np.ndarray]]:
-        """(prefix tokens, size, least number of own shingles, members) of classes with equal prefix and size, by size."""
-        found: dict[tuple[int, bytes], list[int]] = {}
-        for i in range(len(self.ids)):
-            found.setdefault((int(self.n[i]), self.prefix[i].tobytes()), []).append(i)
-        return [(self.prefix[m[0]], n, int(self.alone[m].min()), np.array(m)) for (n, _), m in sorted(found.items(), key=lambda x: x[0][0])]
-
-    def verify(self, x: int, ys: np.ndarray) -> None:
-        """Checks class x against the classes ys, skipping those connected meanwhile."""
-        own = self.shared[x]
-        while len(ys := ys[self.label[ys] != self.label[x]]):
-            y, ys = int(ys[0]), ys[1:]
-            other = self.shared[y]
-            need = int(self.need(self.n[y], self.n[x]))
-            if min(len(own), len(other)) < need:
-                continue
-            a, b = (own, other) if len(own) <= len(other) else (other, own)
-            at = np.minimum(np.searchsorted(b, a), len(b) - 1)
-            if int((b[at] == a).sum()) >= need:
-                self.links.append((int(self.ids[x]), int(self.ids[y])))
-                self.label[self.label == self.label[y]] = self.label[x]
-
-    def run(self, probe: np.ndarray | None = None) -> list[tuple[int, int]]:
-        """Links among all classes, or, if probe is given, between the classes it marks and the others."""
-        index: dict[int, list[tuple[int, int]]] = {}
-        groups = self.groups()
-        for g, (tokens, n, alone, members) in enumerate(groups):
-            met, out = {g}, set()
-            for i, token in enumerate(tokens.tolist()):
-                for h, j in index.get(token, ()):
-                    if h in met or h in out:
-                        continue
-                    m = groups[h][1]
-                    # sizes, then places: what follows the first shared token bounds the intersection
-                    bound = 1 + min(n - alone - i - 1, m - groups[h][2] - j - 1)
-                    (met if 100 * m >= self.percent * n and bound >= self.need(m, n) else out).add(h)
-                index.setdefault(token, []).append((g, i))
-            others = np.concatenate([groups[h][3] for h in sorted(met)])
-            for x in members.tolist():
-                self.verify(x, others if probe is None else others[probe[others] != probe[x]])
-        return self.links
-
-
-def linked(rows: DataFrame, by: list[str], percent: int, probe: bool = False) -> DataFrame:
-    """Links (a, b) inside every group of rows."""
-
-    def run(table: pa.Table) -> pa.Table:
-        linker = Linker(table, percent)
-        links = linker.run(table.column("probe").to_numpy(zero_copy_only=False) if probe else None)
-        return pa.table({"a": pa.array([a for a, _ in links], pa.int64()), "b": pa.array([b for _, b in links], pa.int64())})
-
-    return rows.groupBy(*by).applyInArrow(run, "a bigint, b bigint")
-
-
-def class_links(classes: DataFrame, percent: int = PERCENT, max_classes: int = MAX_CLASSES, max_bytes: int = MAX_BYTES) -> DataFrame:
+        groups = classes.groupBy("prefix", "n").agg(F.min("doc_id").alias("gid"), F.min("alone").alias("alone")).checkpoint()
+        self.members = classes.select("doc_id", "prefix", "n").join(groups, ["prefix", "n"]).select(F.col("doc_id").alias("member"), "gid", F.col("doc_id").alias("label")).checkpoint()
+        self.entries = groups.select("gid", "n", "alone", F.posexplode("prefix").alias("pos", "token"))
+
+    def spans(self) -> DataFrame:
+        """Entries with the smallest and the largest label of their group's members."""
+        return self.entries.join(self.members.groupBy("gid").agg(F.min("label").alias("lo"), F.max("label").alias("hi")), "gid")
+
+    def relabel(self, links: DataFrame) -> None:
+        labels = components(links).select(F.col("node").alias("member"), F.col("label").alias("_label"))
+        self.members = self.members.join(labels, "member", "left").select("member", "gid", F.coalesce("_label", "member").alias("label")).checkpoint()
+
+    def pivot_pairs(self, salt: int) -> DataFrame:
+        """(a, b): every member with the first member of one pivot of its group, unless they are connected."""
+        spans = self.spans()
+        draw = F.xxhash64("gid", F.lit(salt))
+        heads = spans.groupBy("token").agg(F.min("lo").alias("least"), F.max("hi").alias("most"), F.min_by(F.struct("gid", "n", "alone", "pos"), draw).alias("head"))
+        heads = heads.where("least <> most").select("token", "head")
+        met = spans.join(heads, "token").where(((F.col("gid") != F.col("head.gid")) | (F.col("lo") != F.col("hi"))) & can_link(F.col, lambda c: F.col(f"head.{c}"), self.percent))
+        pivots = met.groupBy("gid").agg(F.min_by("head.gid", F.xxhash64("head.gid", F.lit(salt))).alias("a"))
+        rows = self.members.join(pivots, "gid").select("a", F.col("member").alias("b"), F.col("label").alias("own"))
+        # a pivot stands for very many members: its label is copied for their salts
+        rows = rows.withColumn("salt", F.pmod(F.xxhash64("b"), F.lit(SALTS)))
+        label = rows.select("a", "salt").distinct().join(self.members.select(F.col("member").alias("a"), "label"), "a")
+        return rows.join(label, ["a", "salt"]).where("label <> own AND a <> b").select("a", "b")
+
+    def other_pairs(self) -> DataFrame:
+        """(a, b): all members of groups that share a token and can link, where they aren't connected yet."""
+        spans = self.spans().withColumn("label", F.when(F.col("lo") == F.col("hi"), F.col("lo")))  # null: members of several components
+        counts = spans.groupBy("token", "label").agg(F.count("*").alias("held"))
+        known = F.when(F.col("label").isNotNull(), F.struct("held", "label"))
+        tokens = counts.groupBy("token").agg(F.max(known).alias("top"), F.sum("held").alias("all"), F.count("*").alias("labels"), F.count_if(F.col("label").isNull()).alias("mixed"))
+        tokens = tokens.where("labels > 1 OR mixed > 0").select("token", F.col("top.label").alias("most"), (F.col("all") - F.coalesce("top.held", F.lit(0))).alias("others"), "all")
+        cells = {"i": F.greatest(F.ceil(F.col("others") / CELL), F.lit(1)).cast("int"), "j": F.ceil(F.col("all") / CELL).cast("int")}
+        rows = spans.join(tokens, "token").withColumns({k: c for k, c in zip(("_i", "_j"), cells.values(), strict=True)})
+        everywhere = lambda c: F.explode(F.sequence(F.lit(0), F.col(c) - 1))
+        own = lambda c, salt: F.pmod(F.xxhash64("gid", F.lit(salt)), F.col(c)).cast("int")
+        columns = ("gid", "n", "alone", "pos", "label")
+        others = rows.where("label IS NULL OR NOT label <=> most").select("token", own("_i", 1).alias("i"), everywhere("_j").alias("j"), F.struct(*columns).alias("x"))
+        every = rows.select("token", everywhere("_i").alias("i"), own("_j", 2).alias("j"), F.struct(*columns).alias("y"))
+        met = others.join(every, ["token", "i", "j"]).where(~F.coalesce(F.col("x.label") == F.col("y.label"), F.lit(False)))
+        met = met.where(can_link(lambda c: F.col(f"x.{c}"), lambda c: F.col(f"y.{c}"), self.percent))
+        pairs = met.select(F.least("x.gid", "y.gid").alias("g"), F.greatest("x.gid", "y.gid").alias("h")).distinct()
+        side = lambda g, m, k: self.members.select(F.col("gid").alias(g), F.col("member").alias(m), F.col("label").alias(k))
+        out = pairs.join(side("g", "a", "la"), "g").join(side("h", "b", "lb"), "h").where("la <> lb AND (g <> h OR a < b)")
+        return out.select("a", "b")
+
+
+def class_links(classes: DataFrame, percent: int = PERCENT, rounds: int = ROUNDS) -> DataFrame:
     """Links between different classes (profiles with distinct ids), enough of them to connect every pair that links."""
     lineage_cut(classes.sparkSession)
-    tokens = classes.select("doc_id", F.explode("prefix").alias("token"))
-    heads = tokens.groupBy("token").agg(F.min("doc_id").alias("head"), F.count("*").alias("n")).where("n > 1")
-    clusters = components(tokens.join(heads, "token").select(F.col("doc_id").alias("a"), F.col("head").alias("b")))
-    clusters = clusters.select(F.col("node").alias("doc_id"), F.col("label").alias("cluster"))
-    rows = classes.join(clusters, "doc_id")
-    sizes = rows.groupBy("cluster").agg(F.greatest(F.ceil(F.count("*") / max_classes), F.ceil(F.sum(F.length("shared")) / max_bytes)).alias("parts"))
-    rows = rows.join(sizes, "cluster").withColumn("label", F.col("doc_id")).checkpoint()
-    part = lambda salt: F.pmod(F.xxhash64("doc_id", F.lit(salt)), F.col("parts"))
-    links = linked(rows.withColumn("part", part(0)), ["cluster", "part"], percent)
-    large = rows.where("parts > 1")
-    if large.isEmpty():
-        return links
-    links, left = links.checkpoint(), None
-    for salt in (1, 2, 3):
-        labelled = relabelled(large, links)
-        now = labelled.select("cluster", "label").distinct().count()
-        if now == left or now == large.select("cluster").distinct().count():
+    index = Index(classes, percent)
+    links = None
+    for salt in range(rounds):
+        found = verified(index.pivot_pairs(salt), classes, percent).checkpoint()
+        if found.isEmpty():
             break
-        left = now
-        more = linked(labelled.withColumn("part", part(salt)), ["cluster", "part"], percent)
-        links = links.unionByName(more).checkpoint()
-    labelled = relabelled(large, links).checkpoint()
-    share = labelled.groupBy("cluster", "label").count()
-    most = share.groupBy("cluster").agg(F.max_by("label", F.struct("count", "label")).alias("most"))
-    labelled = labelled.join(most, "cluster")
-    minor = labelled.where("label <> most")
-    cut = minor.groupBy("cluster").agg(F.ceil(F.count("*") / max_classes).alias("cuts"))
-    alone = minor.join(cut, "cluster").withColumn("cut", F.pmod(F.xxhash64("doc_id", F.lit(9)), F.col("cuts")))
-    probes = alone.withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1))).withColumn("probe", F.lit(True)).drop("cuts")
-    every = labelled.join(cut, "cluster").withColumn("part", part(4)).withColumn("cut", F.explode(F.sequence(F.lit(0).cast("long"), F.col("cuts") - 1))).withColumn("probe", F.lit(False)).drop("cuts")
-    # a minor class meets itself among all classes: same label, so never checked
-    return links.unionByName(linked(probes.unionByName(every.select(*probes.columns)), ["cluster", "part", "cut"], percent, probe=True))
-
-
-def relabelled(rows: DataFrame, links: DataFrame) -> DataFrame:
-    labels = components(links).select(F.col("node").alias("doc_id"), F.col("label").alias("_label"))
-    return rows.join(labels, "doc_id", "left").withColumn("label", F.coalesce("_label", "label")).drop("_label")
+        links = found if links is None else links.unionByName(found).checkpoint()
+        index.relabel(links)
+    rest = verified(index.other_pairs(), classes, percent)
+    return rest if links is None else links.unionByName(rest)
 
 
 def joined(docs: DataFrame, shingle: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
@@ -222,7 +209,7 @@ def joined(docs: DataFrame, shingle: int = SHINGLE, percent: int = PERCENT) -> D
     every = profiles(docs, shingle, percent).checkpoint()
     names = every.where("n > 0").groupBy("sig_a", "sig_b", "n").agg(F.min("doc_id").alias("class"))
     sets = every.where("prefix IS NOT NULL AND doc_id IS NOT NULL")
-    classes = sets.join(names.select(F.col("class").alias("doc_id")), "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    classes = sets.join(names.select(F.col("class").alias("doc_id")), "doc_id", "left_semi").dropDuplicates(["doc_id"]).checkpoint()
     labels = components(class_links(classes, percent)).select(F.col("node").alias("class"), "label")
     names = names.join(labels, "class", "left").select("sig_a", "sig_b", "n", F.coalesce("label", "class").alias("component_id"))
     out = every.select("doc_id", "n", "sig_a", "sig_b").join(names, ["sig_a", "sig_b", "n"], "left")

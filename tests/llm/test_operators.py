@@ -290,8 +290,8 @@ def test_substring_dedup_equals_plain_version(docs, texts):
         assert sum(x.sentences for x in r.removed) == covered.sum() and r.n_sentences == len(covered)
 
 
-def test_jaccard_join_in_blocks_equals_whole(spark):
-    """A family of near copies and chains of links, forced through the path for large clusters."""
+def test_jaccard_join_equals_all_pairs(spark, monkeypatch):
+    """A family of near copies and chains of links, with pivots and without, in large and small cells."""
     import random
 
     draw = random.Random(4)
@@ -312,14 +312,16 @@ def test_jaccard_join_in_blocks_equals_whole(spark):
     df = spark.createDataFrame(data, "doc_id bigint, text string")
     profiles = jaccard_join.profiles(df).checkpoint()
     classes = profiles.where("prefix IS NOT NULL").dropDuplicates(["sig_a", "sig_b", "n"])
-    for size in (2000, 7):
-        links = jaccard_join.class_links(classes, 90, size)
-        from rulegrove.llm.components import components
+    from rulegrove.llm.components import components
 
+    for rounds, cell in ((jaccard_join.ROUNDS, jaccard_join.CELL), (0, 7), (1, 3)):
+        monkeypatch.setattr(jaccard_join, "CELL", cell)
+        links = jaccard_join.class_links(classes, 90, rounds).checkpoint()
         got = {r.node: r.label for r in components(links).collect()}
         keep = {r.doc_id for r in classes.collect()}
         groups = lambda m: {frozenset(k for k in keep if m.get(k, k) == v) for v in {m.get(k, k) for k in keep}}
         assert groups(got) == groups(label)
+        assert all(100 * len(sets[r.a] & sets[r.b]) >= 90 * len(sets[r.a] | sets[r.b]) for r in links.collect())
 
 
 def test_marginals_equal_enumeration():
