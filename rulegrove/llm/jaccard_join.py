@@ -17,7 +17,8 @@ others; each of the others is paired with all groups of the token that belong el
 pair is skipped unless its ends are connected or cannot link.
 
 Hot tokens and pivots are dealt into cells: a token's others by one salt, all of its groups
-by another, and the partners of one class over many copies of it, so no task gathers a family.
+by another, and the partners of a pivot by a third, so no task gathers a family.  A cell is
+sent each of its classes once and checks its pairs in place.
 
 Edge cases: null or empty text has no shingles and links with nothing; a text with fewer words
 than n is one shingle; rows with equal doc_id and text are the same document; one doc_id names one text; a row
@@ -40,7 +41,7 @@ from .text import NOT_SPACE, Words, chain, mix, slices
 
 SHINGLE, PERCENT = 3, 90
 #: Rounds of pivots; groups of a token in a cell; copies over which the partners of a class are dealt.
-ROUNDS, CELL, SALTS = 4, 512, 64
+ROUNDS, CELL, SALTS = 2, 256, 64
 
 
 def shingle_sets(table: pa.Table, n: int) -> list[np.ndarray]:
@@ -123,16 +124,42 @@ def can_link(x: Callable[[str], Column], y: Callable[[str], Column], percent: in
 
 
 def verified(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
-    """The pairs (a, b) of classes that link, by their shared shingles.
-
-    Each class a is copied for the salts of its partners, so that a pivot with very many of them is no hot key."""
-    dealt = pairs.select("a", "b", F.pmod(F.xxhash64("b"), F.lit(SALTS)).alias("salt"))
-    sets = lambda k: classes.select(F.col("doc_id").alias(k), F.col("n").alias(f"n_{k}"), F.col("shared").alias(f"s_{k}"))
-    left = dealt.select("a", "salt").distinct().join(sets("a"), "a")
-    rows = dealt.join(sets("b"), "b").join(left, ["a", "salt"])
-    need = least_shared(F.col("n_a"), F.col("n_b"), percent)
-    enough = (F.size("s_a") >= need) & (F.size("s_b") >= need)
-    return rows.where(F.when(enough, F.size(F.array_intersect("s_a", "s_b")) >= need).otherwise(False)).select("a", "b")
+    """Links (a, b) among pairs (cell, a, b) of classes, by their shared shingles; pairs that links of their cell connect already are passed over.
+
+    A cell gets each of its classes once, however many pairs it is in."""
+    ends = pairs.select("cell", F.col("a").alias("doc_id")).unionByName(pairs.select("cell", F.col("b").alias("doc_id"))).distinct()
+    sets = ends.join(classes.select("doc_id", "n", "shared"), "doc_id").select("cell", F.col("doc_id").alias("a"), F.lit(None).cast("long").alias("b"), "n", "shared")
+    rows = sets.unionByName(pairs.select("cell", "a", "b", F.lit(None).cast("long").alias("n"), F.lit(None).cast("array<bigint>").alias("shared")))
+
+    def check(table: pa.Table) -> pa.Table:
+        table = table.combine_chunks()
+        is_pair = table.column("b").is_valid().to_numpy(zero_copy_only=False)
+        sets, pairs = table.filter(pa.array(~is_pair)), table.filter(pa.array(is_pair))
+        ids, n = sets.column("a").to_numpy(), sets.column("n").to_numpy()
+        shared = sets.column("shared").combine_chunks()
+        flat, cut = shared.values.to_numpy(), shared.offsets.to_numpy()
+        own = [flat[a:b].view(np.uint64) for a, b in zip(cut, cut[1:], strict=False)]
+        order = np.argsort(ids)
+        place = lambda c: order[np.searchsorted(ids, pairs.column(c).to_numpy(), sorter=order)]
+        root = list(range(len(ids)))
+
+        def top(i: int) -> int:
+            while root[i] != i:
+                root[i] = i = root[root[i]]
+            return i
+
+        links = []
+        for x, y in sorted(zip(place("a").tolist(), place("b").tolist(), strict=True)) if len(pairs) else ():
+            if top(x) == top(y):
+                continue
+            need = -(-percent * int(n[x] + n[y]) // (100 + percent))
+            p, q = (own[x], own[y]) if len(own[x]) <= len(own[y]) else (own[y], own[x])
+            if len(p) >= need and int((q[np.minimum(np.searchsorted(q, p), len(q) - 1)] == p).sum()) >= need:
+                links.append((int(ids[x]), int(ids[y])))
+                root[top(x)] = top(y)
+        return pa.table({"a": pa.array([a for a, _ in links], pa.int64()), "b": pa.array([b for _, b in links], pa.int64())})
+
+    return rows.groupBy("cell").applyInArrow(check, "a bigint, b bigint")
 
 
 class Index:
@@ -140,8 +167,10 @@ class Index:
 
     def __init__(self, classes: DataFrame, percent: int):
         self.percent = percent
-        groups = classes.groupBy("prefix", "n").agg(F.min("doc_id").alias("gid"), F.min("alone").alias("alone")).checkpoint()
-        self.members = classes.select("doc_id", "prefix", "n").join(groups, ["prefix", "n"]).select(F.col("doc_id").alias("member"), "gid", F.col("doc_id").alias("label")).checkpoint()
+        groups = classes.groupBy("prefix", "n").agg(F.min("doc_id").alias("gid"), F.min("alone").alias("alone"), F.ceil(F.count("*") / CELL).alias("parts")).checkpoint()
+        # a large group is dealt into parts, so that a cell holds no more of it than of many groups
+        part = F.pmod(F.xxhash64("doc_id", F.lit(5)), F.col("parts")).alias("part")
+        self.members = classes.select("doc_id", "prefix", "n").join(groups, ["prefix", "n"]).select(F.col("doc_id").alias("member"), "gid", part, F.col("doc_id").alias("label")).checkpoint()
         self.entries = groups.select("gid", "n", "alone", F.posexplode("prefix").alias("pos", "token"))
 
     def spans(self) -> DataFrame:
@@ -150,10 +179,10 @@ class Index:
 
     def relabel(self, links: DataFrame) -> None:
         labels = components(links).select(F.col("node").alias("member"), F.col("label").alias("_label"))
-        self.members = self.members.join(labels, "member", "left").select("member", "gid", F.coalesce("_label", "member").alias("label")).checkpoint()
+        self.members = self.members.join(labels, "member", "left").select("member", "gid", "part", F.coalesce("_label", "member").alias("label")).checkpoint()
 
     def pivot_pairs(self, salt: int) -> DataFrame:
-        """(a, b): every member with the first member of one pivot of its group, unless they are connected."""
+        """(cell, a, b): every member with the first member of one pivot of its group, unless they are connected."""
         spans = self.spans()
         draw = F.xxhash64("gid", F.lit(salt))
         heads = spans.groupBy("token").agg(F.min("lo").alias("least"), F.max("hi").alias("most"), F.min_by(F.struct("gid", "n", "alone", "pos"), draw).alias("head"))
@@ -164,10 +193,10 @@ class Index:
         # a pivot stands for very many members: its label is copied for their salts
         rows = rows.withColumn("salt", F.pmod(F.xxhash64("b"), F.lit(SALTS)))
         label = rows.select("a", "salt").distinct().join(self.members.select(F.col("member").alias("a"), "label"), "a")
-        return rows.join(label, ["a", "salt"]).where("label <> own AND a <> b").select("a", "b")
+        return rows.join(label, ["a", "salt"]).where("label <> own AND a <> b").select(F.xxhash64("a", "salt").alias("cell"), "a", "b")
 
     def other_pairs(self) -> DataFrame:
-        """(a, b): all members of groups that share a token and can link, where they aren't connected yet."""
+        """(cell, a, b): all members of groups that share a token and can link, where they aren't connected yet; a pair belongs to one cell of one token."""
         spans = self.spans().withColumn("label", F.when(F.col("lo") == F.col("hi"), F.col("lo")))  # null: members of several components
         counts = spans.groupBy("token", "label").agg(F.count("*").alias("held"))
         known = F.when(F.col("label").isNotNull(), F.struct("held", "label"))
@@ -182,10 +211,11 @@ class Index:
         every = rows.select("token", everywhere("_i").alias("i"), own("_j", 2).alias("j"), F.struct(*columns).alias("y"))
         met = others.join(every, ["token", "i", "j"]).where(~F.coalesce(F.col("x.label") == F.col("y.label"), F.lit(False)))
         met = met.where(can_link(lambda c: F.col(f"x.{c}"), lambda c: F.col(f"y.{c}"), self.percent))
-        pairs = met.select(F.least("x.gid", "y.gid").alias("g"), F.greatest("x.gid", "y.gid").alias("h")).distinct()
-        side = lambda g, m, k: self.members.select(F.col("gid").alias(g), F.col("member").alias(m), F.col("label").alias(k))
-        out = pairs.join(side("g", "a", "la"), "g").join(side("h", "b", "lb"), "h").where("la <> lb AND (g <> h OR a < b)")
-        return out.select("a", "b")
+        cell = F.struct("token", "i", "j")
+        pairs = met.groupBy(F.least("x.gid", "y.gid").alias("g"), F.greatest("x.gid", "y.gid").alias("h")).agg(F.min(cell).alias("cell"))
+        side = lambda g, m: self.members.select(F.col("gid").alias(g), F.col("member").alias(m), F.col("label").alias(f"l{m}"), F.col("part").alias(f"p{m}"))
+        out = pairs.join(side("g", "a"), "g").join(side("h", "b"), "h").where("la <> lb AND (g <> h OR a < b)")
+        return out.select(F.xxhash64("cell", "pa", "pb").alias("cell"), "a", "b")
 
 
 def class_links(classes: DataFrame, percent: int = PERCENT, rounds: int = ROUNDS) -> DataFrame:
