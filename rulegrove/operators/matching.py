@@ -10,7 +10,7 @@ deduplicated, so row growth becomes set growth.
 from __future__ import annotations
 
 from collections.abc import Callable
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -179,13 +179,19 @@ def image(g: PropertyGraph, p: Pattern, names: list[str] | None = None, start: D
     if any(p.node(c).coincides(m) and m.copies > 1 for c in counted for m in p.nodes if m.name not in counted):
         counted = []
     core = expand_copies(Pattern(tuple(n for n in p.nodes if n.name not in counted), frozenset(e for e in p.edges if e.src not in counted and e.dst not in counted), p.x, p.y))
+    bridge = None
     if any(e_other not in reachable(core) for c in counted for e in p.at(c) for e_other in (e.src, e.dst) if e_other != c):
-        core, counted = expand_copies(p), []
+        # twins that lead on to other nodes: one of them is walked, and for every choice of all others the distinct ones are counted
+        if len(counted) == 1 and all(m.copies == 1 for m in p.nodes if m.name != counted[0]):
+            bridge = counted[0]
+            core, counted = Pattern(tuple(replace(m, copies=1) for m in p.nodes), p.edges, p.x, p.y), []
+        else:
+            core, counted = expand_copies(p), []
     few = apart(g, p)
     if few is None:
         return start_rows(g, p, start).limit(0).select(*[F.col(p.x).alias(n) for n in names])
-    if few and counted:  # a node bound row by row may be one of the twins: join them one by one
-        core, counted = expand_copies(p), []
+    if few and (counted or bridge):  # a node bound row by row may be one of the twins: join them one by one
+        core, counted, bridge = expand_copies(p), [], None
     rows, bound = bind_few(start_rows(g, core, start), core, [core.x], few)
     steps = walk(core, cost)
     needs_later = {o for c in counted for e in p.at(c) for o in (e.src, e.dst)} | {m.name for c in counted for m in core.nodes if p.node(c).coincides(m)}
@@ -196,9 +202,12 @@ def image(g: PropertyGraph, p: Pattern, names: list[str] | None = None, start: D
         later = steps[i + 1 :]
         live = set(names) | needs_later | {o for s in later for o in (s.edge.src, s.edge.dst)}
         live |= {b for b in bound if any(s.new and core.node(s.new).coincides(core.node(b)) for s in later)}
-        kept = [b for b in bound if b in live]
-        if len(kept) < len(bound) or step.new:
+        kept = [b for b in bound if b in live or bridge]
+        if not bridge and (len(kept) < len(bound) or step.new):
             rows, bound = rows.select(*kept).distinct(), kept
+    if bridge:
+        rest = [b for b in bound if b != bridge]
+        rows = rows.groupBy(*rest).agg(F.count_distinct(bridge).alias("_k")).where(F.col("_k") >= p.node(bridge).copies).select(*rest)
     for c in counted:
         cond, edges = p.node(c), p.at(c)
         near = None

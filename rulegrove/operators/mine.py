@@ -62,7 +62,7 @@ class Options:
     vocabulary: tuple[tuple[str, str, str], ...] | None = None
     vocabulary_size: int = 20
     bind_labels: tuple[str, ...] = ()
-    max_new_edges: int = 1
+    max_new_edges: int = 4
     incremental: bool = True
     reduce: bool = True
     bisim: bool = True
@@ -142,10 +142,13 @@ class Miner:
 
     KEY = ("rid", "pos", "dir", "elabel", "kind", "label", "value", "close")
 
-    def count(self, options: DataFrame) -> list:
-        """One row for each extension: the messages of a level."""
+    def count(self, options: DataFrame) -> tuple[list, int]:
+        """(one row for each extension that reaches sigma, number of all that occur): the messages of a level.
+
+        Rare extensions, one for each value of a bound label at worst, stay on the executors."""
         by_entity = options.select(*self.KEY, "side", "vx").distinct()
-        return by_entity.groupBy(*self.KEY).agg(F.count_if(F.col("side") == "R").alias("supp_r"), F.count_if(F.col("side") == "N").alias("supp_qn")).where(F.col("supp_r") > 0).collect()
+        every = by_entity.groupBy(*self.KEY).agg(F.count_if(F.col("side") == "R").alias("supp_r"), F.count_if(F.col("side") == "N").alias("supp_qn")).where(F.col("supp_r") > 0).checkpoint()
+        return every.where(F.col("supp_r") >= self.sigma).collect(), every.count()
 
     def extended(self, p: Pattern, row, hop: int) -> Pattern | None:
         """The pattern with the row's edge, or None if the edge is there, is the consequent, or leads beyond the hop."""
@@ -196,14 +199,12 @@ class Miner:
             step, parts = level, [level]
             for _ in range(opts.max_new_edges):
                 options = self.options_of(step, around, hop)
-                messages = self.count(options)
+                messages, occurring = self.count(options)
                 counters["messages"] += len(messages)
+                counters["generated"] += occurring
+                counters["below_sigma"] += occurring - len(messages)
                 accepted, rules = [], {}
                 for row in sorted(messages, key=lambda r: tuple(map(str, (r[c] for c in self.KEY)))):
-                    counters["generated"] += 1
-                    if row["supp_r"] < self.sigma:
-                        counters["below_sigma"] += 1
-                        continue
                     p = self.extended(step.rules[row["rid"]], row, hop)
                     if p is None:
                         continue
@@ -247,7 +248,8 @@ class Miner:
             scores.conf.update({c: m.conf for c, m in fresh.items()})
             alive |= set(fresh)
             if self.k > 1:
-                live = F.broadcast(self.g.spark.createDataFrame([(c,) for c in sorted(alive | queue.used())], "rule string"))
+                # only pairs with a rule of this round are new
+                live = F.broadcast(self.g.spark.createDataFrame([(c, c in fresh) for c in sorted(alive | queue.used())], "rule string, fresh boolean"))
                 diffs.update({(r["rule_i"], r["rule_j"]): r["diff"] for r in rule_diff(matches.join(live, "rule")).collect()})
             grow = {c for c, m in fresh.items() if m.extendable}
             if opts.incremental and self.k > 1:
@@ -287,6 +289,18 @@ def consequent(x: NodeCond, elabel: str, y: NodeCond) -> Rule:
     return Rule("q", Pattern((x, y), frozenset(), x.name, y.name), elabel)
 
 
+def described(rule: Rule) -> str:
+    """Edges with their ends as kind, value and distance from x, and the number of nodes: readable, and apart for all patterns of at most two edges."""
+    p, away = rule.antecedent, distances(rule.whole, rule.antecedent.x)
+    name = {n.name: n.name if n.name in (p.x, p.y) else f"{n.label}{'' if n.value is None else f'={n.value}'}@{away[n.name]}" for n in p.nodes}
+    return ", ".join(sorted(f"{name[e.src]}>{e.elabel}>{name[e.dst]}" for e in p.edges)) + f" [{len(p.nodes)}]"
+
+
+def figures(g: PropertyGraph, out: MiningResult) -> DataFrame:
+    """(rule, supp_r, supp_qn, conf) of every rule that a run knows, by readable names."""
+    return g.spark.createDataFrame([(described(m.rule), m.supp_r, m.supp_qn, m.conf) for m in out.known], "rule string, supp_r bigint, supp_qn bigint, conf double")
+
+
 def mine_diverse(g: PropertyGraph, q: Rule, sigma: int, k: int, d: int, lam: float = 0.5, opts: Options = Options()) -> MiningResult:
     """Top-k rules for the consequent with support at least sigma and radius at most d; objective at least half of the best."""
     return Miner(g, q, sigma, k, d, lam, opts).run()
@@ -371,8 +385,14 @@ def frequent_patterns(g: PropertyGraph, sigma: int, max_edges: int, vocabulary_s
         for p, rows in level:
             flat = rows.select("b", F.posexplode("b").alias("pos", "node"))
             near = flat.join(around, flat["node"] == around["at"]).withColumn("close", (F.array_position("b", F.col("other")) - 1).cast("int"))
-            keys = near.where("close < 0 OR dir = 'out'").select("pos", "dir", "elabel", F.when(F.col("close") < 0, F.col("label")).otherwise("").alias("label"), "close").distinct().collect()
-            for r in sorted(keys, key=lambda r: tuple(map(str, r))):
+            own = near.where("close < 0 OR dir = 'out'").withColumn("label", F.when(F.col("close") < 0, F.col("label")).otherwise(""))
+            own = own.select("b", "pos", "dir", "elabel", "label", F.greatest("close", F.lit(-1)).alias("close"), "other")
+            key = ["pos", "dir", "elabel", "label", "close"]
+            n_old = len(p.names)
+            counts = own.groupBy(*key).agg(F.least(*[F.count_distinct(F.col("b")[i]) for i in range(n_old)]).alias("old"), F.count_distinct("other").alias("end"))
+            counts = counts.withColumn("mni", F.when(F.col("close") < 0, F.least("old", "end")).otherwise(F.col("old"))).where(F.col("mni") >= sigma)
+            accepted = []
+            for r in sorted(counts.collect(), key=lambda r: tuple(map(str, r))):  # the frequent extensions of one pattern
                 at = p.names[r["pos"]]
                 new = r["close"] < 0
                 other = f"n{len(p.names)}" if new else p.names[r["close"]]
@@ -384,11 +404,10 @@ def frequent_patterns(g: PropertyGraph, sigma: int, max_edges: int, vocabulary_s
                 if c in seen:
                     continue
                 seen.add(c)
-                own = near.where((F.col("pos") == r["pos"]) & (F.col("dir") == r["dir"]) & (F.col("elabel") == r["elabel"]) & ((F.col("close") == r["close"]) if not new else ((F.col("close") < 0) & (F.col("label") == r["label"]))))
-                own = own.select((F.concat("b", F.array("other")) if new else F.col("b")).alias("b")).distinct()
-                n = mni(own, len(larger.nodes))
-                if n >= sigma:
-                    found.append((larger, n))
-                    grown.append((larger, own.checkpoint()))
+                found.append((larger, r["mni"]))
+                accepted.append((larger, r))
+            for larger, r in accepted:
+                rows_of = own.where((F.col("pos") == r["pos"]) & (F.col("dir") == r["dir"]) & (F.col("elabel") == r["elabel"]) & (F.col("label") == r["label"]) & (F.col("close") == r["close"]))
+                grown.append((larger, rows_of.select((F.concat("b", F.array("other")) if r["close"] < 0 else F.col("b")).alias("b")).distinct().checkpoint()))
         level = grown
     return found

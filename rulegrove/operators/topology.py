@@ -2,11 +2,15 @@
 
 from __future__ import annotations
 
+import uuid
+from collections.abc import Iterable
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.patterns import NodeCond, Pattern, Rule
 from ..sources.graph import PropertyGraph
+from ..sources.tables import read_edges
 
 
 def checkpoint_folder(spark) -> None:
@@ -16,6 +20,20 @@ def checkpoint_folder(spark) -> None:
         spark.sparkContext.setCheckpointDir(where)
 
 
+def stored(g: PropertyGraph, relations: Iterable[str] = ()) -> PropertyGraph:
+    """The graph (or the given relations of it) written once to the shared folder, edges by relation, and read back.
+
+    A view derives its relations from joins and windows over the tables; whoever uses them more than
+    once reads them from here, pruned to the relations that a plan names."""
+    checkpoint_folder(g.spark)
+    base = f"{g.spark.sparkContext.getCheckpointDir()}/graph-{uuid.uuid4().hex}"
+    names = list(relations)
+    edges = g.edges.where(F.col("elabel").isin(names)) if names else g.edges
+    edges.write.partitionBy("elabel").parquet(f"{base}/edges")
+    g.nodes.write.parquet(f"{base}/nodes")
+    return PropertyGraph(g.spark.read.schema(g.nodes.schema).parquet(f"{base}/nodes"), read_edges(g.spark, f"{base}/edges"))
+
+
 def size(g: PropertyGraph) -> int:
     """Nodes plus edges."""
     return g.nodes.count() + g.edges.count()

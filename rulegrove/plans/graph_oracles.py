@@ -67,6 +67,15 @@ UNION SELECT x, 'buys:part' FROM buys
 UNION SELECT x, 'returned:part' FROM returned)"""
 ONE = f"WITH {CORE},\n{SEG},\n{LCWA},\n{TOTALS},\n{ENDS},\n{stats('ends')}"
 
+#: First edges at x (x, end, text, kind) that the miner may add; y is one brand node, which no other node may be.
+MINED = f"""WITH {CORE}, {SEG}, {LCWA}, {TOTALS}, {FP}, p1 AS (
+SELECT x, 'c' || px AS n, 'x>follows>cust@1' AS t, 1 AS k FROM follows UNION ALL SELECT px, 'c' || x, 'cust@1>follows>x', 1 FROM follows
+UNION ALL SELECT x, 'b' || b, 'x>prefers>brand@1', 2 FROM prefers WHERE b <> '{BRAND}'
+UNION ALL SELECT x, 's' || s, unnest(['x>in_segment>segment@1', 'x>in_segment>segment=' || s || '@1']), 3 FROM seg)"""
+MINED_STATS = f"""st AS (SELECT rule, count(*) FILTER (cls = 'P') AS supp_r, count(*) FILTER (cls = 'N') AS supp_qn, any_value(pos) AS pos, any_value(neg) AS neg FROM {{source}} JOIN lcwa USING (x), tot GROUP BY rule),
+sg AS (SELECT greatest(2, floor(0.01 * count(*))) AS sigma FROM customer)
+SELECT rule, supp_r, supp_qn, round(supp_r * neg::DOUBLE / (supp_qn * pos), 6) AS conf FROM st, sg WHERE supp_r >= sigma AND supp_qn > 0"""
+
 DIFF = """mr AS (SELECT rule, x FROM rq JOIN lcwa USING (x) WHERE cls = 'P'),
 sz AS (SELECT rule, count(*) AS n FROM mr GROUP BY rule),
 ic AS (SELECT a.rule AS rule_i, b.rule AS rule_j, count(*) AS k FROM mr a JOIN mr b ON a.x = b.x AND a.rule < b.rule GROUP BY 1, 2),
@@ -158,6 +167,30 @@ SELECT 'follows' AS rule, (SELECT count(*) FROM u) AS usupp, round((SELECT count
     "d_grow_radius2": f"""WITH {CORE}, {SEG}, {LCWA}, {TOTALS}, k AS (SELECT DISTINCT f.x, 'follows>in_segment:segment=' || s AS rule FROM follows f JOIN seg ON seg.x = f.px UNION SELECT f.x, 'follows>prefers:brand=' || b FROM follows f JOIN prefers p ON p.x = f.px),
 {stats('k')} SELECT rule, supp_r, supp_q, supp_qn, {CONF} AS conf FROM st""",
     "d_mine_topk_r1": f"{ONE}, o AS (SELECT rule, {CONF} AS conf FROM st WHERE supp_r > 0 AND supp_qn > 0) SELECT row_number() OVER (ORDER BY conf DESC, rule) AS rk, rule, conf FROM o ORDER BY rk LIMIT 10",
+    "d_mine_rules_r1": f"""{MINED}, nf AS (SELECT x, count(*) AS n FROM follows GROUP BY x), ni AS (SELECT px AS x, count(*) AS n FROM follows GROUP BY px), nb AS (SELECT x, count(*) AS n FROM p1 WHERE t = 'x>prefers>brand@1' GROUP BY x),
+one AS (SELECT DISTINCT x, t, k FROM p1),
+pairs AS (SELECT DISTINCT x, t || ' [3]' AS rule FROM one
+UNION SELECT a.x, least(a.t, b.t) || ', ' || greatest(a.t, b.t) || ' [4]' FROM one a JOIN one b ON a.x = b.x AND a.k < b.k
+UNION SELECT x, 'x>follows>cust@1, x>follows>cust@1 [4]' FROM nf WHERE n >= 2
+UNION SELECT x, 'cust@1>follows>x, cust@1>follows>x [4]' FROM ni WHERE n >= 2
+UNION SELECT x, 'x>prefers>brand@1, x>prefers>brand@1 [4]' FROM nb WHERE n >= 2
+UNION SELECT a.x, 'cust@1>follows>x, x>follows>cust@1 [4]' FROM follows a JOIN follows b ON b.px = a.x WHERE b.x <> a.px
+UNION SELECT a.x, 'cust@1>follows>x, x>follows>cust@1 [3]' FROM follows a JOIN follows b ON b.px = a.x AND b.x = a.px
+UNION SELECT x, 'cust@1>prefers>y, x>follows>cust@1 [3]' FROM fp
+UNION SELECT f.px, 'cust@1>follows>x, cust@1>prefers>y [3]' FROM follows f JOIN prefers p ON p.x = f.x AND p.b = '{BRAND}'), {MINED_STATS.format(source='pairs')}""",
+    "d_mine_rules_r2": f"""{MINED}, e2 AS (
+SELECT 'c' || x AS n, 'c' || px AS m, 'cust@1>follows>cust@2' AS t FROM follows UNION ALL SELECT 'c' || px, 'c' || x, 'cust@2>follows>cust@1' FROM follows
+UNION ALL SELECT 'c' || x, 'b' || b, 'cust@1>prefers>brand@2' FROM prefers WHERE b <> '{BRAND}' UNION ALL SELECT 'b' || b, 'c' || x, 'cust@2>prefers>brand@1' FROM prefers WHERE b <> '{BRAND}'
+UNION ALL SELECT 'c' || x, 's' || s, unnest(['cust@1>in_segment>segment@2', 'cust@1>in_segment>segment=' || s || '@2']) FROM seg
+UNION ALL SELECT 's' || s, 'c' || x, 'cust@2>in_segment>segment' FROM seg),
+py AS (SELECT x, count(*) OVER () AS n FROM prefers WHERE b = '{BRAND}'),
+grown AS (SELECT DISTINCT x, t || ' [3]' AS rule FROM p1
+UNION SELECT p1.x, CASE WHEN e2.t = 'cust@2>in_segment>segment' THEN 'cust@2>in_segment>' || split_part(p1.t, '>', 3) || ', ' || p1.t ELSE least(p1.t, e2.t) || ', ' || greatest(p1.t, e2.t) END || ' [4]' FROM p1 JOIN e2 USING (n) WHERE e2.m <> 'c' || p1.x
+UNION SELECT p1.x, least(p1.t, 'cust@2>prefers>y') || ', ' || greatest(p1.t, 'cust@2>prefers>y') || ' [4]' FROM p1 JOIN py ON py.x <> p1.x AND 'c' || py.x <> p1.n), {MINED_STATS.format(source='grown')}""",
+    "d_estimate_params": f"""{ONE}, v AS (SELECT supp_r, supp_r * neg::DOUBLE / nullif(supp_qn * pos, 0) AS conf FROM st WHERE supp_r > 0), p(percentile) AS (VALUES (10::BIGINT), (50), (90)),
+s AS (SELECT percentile, min(supp_r) AS supp_r FROM (SELECT supp_r, row_number() OVER (ORDER BY supp_r) AS k, count(*) OVER () AS n FROM v), p WHERE 100 * k >= percentile * n GROUP BY 1),
+c AS (SELECT percentile, min(conf) AS conf FROM (SELECT conf, row_number() OVER (ORDER BY conf) AS k, count(*) OVER () AS n FROM v WHERE conf IS NOT NULL), p WHERE 100 * k >= percentile * n GROUP BY 1)
+SELECT percentile, supp_r, round(conf, 6) AS conf FROM s JOIN c USING (percentile)""",
     "d_diff_pairs": f"{STATS},\n{DIFF} SELECT rule_i, rule_j, inter, uni, round(1 - inter::DOUBLE / uni, 6) AS diff FROM df",
     "d_pair_scores": f"{pair_scores(2)} SELECT rule_i, rule_j, round(score, 6) AS score FROM ps",
     "d_objective": f"{pair_scores(8)} SELECT round(sum(score), 6) AS objective, count(*) AS n_pairs FROM ps",

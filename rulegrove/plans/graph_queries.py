@@ -33,6 +33,19 @@ def query(view: str) -> Callable:
     return add
 
 
+STORED = ("follows", "prefers", "in_segment", "lives_in", "buys")
+
+
+def stored_query(*relations: str) -> Callable:
+    """As query("retail"), on the given relations written once: the plans read them several times."""
+
+    def add(f: Callable) -> Callable:
+        QUERIES[f.__name__] = lambda spark, folder: f(topology.stored(PropertyGraph.from_tables(spark, folder, "retail"), relations))
+        return f
+
+    return add
+
+
 def k(name: str, alias: str | None = None):
     return key_of(F.col(name)).alias(alias or name)
 
@@ -152,9 +165,10 @@ def p_support_triangle(g):
     return _x(g, [P, NodeCond("r", "cust")], [("x", "follows", "p"), ("p", "follows", "r"), ("r", "follows", "x")])
 
 
-@query("retail")
+@stored_query("follows")
 def p_support_square(g):
-    return _x(g, [P, NodeCond("r", "cust"), NodeCond("s", "cust")], [("x", "follows", "p"), ("x", "follows", "r"), ("p", "follows", "s"), ("r", "follows", "s")])
+    """Two followees with a common followee: twins that lead on, counted instead of paired."""
+    return _x(g, [NodeCond("p", "cust", copies=2), NodeCond("s", "cust")], [("x", "follows", "p"), ("p", "follows", "s")])
 
 
 @query("retail")
@@ -241,7 +255,7 @@ def _rounded(rows: DataFrame) -> DataFrame:
     return rows.select("rule", "supp_r", "supp_q", "supp_qn", six("conf"), six("pca"), six("std"))
 
 
-@query("retail")
+@stored_query(*STORED)
 def s_rule_table_retail(g):
     return _rounded(measures.rules_table(g, examples.retail_rules()))
 
@@ -341,33 +355,39 @@ def _matches(g: PropertyGraph) -> DataFrame:
     return union([matching.image(g, r.whole, start=pos).select(F.lit(r.name).alias("rule"), F.col("x").alias("id")) for r in examples.retail_rules()])
 
 
-@query("retail")
+@stored_query(*STORED)
 def d_diff_pairs(g):
     return diversify.rule_diff(_matches(g)).select("rule_i", "rule_j", "inter", "uni", six("diff"))
 
 
-def _scored_pairs(g: PropertyGraph, k_rules: int = 2, lam: float = 0.5) -> DataFrame:
-    table = measures.rules_table(g, examples.retail_rules())
-    conf = table.select("rule", "conf", (F.col("supp_pos") * F.col("supp_neg")).alias("n"))
-    pairs = diversify.rule_diff(_matches(g)).join(conf.select(F.col("rule").alias("rule_i"), F.col("conf").alias("ci"), "n"), "rule_i").join(conf.select(F.col("rule").alias("rule_j"), F.col("conf").alias("cj")), "rule_j")
-    return pairs.withColumn("score", (1 - lam) / (F.col("n") * (k_rules - 1)) * (F.col("ci") + F.col("cj")) + 2 * lam / (k_rules - 1) * F.col("diff"))
+def _scores(g: PropertyGraph, k_rules: int, lam: float = 0.5) -> diversify.Scores:
+    """Scores of the eight retail rules: one row for each rule and each pair of them."""
+    table = measures.rules_table(g, examples.retail_rules()).collect()
+    diffs = {(r["rule_i"], r["rule_j"]): r["diff"] for r in diversify.rule_diff(_matches(g)).collect()}
+    n = float(table[0]["supp_pos"] * table[0]["supp_neg"])
+    return diversify.Scores({r["rule"]: r["conf"] for r in table}, lambda a, b: diffs[min(a, b), max(a, b)], n, k_rules, lam)
 
 
-@query("retail")
+@stored_query(*STORED)
 def d_pair_scores(g):
-    return _scored_pairs(g).select("rule_i", "rule_j", six("score"))
+    scores = _scores(g, 2)
+    return g.spark.createDataFrame([(a, b, round(v, 6)) for v, a, b in diversify.ranked(scores, scores.conf)], "rule_i string, rule_j string, score double")
 
 
-@query("retail")
+@stored_query(*STORED)
 def d_objective(g):
-    """Objective of all eight rules together, from the pairs: each rule stands in seven of them."""
-    pairs = _scored_pairs(g, 8).persist()
-    return pairs.agg(F.round(F.sum("score"), 6).alias("objective"), F.count("*").alias("n_pairs"))
+    """Objective of all eight rules together."""
+    scores = _scores(g, 8)
+    return g.spark.createDataFrame([(round(scores.objective(scores.conf), 6), len(diversify.ranked(scores, scores.conf)))], "objective double, n_pairs bigint")
 
 
-@query("retail")
+@stored_query(*STORED)
 def d_best_pair(g):
-    return _scored_pairs(g).select("rule_i", "rule_j", six("score")).orderBy(F.col("score").desc(), "rule_i", "rule_j").limit(1)
+    """The greedy choice of two rules, which for two is the best one."""
+    scores = _scores(g, 2)
+    a, b = sorted(diversify.greedy(scores, scores.conf))
+    assert [a, b] == sorted(diversify.exact(scores, scores.conf)), "greedy and exact choice of two differ"
+    return g.spark.createDataFrame([(a, b, round(scores.pair(a, b), 6))], "rule_i string, rule_j string, score double")
 
 
 @query("retail")
@@ -380,11 +400,12 @@ def d_frequent_edges(g):
 @query("retail")
 def d_estimate_params(g):
     out = measures.estimate_params(g, one_edge_rules(g).where("supp_r > 0"))
-    return out.select(F.col("supp_r")[1].alias("supp_median"), F.col("conf")[1].isNotNull().alias("has_conf"))
+    return out.select(F.posexplode("supp_r").alias("i", "supp_r"), "conf").select(F.element_at(F.array(*map(F.lit, (10, 50, 90))), F.col("i") + 1).cast("long").alias("percentile"), "supp_r", F.round(F.element_at("conf", F.col("i") + 1), 6).alias("conf"))
 
 
 VOCABULARY = (("cust", "follows", "cust"), ("cust", "prefers", "brand"), ("cust", "in_segment", "segment"), ("cust", "lives_in", "nation"))
-MINE = mine.Options(vocabulary=VOCABULARY, bind_labels=("segment",))
+#: Two edges a round: with four, as the default has it, the bindings of a customer with a dozen followees multiply.
+MINE = mine.Options(vocabulary=VOCABULARY, bind_labels=("segment",), max_new_edges=2)
 
 
 def _sigma(g: PropertyGraph) -> int:
@@ -395,22 +416,38 @@ def _target() -> Rule:
     return mine.consequent(CUST, "prefers", BRAND)
 
 
-@query("retail")
+@stored_query(*STORED[:4])
 def d_mine_diverse(g):
     return mine.mine_diverse(g, _target(), _sigma(g), 4, 2, 0.5, MINE).table(g)
 
 
-@query("retail")
+def _found(g: PropertyGraph, d: int, edges: int) -> DataFrame:
+    """Every rule that the miner finds at radius d with so many edges a round, with its figures."""
+    opts = mine.Options(vocabulary=VOCABULARY[:3], bind_labels=("segment",), max_new_edges=edges)
+    return mine.figures(g, mine.mine_plain(g, _target(), _sigma(g), 4, d, 0.5, opts)).select("rule", "supp_r", "supp_qn", six("conf"))
+
+
+@stored_query(*STORED[:3])
+def d_mine_rules_r1(g):
+    return _found(g, 1, 2)
+
+
+@stored_query(*STORED[:3])
+def d_mine_rules_r2(g):
+    return _found(g, 2, 1)
+
+
+@stored_query(*STORED[:4])
 def d_mine_plain(g):
     return mine.mine_plain(g, _target(), _sigma(g), 4, 2, 0.5, MINE).table(g)
 
 
-@query("retail")
+@stored_query(*STORED[:4])
 def d_two_phase(g):
-    return mine.discover_then_diversify(g, _target(), _sigma(g), 4, 1, 0.5, MINE, best=True).table(g)
+    return mine.discover_then_diversify(g, _target(), _sigma(g), 4, 2, 0.5, MINE).table(g)
 
 
-@query("retail")
+@stored_query(*STORED[:4])
 def d_mine_auto(g):
     out = mine.mine_diverse_auto(g, 1, _sigma(g), 2, 1, 0.5, MINE, elabel="prefers")
     return union([r.table(g).withColumn("consequent", F.lit(n)) for n, r in sorted(out.items())])
@@ -425,7 +462,7 @@ def d_frequent_patterns(g):
 
 def _identified(method: str, output: str = "antecedent") -> Query:
     def run(spark: SparkSession, folder: str) -> DataFrame:
-        g = PropertyGraph.from_tables(spark, folder, "retail")
+        g = topology.stored(PropertyGraph.from_tables(spark, folder, "retail"), STORED)
         out = identify.identify(g, examples.retail_rules(), ETA, method, output)
         return out.select(k("id", "x"), F.col("n_rules").cast("long").alias("n_rules"), six("best_conf"))
 
@@ -437,7 +474,7 @@ for _m in identify.METHODS:
 QUERIES["i_join_rule_output"] = _identified("join", "rule")
 
 
-@query("retail")
+@stored_query(*STORED)
 def i_decide(g):
     return g.spark.createDataFrame([(identify.decide(g, examples.retail_rules(), ETA),)], "answer boolean")
 
@@ -667,8 +704,8 @@ def w_precision(g):
 def w_fragment_gap(g):
     """Skew of two ways to deal out the customers with their neighbourhoods."""
     centers = g.nodes.where("label = 'cust'").select("id")
-    rows = [(m, round(experiments.fragment_gap(_small(g), centers, 1, 4, m), 4) < 0.5) for m in ("hashed", "ranged")]
-    return g.spark.createDataFrame(rows, "method string, even boolean")
+    rows = [(m, round(experiments.fragment_gap(_small(g), centers, 1, 4, m), 6)) for m in ("hashed", "ranged")]
+    return g.spark.createDataFrame(rows, "method string, gap double")
 
 
 @query("retail")
