@@ -108,11 +108,14 @@ def decide(g: PropertyGraph, rules: list[Rule], eta: float) -> bool:
         classes.unpersist()
 
 
-def recommend(g: PropertyGraph, rules: list[Rule], eta: float, top: int = 3) -> DataFrame:
-    """(id, y, rule, conf, rk): for each x the best y that trusted antecedents offer and x does not have yet."""
+def recommend(g: PropertyGraph, rules: list[Rule], eta: float, top: int = 3, measured: list[Rule] | None = None) -> DataFrame:
+    """(id, y, item, rule, conf, rk): for each x the best y that trusted antecedents offer and x does not have yet; ties by y's value (item), then its id.
+
+    measured: rules of the same names whose confidences count, where those of the rules themselves
+    say nothing: with every y of a kind as the conclusion nobody who tells of one is a counter-example."""
     from .measures import rules_table
 
-    trusted = rules_table(g, rules).where(F.col("conf") >= eta).select("rule", "conf")
+    trusted = rules_table(g, measured or rules).where(F.col("conf") >= eta).select("rule", "conf")
     parts = []
     for r in rules:
         if not any(r.antecedent.y in (e.src, e.dst) for e in r.antecedent.edges):
@@ -123,7 +126,8 @@ def recommend(g: PropertyGraph, rules: list[Rule], eta: float, top: int = 3) ->
         parts.append(pairs.join(have, ["id", "y"], "left_anti").withColumn("rule", F.lit(r.name)))
     rows = reduce(DataFrame.unionByName, parts).join(trusted, "rule")
     best = rows.groupBy("id", "y").agg(F.max_by(F.struct("rule", "conf"), F.struct("conf", "rule")).alias("b")).select("id", "y", "b.rule", "b.conf")
-    rank = Window.partitionBy("id").orderBy(F.col("conf").desc(), "y")
+    best = best.join(g.nodes.select(F.col("id").alias("y"), F.col("value").alias("item")), "y").select("id", "y", "item", "rule", "conf")
+    rank = Window.partitionBy("id").orderBy(F.round("conf", 6).desc(), "item", "y")
     return best.withColumn("rk", F.row_number().over(rank)).where(F.col("rk") <= top)
 
 

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
@@ -404,8 +405,8 @@ def d_estimate_params(g):
 
 
 VOCABULARY = (("cust", "follows", "cust"), ("cust", "prefers", "brand"), ("cust", "in_segment", "segment"), ("cust", "lives_in", "nation"))
-#: Two edges a round: with four, as the default has it, the bindings of a customer with a dozen followees multiply.
-MINE = mine.Options(vocabulary=VOCABULARY, bind_labels=("segment",), max_new_edges=2)
+#: One edge a round at radius 2: every match is a binding, and a customer with a dozen followees has too many of more edges.
+MINE = mine.Options(vocabulary=VOCABULARY, bind_labels=("segment",), max_new_edges=1)
 
 
 def _sigma(g: PropertyGraph) -> int:
@@ -421,6 +422,12 @@ def d_mine_diverse(g):
     return mine.mine_diverse(g, _target(), _sigma(g), 4, 2, 0.5, MINE).table(g)
 
 
+@stored_query(*STORED[:4])
+def d_mine_diverse_wide(g):
+    """Radius 1 with two edges a round: mutual followers, triangles with y, pairs of conditions."""
+    return mine.mine_diverse(g, _target(), _sigma(g), 4, 1, 0.5, replace(MINE, max_new_edges=2)).table(g)
+
+
 def _found(g: PropertyGraph, d: int, edges: int) -> DataFrame:
     """Every rule that the miner finds at radius d with so many edges a round, with its figures."""
     opts = mine.Options(vocabulary=VOCABULARY[:3], bind_labels=("segment",), max_new_edges=edges)
@@ -479,21 +486,12 @@ def i_decide(g):
     return g.spark.createDataFrame([(identify.decide(g, examples.retail_rules(), ETA),)], "answer boolean")
 
 
-@query("retail")
+@stored_query(*STORED[:3])
 def i_recommend(g):
     y = NodeCond("y", "brand")
     rules = [Rule("follows_any", Pattern.of([CUST, P, y], [("x", "follows", "p"), ("p", "prefers", "y")]), "prefers"), Rule("segment_any", Pattern.of([CUST, P, y, NodeCond("s", "segment")], [("x", "follows", "p"), ("p", "prefers", "y"), ("x", "in_segment", "s"), ("p", "in_segment", "s")]), "prefers")]
-    # with every brand as y nobody who tells of a brand is a negative; the confidences are those of one brand
-    trusted = {r.name: Rule(r.name, Pattern(tuple(BRAND if n.name == "y" else n for n in r.antecedent.nodes), r.antecedent.edges), "prefers") for r in rules}
-    table = measures.rules_table(g, list(trusted.values())).where(F.col("conf") >= ETA).select("rule", "conf")
-    from pyspark.sql import Window
-
-    have = g.relation("prefers").select(F.col("src").alias("x"), F.col("dst").alias("y"))
-    offers = union([matching.image(g, r.antecedent, ["x", "y"]).withColumn("rule", F.lit(r.name)) for r in rules]).join(have, ["x", "y"], "left_anti").join(table, "rule")
-    best = offers.groupBy("x", "y").agg(F.max_by(F.struct("rule", "conf"), F.struct("conf", "rule")).alias("b")).join(g.nodes.select(F.col("id").alias("y"), F.col("value").alias("item")), "y")
-    best = best.select(k("x"), "item", F.col("b.rule").alias("rule"), F.round("b.conf", 6).alias("conf"))
-    rank = Window.partitionBy("x").orderBy(F.col("conf").desc(), "item")
-    return best.withColumn("rk", F.row_number().over(rank).cast("long")).where("rk <= 3")
+    measured = [Rule(r.name, Pattern(tuple(BRAND if n.name == "y" else n for n in r.antecedent.nodes), r.antecedent.edges), "prefers") for r in rules]
+    return identify.recommend(g, rules, ETA, 3, measured).select(k("id", "x"), "item", "rule", six("conf"), F.col("rk").cast("long").alias("rk"))
 
 
 @query("retail")

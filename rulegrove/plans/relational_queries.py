@@ -37,10 +37,11 @@ def r_left_join(t):
     return t("customer").join(urgent, F.col("c_custkey") == F.col("o_custkey"), "left").groupBy("c_custkey").agg(F.count("o_orderkey").alias("n"))
 
 
-@query("SELECT count(*) AS n, count(doc_id) AS docs, count(lab) AS labs FROM (SELECT d.doc_id, l.doc_id AS lab FROM (SELECT doc_id FROM documents WHERE doc_id % 3 <> 0) d FULL JOIN labels l ON d.doc_id = l.doc_id)")
+@query("SELECT count(*) AS n, count(x) AS custs, count(u) AS users FROM (SELECT c.c_custkey AS x, e.u FROM (SELECT c_custkey FROM customer WHERE c_acctbal > 0) c FULL JOIN (SELECT DISTINCT user_id AS u FROM events) e ON c.c_custkey = e.u)")
 def r_full_join(t):
-    d = t("documents").where("doc_id % 3 <> 0").select("doc_id")
-    return d.join(t("labels").select(F.col("doc_id").alias("lab")), F.col("doc_id") == F.col("lab"), "full").agg(F.count("*").alias("n"), F.count("doc_id").alias("docs"), F.count("lab").alias("labs"))
+    """Customers with money and users of events: either side has rows without a partner."""
+    c, e = t("customer").where("c_acctbal > 0").select(F.col("c_custkey").alias("x")), t("events").select(F.col("user_id").alias("u")).distinct()
+    return c.join(e, F.col("x") == F.col("u"), "full").agg(F.count("*").alias("n"), F.count("x").alias("custs"), F.count("u").alias("users"))
 
 
 @query("SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 400000)")
@@ -166,11 +167,15 @@ def r_json(t):
     return e.groupBy("event_type", (F.col("p.k") % 10).alias("k")).agg(F.count("*").alias("n"))
 
 
-@query("SELECT a.o_custkey AS x, b.o_custkey AS y, round(len(list_intersect(a.p, b.p))::DOUBLE / len(list_distinct(a.p || b.p)), 6) AS j FROM (SELECT o_custkey, list(DISTINCT o_orderpriority) AS p FROM orders WHERE o_custkey < 40 GROUP BY 1) a JOIN (SELECT o_custkey, list(DISTINCT o_orderpriority) AS p FROM orders WHERE o_custkey < 40 GROUP BY 1) b ON a.o_custkey < b.o_custkey")
+@query("""WITH c AS (SELECT p, count(*) AS n FROM (SELECT list_sort(list(DISTINCT o_orderpriority)) AS p FROM orders GROUP BY o_custkey) GROUP BY p)
+SELECT array_to_string(a.p, ',') AS a, array_to_string(b.p, ',') AS b, a.n AS n_a, b.n AS n_b, round(len(list_intersect(a.p, b.p))::DOUBLE / len(list_distinct(a.p || b.p)), 6) AS j
+FROM c a JOIN c b ON array_to_string(a.p, ',') < array_to_string(b.p, ',')""")
 def r_array_jaccard(t):
-    sets = t("orders").where("o_custkey < 40").groupBy("o_custkey").agg(F.collect_set("o_orderpriority").alias("p"))
-    a, b = sets.select(F.col("o_custkey").alias("x"), F.col("p").alias("a")), sets.select(F.col("o_custkey").alias("y"), F.col("p").alias("b"))
-    return a.join(b, F.col("x") < F.col("y")).select("x", "y", F.round(jaccard(F.col("a"), F.col("b")), 6).alias("j"))
+    """Similarity of all customers' sets of priorities: customers with equal sets are one class, and classes are paired (at most 31, as there are five priorities)."""
+    sets = t("orders").groupBy("o_custkey").agg(F.array_sort(F.collect_set("o_orderpriority")).alias("p"))
+    classes = sets.groupBy("p").agg(F.count("*").alias("n"))
+    side = lambda x: classes.select(F.array_join("p", ",").alias(x), F.col("p").alias(f"p_{x}"), F.col("n").alias(f"n_{x}"))
+    return side("a").join(F.broadcast(side("b")), F.col("a") < F.col("b")).select("a", "b", "n_a", "n_b", F.round(jaccard(F.col("p_a"), F.col("p_b")), 6).alias("j"))
 
 
 @query("SELECT vec_id, round(list_dot_product(embedding::DOUBLE[], (SELECT embedding::DOUBLE[] FROM embeddings WHERE vec_id = (SELECT min(vec_id) FROM embeddings))) / (sqrt(list_dot_product(embedding::DOUBLE[], embedding::DOUBLE[])) * (SELECT sqrt(list_dot_product(embedding::DOUBLE[], embedding::DOUBLE[])) FROM embeddings WHERE vec_id = (SELECT min(vec_id) FROM embeddings))), 5) AS c FROM embeddings")
