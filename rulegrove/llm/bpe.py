@@ -1,11 +1,16 @@
 """Byte-level BPE encoding and decoding by overlapping chunks.
 
-A text is cut into overlapping chunks; each chunk is pre-tokenised by itself, in parallel, and
+A text is cut into overlapping chunks; each chunk is pre-tokenised by itself and
 neighbours are stitched at the first boundary inside their overlap that both of them found:
 from a shared boundary on, a pattern without look-behind finds the same pre-tokens in either
 chunk, so the stitched sequence equals that of the whole text.  If an overlap holds no shared
 boundary, the left chunk's matching simply goes on until it meets one of the right chunk's.
-The pieces are then encoded one by one; decoding concatenates the tokens' raw bytes.
+The pieces are encoded one by one by merging the pair of lowest rank; decoding concatenates the
+tokens' raw bytes.
+
+On the cluster the chunks of a long text are rows of their own, dealt over all tasks, encoded
+there, and stitched per text; equal long texts are encoded once.  A text of one chunk
+needs no stitching and stays where it is.
 
 Edge cases: null or empty text has no tokens and the digest of nothing; texts of any length are
 encoded whole, with ids hashed as they come; repeated rows, empty tables and extra columns are
@@ -17,16 +22,20 @@ from __future__ import annotations
 import base64
 import hashlib
 from collections.abc import Iterator
-from concurrent.futures import ThreadPoolExecutor
 from functools import lru_cache
+from heapq import heapify, heappop, heappush
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from .text import filled
 
 #: Code points of a chunk and of the overlap with the next one.
-CHUNK, OVERLAP = 1 << 16, 256
+CHUNK, OVERLAP = 1 << 13, 256
+#: What a pattern may look at behind the end of a pre-token, beside white space.
+AHEAD = 16
 #: Pieces whose encoding is remembered by a worker; the memory is emptied when full, so it is bounded.
 REMEMBERED = 100_000
 #: The longest piece that is remembered.
@@ -46,13 +55,13 @@ def boundaries(find, text: str, start: int, stop: int) -> list[int]:
     return out
 
 
-def pieces(find, text: str, chunk: int = CHUNK, overlap: int = OVERLAP, pool: ThreadPoolExecutor | None = None) -> Iterator[list[str]]:
+def pieces(find, text: str, chunk: int = CHUNK, overlap: int = OVERLAP) -> Iterator[list[str]]:
     """Pre-tokens of the text, in order, a list for each chunk.
 
     ``find(text, start)`` iterates over matches from start on; matches cover the text without gaps."""
     n = len(text)
     starts = range(0, max(n, 1), chunk)
-    marks = (pool.map if pool else map)(lambda a: boundaries(find, text, a, min(n, a + chunk + overlap)), starts)
+    marks = (boundaries(find, text, a, min(n, a + chunk + overlap)) for a in starts)
     at, left = 0, None
     for k, own in enumerate(marks):
         if left is not None:
@@ -76,17 +85,44 @@ def pieces(find, text: str, chunk: int = CHUNK, overlap: int = OVERLAP, pool: Th
         yield [text[a:b] for a, b in zip(left, left[1:], strict=False)]
 
 
+def merged(ranks: dict[bytes, int], piece: bytes) -> list[int]:
+    """Ids of a piece: while a pair of neighbours is a token, the pair of lowest rank (the leftmost of equals) becomes one part."""
+    if piece in ranks:
+        return [ranks[piece]]
+    n, rank = len(piece), ranks.get
+    end = list(range(1, n + 1))  # of the part that begins here; 0 where none does
+    before = list(range(-1, n - 1))  # where the part before it begins
+    heap = [(r, i) for i in range(n - 1) if (r := rank(piece[i : i + 2])) is not None]
+    heapify(heap)
+    while heap:
+        r, i = heappop(heap)
+        j = end[i]
+        if not j or j >= n or rank(piece[i : end[j]]) != r:
+            continue  # one of the two parts has grown since
+        k = end[j]
+        end[i], end[j] = k, 0
+        if k < n:
+            before[k] = i
+            if (r := rank(piece[i : end[k]])) is not None:
+                heappush(heap, (r, i))
+        if (h := before[i]) >= 0 and (r := rank(piece[h:k])) is not None:
+            heappush(heap, (r, h))
+    out, i = [], 0
+    while i < n:
+        out.append(ranks[piece[i : end[i]]])
+        i = end[i]
+    return out
+
+
 class Codec:
     """Encodes and decodes with the ranks of a vocabulary file and its pre-token pattern."""
 
     def __init__(self, path: str, pattern: str):
         import regex
-        import tiktoken
 
         with open(path, "rb") as lines:
-            ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
-        self.bytes_of = {i: t for t, i in ranks.items()}
-        self._bpe = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
+            self.ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
+        self.bytes_of = {i: t for t, i in self.ranks.items()}
         self._pattern = regex.compile(pattern)
         self._known: dict[str, tuple[str, int, bytes]] = {}
 
@@ -95,7 +131,7 @@ class Codec:
 
     def piece(self, piece: str) -> tuple[str, int, bytes]:
         """(ids in decimal joined by a space, number of ids, bytes of the decoded ids) of one pre-token."""
-        ids = self._bpe._encode_single_piece(piece)
+        ids = merged(self.ranks, piece.encode())
         out = (" ".join(map(str, ids)), len(ids), b"".join([self.bytes_of[i] for i in ids]))
         if len(piece) <= LONGEST:
             if len(self._known) >= REMEMBERED:
@@ -103,17 +139,20 @@ class Codec:
             self._known[piece] = out
         return out
 
+    def known(self, piece: str) -> tuple[str, int, bytes]:
+        return self._known.get(piece) or self.piece(piece)
+
     def forget(self) -> None:
         """Empties the memory of pieces; a worker may go on to other work."""
         self._known.clear()
 
-    def runs(self, text: str, chunk: int = CHUNK, overlap: int = OVERLAP, pool: ThreadPoolExecutor | None = None) -> Iterator[list[tuple[str, int, bytes]]]:
+    def runs(self, text: str, chunk: int = CHUNK, overlap: int = OVERLAP) -> Iterator[list[tuple[str, int, bytes]]]:
         """Encoded pieces, a list for each chunk."""
         known, fresh = self._known, self.piece
         if len(text) <= chunk:
             found = [self._pattern.findall(text)] if text else []
         else:
-            found = pieces(self.find, text, chunk, overlap, pool)
+            found = pieces(self.find, text, chunk, overlap)
         for part in found:
             yield [known.get(p) or fresh(p) for p in part]
 
@@ -123,16 +162,41 @@ class Codec:
     def decode(self, ids: list[int]) -> bytes:
         return b"".join([self.bytes_of[i] for i in ids])
 
-    def digest(self, text: str) -> tuple[int, str, str]:
-        """(number of ids, SHA-256 of the joined ids, SHA-256 of the decoded bytes), in one pass."""
-        n, ids, raw = 0, hashlib.sha256(), hashlib.sha256()
-        for run in self.runs(text):
-            if n:
-                ids.update(b" ")
-            ids.update(" ".join([r[0] for r in run]).encode())
-            raw.update(b"".join([r[2] for r in run]))
-            n += sum([r[1] for r in run])
-        return n, ids.hexdigest(), raw.hexdigest()
+    def trusted(self, text: str, last: bool) -> list[int]:
+        """Starts of the pre-tokens of a chunk, and the end of the last one, as far as what follows the chunk cannot change them.
+
+        A pre-token is certain if a sign other than white space and AHEAD more follow it in the chunk."""
+        if last:
+            return [0, *(m.end() for m in self._pattern.finditer(text))]
+        stop = len(text[: max(0, len(text) - AHEAD)].rstrip()) - 1
+        out = [0]
+        for m in self._pattern.finditer(text):
+            if m.end() > stop:
+                break
+            out.append(m.end())
+        return out
+
+
+class Digest:
+    """Number of ids and the digests of the joined ids and of the decoded bytes, fed run by run."""
+
+    def __init__(self, codec: Codec):
+        self.codec, self.n, self.ids, self.raw = codec, 0, hashlib.sha256(), hashlib.sha256()
+
+    def feed(self, ids: list[int]) -> None:
+        if ids:
+            self.ids.update((" " if self.n else "").encode() + " ".join(map(str, ids)).encode())
+            self.raw.update(self.codec.decode(ids))
+            self.n += len(ids)
+
+    def encoded(self, run: list[tuple[str, int, bytes]]) -> None:
+        if run:
+            self.ids.update((" " if self.n else "").encode() + " ".join([r[0] for r in run]).encode())
+            self.raw.update(b"".join([r[2] for r in run]))
+            self.n += sum([r[1] for r in run])
+
+    def done(self) -> tuple[int, str, str]:
+        return self.n, self.ids.hexdigest(), self.raw.hexdigest()
 
 
 @lru_cache(maxsize=2)
@@ -182,22 +246,100 @@ def decoded(rows: DataFrame, path: str, pattern: str, ids: str = "ids", out: str
     return kept.mapInArrow(run, StructType([*kept.schema.fields]).add(out, BinaryType()))
 
 
-def digests(docs: DataFrame, path: str, pattern: str, text: str = "text", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+DIGESTS = "n_tokens bigint, ids_sha256 string, decoded_sha256 string"
+CHUNKS = "_key string, k int, n int, chunk string"
+
+
+def cut_rows(batches: Iterator[pa.RecordBatch], chunk: int, overlap: int) -> Iterator[pa.RecordBatch]:
+    """(_key, text) to rows (_key, number of the chunk, number of all, code points of the chunk and the overlap)."""
+    for batch in batches:
+        for key, t in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+            t = t.as_py()
+            n = -(-len(t) // chunk)
+            for a in range(0, n, 64):
+                ks = range(a, min(n, a + 64))
+                yield pa.RecordBatch.from_arrays([pa.array([key] * len(ks)), pa.array(ks, pa.int32()), pa.array([n] * len(ks), pa.int32()), pa.array([t[k * chunk : (k + 1) * chunk + overlap] for k in ks])], ["_key", "k", "n", "chunk"])
+
+
+def stitched(codec: Codec, texts: list[str], marks: list[list[int]], counts: list[list[int]], ids: list[list[int]], chunk: int) -> Iterator[list[int]]:
+    """Ids of a text, run by run, from its chunks in order: texts, trusted boundaries (from each chunk's start), ids of each piece (number, values)."""
+    starts = [[k * chunk + m for m in own] for k, own in enumerate(marks)]
+    place = [{p: i for i, p in enumerate(own)} for own in starts]
+    first = [[0, *np.cumsum(c).tolist()] for c in counts]
+    whole, k, at = None, 0, 0
+    while True:
+        i = place[k][at]
+        if k + 1 == len(texts):
+            yield ids[k][first[k][i] :]
+            return
+        meet = next((p for p in starts[k][i:] if p >= (k + 1) * chunk and p in place[k + 1]), None)
+        j = place[k][meet] if meet is not None else len(starts[k]) - 1
+        yield ids[k][first[k][i] : first[k][j]]
+        at = starts[k][j]
+        if meet is not None:
+            k += 1
+            continue
+        # no shared boundary: the matching goes on over the text until it meets a later chunk's
+        whole = whole or "".join([t[:chunk] for t in texts[:-1]] + texts[-1:])
+        k = None
+        for m in codec.find(whole, at):
+            k = next((c for c in range(min(m.start() // chunk, len(texts) - 1), -1, -1) if c * chunk <= m.start() and (m.start() in place[c]) and (m.start() != starts[c][-1] or c + 1 == len(texts))), None)
+            at = m.start()
+            if k is not None:
+                break
+            yield merged(codec.ranks, m[0].encode())
+        if k is None:
+            return
+
+
+def digests(docs: DataFrame, path: str, pattern: str, text: str = "text", keep: tuple[str, ...] = ("doc_id",), chunk: int = CHUNK, overlap: int = OVERLAP) -> DataFrame:
     """Per document: the kept columns, the number of ids and the digests of the ids and of the bytes decoded from them."""
-    fields = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep)
+    fields = "".join(f"`{c}` {docs.schema[c].dataType.simpleString()}, " for c in keep)
     names = [*keep, "n_tokens", "ids_sha256", "decoded_sha256"]
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def one(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = codec(path, pattern)
         for batch in batches:
-            n, ids, raw = [], [], []
+            out = []
             for t in filled(batch.column(text)):
-                for column, value in zip((n, ids, raw), bpe.digest(t.as_py()), strict=True):
-                    column.append(value)
+                digest = Digest(bpe)
+                for run in bpe.runs(t.as_py(), max(chunk, 1)):
+                    digest.encoded(run)
+                out.append(digest.done())
+            n, ids, raw = zip(*out, strict=True) if out else ((), (), ())
             yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in keep], pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(raw, pa.string())], names)
         bpe.forget()
 
-    return docs.select(*dict.fromkeys([*keep, text])).mapInArrow(run, f"{fields}, n_tokens bigint, ids_sha256 string, decoded_sha256 string")
+    def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bpe = codec(path, pattern)
+        for batch in batches:
+            for i in range(0, batch.num_rows, 64):
+                part = batch.slice(i, 64)
+                marks, counts, ids = [], [], []
+                for k, n, t in zip(part.column("k").to_pylist(), part.column("n").to_pylist(), part.column("chunk").to_pylist(), strict=True):
+                    own = bpe.trusted(t, k + 1 == n)
+                    runs = [bpe.known(t[a:b]) for a, b in zip(own, own[1:], strict=False)]
+                    marks.append(own)
+                    counts.append([r[1] for r in runs])
+                    ids.append([int(x) for r in runs for x in r[0].split(" ")])
+                kind = pa.list_(pa.int32())
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(marks, kind), pa.array(counts, kind), pa.array(ids, kind)], [*part.schema.names, "marks", "counts", "ids"])
+        bpe.forget()
+
+    def stitch(table: pa.Table) -> pa.Table:
+        bpe, rows = codec(path, pattern), table.sort_by("k")
+        digest = Digest(bpe)
+        for run in stitched(bpe, *[rows.column(c).to_pylist() for c in ("chunk", "marks", "counts", "ids")], chunk):
+            digest.feed(run)
+        return pa.table([[rows.column("_key")[0].as_py()], *[[x] for x in digest.done()]], names=["_key", *names[len(keep) :]])
+
+    docs = docs.select(*dict.fromkeys([*keep, text]))
+    long = F.coalesce(F.length(text), F.lit(0)) > chunk
+    short = docs.where(~long).mapInArrow(one, fields + DIGESTS)
+    keyed = docs.where(long).withColumn("_key", F.sha2(F.col(text).cast("binary"), 256))
+    chunks = keyed.select("_key", text).mapInArrow(lambda b: cut_rows(b, chunk, overlap), CHUNKS).dropDuplicates(["_key", "k"])
+    done = chunks.mapInArrow(encode, f"{CHUNKS}, marks array<int>, counts array<int>, ids array<int>").groupBy("_key").applyInArrow(stitch, f"_key string, {DIGESTS}")
+    return short.unionByName(keyed.select("_key", *keep).join(done, "_key").select(*names))
 
 
 def query(docs: DataFrame) -> DataFrame:

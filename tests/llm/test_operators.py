@@ -101,7 +101,7 @@ def test_bpe_equals_the_library(docs, texts):
 
     path, pattern = bpe.vocabulary()
     codec = bpe.codec(path, pattern)
-    own: tiktoken.Encoding = codec._bpe
+    own = tiktoken.Encoding("reference", pat_str=pattern, mergeable_ranks=codec.ranks, special_tokens={})
     for r in bpe.query(docs).collect():
         ids = own.encode_ordinary(texts[r.doc_id])
         assert r.n_tokens == len(ids) and r.ids_sha256 == hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest()
@@ -109,6 +109,14 @@ def test_bpe_equals_the_library(docs, texts):
     for t in [*list(texts.values())[:60], "a" * 500 + " " * 300 + "b", " " * 700, "x  \n \n y" * 50, "'s't" * 80, "", "漢字" * 90]:
         for chunk, overlap in ((50, 7), (13, 3), (200, 40), (64, 1)):
             assert codec.encode(t, chunk, overlap) == own.encode_ordinary(t)
+    odd = ["a" * 500 + " " * 300 + "b'll we" * 9, " " * 700, "x  \n \n y" * 50, "'s't'll" * 80, "漢字" * 90, "1234567" * 60 + "\n" * 90 + "end", texts[1] * 2]
+    rows_ = docs.sparkSession.createDataFrame([(i, t) for i, t in enumerate(odd + odd[:2])], "doc_id bigint, text string")
+    for chunk, overlap in ((64, 20), (100, 70), (33, 1)):  # chunks as rows of their own, with and without shared boundaries
+        for r in bpe.digests(rows_, path, pattern, chunk=chunk, overlap=overlap).collect():
+            ids = own.encode_ordinary((odd + odd[:2])[r.doc_id])
+            assert (r.n_tokens, r.ids_sha256) == (len(ids), hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest()), (r.doc_id, chunk)
+            assert r.decoded_sha256 == hashlib.sha256((odd + odd[:2])[r.doc_id].encode()).hexdigest()
+    assert sum(len(t) > bpe.CHUNK for t in texts.values()) > 0  # the query's own path over chunk rows
     back = bpe.decoded(bpe.encoded(docs, path, pattern), path, pattern).select("doc_id", F.decode("decoded", "utf-8").alias("t")).collect()
     assert {r.doc_id: r.t for r in back} == texts
 
