@@ -9,8 +9,9 @@ The pieces are encoded one by one by merging the pair of lowest rank; decoding c
 tokens' raw bytes.
 
 On the cluster the chunks of a long text are rows of their own, dealt over all tasks, encoded
-there, and stitched per text; equal long texts are encoded once.  A text of one chunk
-needs no stitching and stays where it is.
+there, and stitched per text; equal long texts are encoded once.  An encoded chunk is its ids, with
+the boundaries of its two overlaps.  A text with an overlap that shows no shared boundary is read
+on in one task; a text of one chunk needs no stitching and stays where it is.
 
 Edge cases: null or empty text has no tokens and the digest of nothing; texts of any length are
 encoded whole, with ids hashed as they come; repeated rows, empty tables and extra columns are
@@ -33,7 +34,7 @@ from pyspark.sql import functions as F
 from .text import filled
 
 #: Code points of a chunk and of the overlap with the next one.
-CHUNK, OVERLAP = 1 << 13, 256
+CHUNK, OVERLAP = 1 << 14, 256
 #: What a pattern may look at behind the end of a pre-token, beside white space.
 AHEAD = 16
 #: Pieces whose encoding is remembered by a worker; the memory is emptied when full, so it is bounded.
@@ -125,6 +126,7 @@ class Codec:
         self.bytes_of = {i: t for t, i in self.ranks.items()}
         self._pattern = regex.compile(pattern)
         self._known: dict[str, tuple[str, int, bytes]] = {}
+        self._ids: dict[str, list[int]] = {}
 
     def find(self, text: str, start: int):
         return self._pattern.finditer(text, start)
@@ -139,12 +141,19 @@ class Codec:
             self._known[piece] = out
         return out
 
-    def known(self, piece: str) -> tuple[str, int, bytes]:
-        return self._known.get(piece) or self.piece(piece)
-
-    def forget(self) -> None:
-        """Empties the memory of pieces; a worker may go on to other work."""
-        self._known.clear()
+    def ids_of(self, pieces: list[str]) -> list[list[int]]:
+        """Ids of each piece."""
+        known, out = self._ids, []
+        for p in pieces:
+            ids = known.get(p)
+            if ids is None:
+                ids = merged(self.ranks, p.encode())
+                if len(p) <= LONGEST:
+                    if len(known) >= REMEMBERED:
+                        known.clear()
+                    known[p] = ids
+            out.append(ids)
+        return out
 
     def runs(self, text: str, chunk: int = CHUNK, overlap: int = OVERLAP) -> Iterator[list[tuple[str, int, bytes]]]:
         """Encoded pieces, a list for each chunk."""
@@ -248,6 +257,8 @@ def decoded(rows: DataFrame, path: str, pattern: str, ids: str = "ids", out: str
 
 DIGESTS = "n_tokens bigint, ids_sha256 string, decoded_sha256 string"
 CHUNKS = "_key string, k int, n int, chunk string"
+#: An encoded chunk: boundaries (from its start) in its two overlaps, the ids in front of each, and all ids.
+ENCODED = "_key string, k int, marks array<int>, before array<int>, ids binary"
 
 
 def cut_rows(batches: Iterator[pa.RecordBatch], chunk: int, overlap: int) -> Iterator[pa.RecordBatch]:
@@ -261,35 +272,21 @@ def cut_rows(batches: Iterator[pa.RecordBatch], chunk: int, overlap: int) -> Ite
                 yield pa.RecordBatch.from_arrays([pa.array([key] * len(ks)), pa.array(ks, pa.int32()), pa.array([n] * len(ks), pa.int32()), pa.array([t[k * chunk : (k + 1) * chunk + overlap] for k in ks])], ["_key", "k", "n", "chunk"])
 
 
-def stitched(codec: Codec, texts: list[str], marks: list[list[int]], counts: list[list[int]], ids: list[list[int]], chunk: int) -> Iterator[list[int]]:
-    """Ids of a text, run by run, from its chunks in order: texts, trusted boundaries (from each chunk's start), ids of each piece (number, values)."""
-    starts = [[k * chunk + m for m in own] for k, own in enumerate(marks)]
-    place = [{p: i for i, p in enumerate(own)} for own in starts]
-    first = [[0, *np.cumsum(c).tolist()] for c in counts]
-    whole, k, at = None, 0, 0
-    while True:
-        i = place[k][at]
-        if k + 1 == len(texts):
-            yield ids[k][first[k][i] :]
-            return
-        meet = next((p for p in starts[k][i:] if p >= (k + 1) * chunk and p in place[k + 1]), None)
-        j = place[k][meet] if meet is not None else len(starts[k]) - 1
-        yield ids[k][first[k][i] : first[k][j]]
-        at = starts[k][j]
-        if meet is not None:
-            k += 1
-            continue
-        # no shared boundary: the matching goes on over the text until it meets a later chunk's
-        whole = whole or "".join([t[:chunk] for t in texts[:-1]] + texts[-1:])
-        k = None
-        for m in codec.find(whole, at):
-            k = next((c for c in range(min(m.start() // chunk, len(texts) - 1), -1, -1) if c * chunk <= m.start() and (m.start() in place[c]) and (m.start() != starts[c][-1] or c + 1 == len(texts))), None)
-            at = m.start()
-            if k is not None:
-                break
-            yield merged(codec.ranks, m[0].encode())
-        if k is None:
-            return
+def stitched(codec: Codec, marks: list[list[int]], before: list[list[int]], ids: list[np.ndarray], chunk: int) -> list[np.ndarray] | None:
+    """Ids of a text, run by run, from its encoded chunks in order; None if two neighbours share no boundary.
+
+    marks: boundaries in the overlaps, and the end, from each chunk's start; before: ids in front of each."""
+    place = [{k * chunk + m: b for m, b in zip(own, count, strict=True)} for k, (own, count) in enumerate(zip(marks, before, strict=True))]
+    out, at = [], 0
+    for k, own in enumerate(place):
+        if k + 1 == len(place):
+            return [*out, ids[k][own[at] :]]
+        meet = next((p for p in own if p >= (k + 1) * chunk and p in place[k + 1]), None)
+        if meet is None:
+            return None
+        out.append(ids[k][own[at] : own[meet]])
+        at = meet
+    return out
 
 
 def digests(docs: DataFrame, path: str, pattern: str, text: str = "text", keep: tuple[str, ...] = ("doc_id",), chunk: int = CHUNK, overlap: int = OVERLAP) -> DataFrame:
@@ -308,29 +305,33 @@ def digests(docs: DataFrame, path: str, pattern: str, text: str = "text", keep:
                 out.append(digest.done())
             n, ids, raw = zip(*out, strict=True) if out else ((), (), ())
             yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in keep], pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(raw, pa.string())], names)
-        bpe.forget()
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = codec(path, pattern)
         for batch in batches:
             for i in range(0, batch.num_rows, 64):
                 part = batch.slice(i, 64)
-                marks, counts, ids = [], [], []
+                marks, before, ids = [], [], []
                 for k, n, t in zip(part.column("k").to_pylist(), part.column("n").to_pylist(), part.column("chunk").to_pylist(), strict=True):
                     own = bpe.trusted(t, k + 1 == n)
-                    runs = [bpe.known(t[a:b]) for a, b in zip(own, own[1:], strict=False)]
-                    marks.append(own)
-                    counts.append([r[1] for r in runs])
-                    ids.append([int(x) for r in runs for x in r[0].split(" ")])
+                    runs = bpe.ids_of([t[a:b] for a, b in zip(own, own[1:], strict=False)])
+                    count = np.r_[0, np.cumsum([len(r) for r in runs], dtype=np.int64)]
+                    own = np.array(own)
+                    near = (own <= overlap) | (own >= chunk)
+                    marks.append(own[near].tolist())
+                    before.append(count[near].tolist())
+                    ids.append(np.array([x for r in runs for x in r], "<u4").tobytes())
                 kind = pa.list_(pa.int32())
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(marks, kind), pa.array(counts, kind), pa.array(ids, kind)], [*part.schema.names, "marks", "counts", "ids"])
-        bpe.forget()
+                yield pa.RecordBatch.from_arrays([part.column("_key"), part.column("k"), pa.array(marks, kind), pa.array(before, kind), pa.array(ids, pa.binary())], ["_key", "k", "marks", "before", "ids"])
 
     def stitch(table: pa.Table) -> pa.Table:
         bpe, rows = codec(path, pattern), table.sort_by("k")
+        runs = stitched(bpe, rows.column("marks").to_pylist(), rows.column("before").to_pylist(), [np.frombuffer(x.as_py(), "<u4") for x in rows.column("ids")], chunk)
+        if runs is None:
+            return pa.table([[rows.column("_key")[0].as_py()], pa.array([None], pa.int64()), pa.array([None], pa.string()), pa.array([None], pa.string())], names=["_key", *names[len(keep) :]])
         digest = Digest(bpe)
-        for run in stitched(bpe, *[rows.column(c).to_pylist() for c in ("chunk", "marks", "counts", "ids")], chunk):
-            digest.feed(run)
+        for run in runs:
+            digest.feed(run.tolist())
         return pa.table([[rows.column("_key")[0].as_py()], *[[x] for x in digest.done()]], names=["_key", *names[len(keep) :]])
 
     docs = docs.select(*dict.fromkeys([*keep, text]))
@@ -338,8 +339,11 @@ def digests(docs: DataFrame, path: str, pattern: str, text: str = "text", keep:
     short = docs.where(~long).mapInArrow(one, fields + DIGESTS)
     keyed = docs.where(long).withColumn("_key", F.sha2(F.col(text).cast("binary"), 256))
     chunks = keyed.select("_key", text).mapInArrow(lambda b: cut_rows(b, chunk, overlap), CHUNKS).dropDuplicates(["_key", "k"])
-    done = chunks.mapInArrow(encode, f"{CHUNKS}, marks array<int>, counts array<int>, ids array<int>").groupBy("_key").applyInArrow(stitch, f"_key string, {DIGESTS}")
-    return short.unionByName(keyed.select("_key", *keep).join(done, "_key").select(*names))
+    done = chunks.mapInArrow(encode, ENCODED).groupBy("_key").applyInArrow(stitch, f"_key string, {DIGESTS}")
+    met = done.where("n_tokens IS NOT NULL")
+    # no shared boundary somewhere: the text is read on from there, which takes it whole
+    rest = keyed.join(done.where("n_tokens IS NULL").select("_key"), "_key", "left_semi").select(*docs.columns).mapInArrow(one, fields + DIGESTS)
+    return short.unionByName(keyed.select("_key", *keep).join(met, "_key").select(*names)).unionByName(rest)
 
 
 def query(docs: DataFrame) -> DataFrame:
