@@ -25,22 +25,24 @@ import hashlib
 from collections.abc import Iterator
 from functools import lru_cache
 from heapq import heapify, heappop, heappush
+from itertools import pairwise
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .exchange import lineage_cut
 from .text import filled
 
 #: Code points of a chunk and of the overlap with the next one.
 CHUNK, OVERLAP = 1 << 14, 256
 #: What a pattern may look at behind the end of a pre-token, beside white space.
 AHEAD = 16
-#: Pieces whose encoding is remembered by a worker; the memory is emptied when full, so it is bounded.
-REMEMBERED = 100_000
-#: The longest piece that is remembered.
-LONGEST = 64
+#: Pieces whose encoding is remembered by a worker, in each of two generations.
+REMEMBERED = 120_000
+#: The longest piece that is remembered; bytes of a piece up to which its pairs are looked through.
+LONGEST, SHORT = 64, 48
 
 
 def boundaries(find, text: str, start: int, stop: int) -> list[int]:
@@ -90,7 +92,18 @@ def merged(ranks: dict[bytes, int], piece: bytes) -> list[int]:
     """Ids of a piece: while a pair of neighbours is a token, the pair of lowest rank (the leftmost of equals) becomes one part."""
     if piece in ranks:
         return [ranks[piece]]
-    n, rank = len(piece), ranks.get
+    n, rank, none = len(piece), ranks.get, len(ranks) + 256
+    if n <= SHORT:  # few parts: the pairs are looked through
+        ends = list(range(n + 1))
+        pairs = [rank(piece[i : i + 2], none) for i in range(n - 1)]
+        while pairs and (low := min(pairs)) < none:
+            i = pairs.index(low)
+            del ends[i + 1], pairs[i]
+            if i < len(pairs):
+                pairs[i] = rank(piece[ends[i] : ends[i + 2]], none)
+            if i:
+                pairs[i - 1] = rank(piece[ends[i - 1] : ends[i + 1]], none)
+        return [ranks[piece[a:b]] for a, b in pairwise(ends)]
     end = list(range(1, n + 1))  # of the part that begins here; 0 where none does
     before = list(range(-1, n - 1))  # where the part before it begins
     heap = [(r, i) for i in range(n - 1) if (r := rank(piece[i : i + 2])) is not None]
@@ -115,6 +128,24 @@ def merged(ranks: dict[bytes, int], piece: bytes) -> list[int]:
     return out
 
 
+class Memory(dict):
+    """What a worker knows of pieces: when a generation is full it becomes the old one, and what of it is asked for again moves on."""
+
+    def __init__(self, make):
+        self.make, self.old = make, {}
+
+    def __missing__(self, piece: str):
+        out = self.old.get(piece)
+        if out is None:
+            out = self.make(piece)
+        if len(piece) <= LONGEST:
+            if len(self) >= REMEMBERED:
+                self.old = dict(self)
+                self.clear()
+            self[piece] = out
+        return out
+
+
 class Codec:
     """Encodes and decodes with the ranks of a vocabulary file and its pre-token pattern."""
 
@@ -125,8 +156,7 @@ class Codec:
             self.ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
         self.bytes_of = {i: t for t, i in self.ranks.items()}
         self._pattern = regex.compile(pattern)
-        self._known: dict[str, tuple[str, int, bytes]] = {}
-        self._ids: dict[str, list[int]] = {}
+        self._known = Memory(self.piece)
 
     def find(self, text: str, start: int):
         return self._pattern.finditer(text, start)
@@ -134,36 +164,20 @@ class Codec:
     def piece(self, piece: str) -> tuple[str, int, bytes]:
         """(ids in decimal joined by a space, number of ids, bytes of the decoded ids) of one pre-token."""
         ids = merged(self.ranks, piece.encode())
-        out = (" ".join(map(str, ids)), len(ids), b"".join([self.bytes_of[i] for i in ids]))
-        if len(piece) <= LONGEST:
-            if len(self._known) >= REMEMBERED:
-                self._known.clear()
-            self._known[piece] = out
-        return out
+        return " ".join(map(str, ids)), len(ids), self.decode(ids)
 
-    def ids_of(self, pieces: list[str]) -> list[list[int]]:
-        """Ids of each piece."""
-        known, out = self._ids, []
-        for p in pieces:
-            ids = known.get(p)
-            if ids is None:
-                ids = merged(self.ranks, p.encode())
-                if len(p) <= LONGEST:
-                    if len(known) >= REMEMBERED:
-                        known.clear()
-                    known[p] = ids
-            out.append(ids)
-        return out
+    def known(self, piece: str) -> tuple[str, int, bytes]:
+        return self._known[piece]
 
     def runs(self, text: str, chunk: int = CHUNK, overlap: int = OVERLAP) -> Iterator[list[tuple[str, int, bytes]]]:
         """Encoded pieces, a list for each chunk."""
-        known, fresh = self._known, self.piece
+        known = self._known
         if len(text) <= chunk:
             found = [self._pattern.findall(text)] if text else []
         else:
             found = pieces(self.find, text, chunk, overlap)
         for part in found:
-            yield [known.get(p) or fresh(p) for p in part]
+            yield [known[p] for p in part]
 
     def encode(self, text: str, chunk: int = CHUNK, overlap: int = OVERLAP) -> list[int]:
         return [int(i) for run in self.runs(text, chunk, overlap) for ids, _, _ in run for i in ids.split(" ")]
@@ -314,13 +328,13 @@ def digests(docs: DataFrame, path: str, pattern: str, text: str = "text", keep:
                 marks, before, ids = [], [], []
                 for k, n, t in zip(part.column("k").to_pylist(), part.column("n").to_pylist(), part.column("chunk").to_pylist(), strict=True):
                     own = bpe.trusted(t, k + 1 == n)
-                    runs = bpe.ids_of([t[a:b] for a, b in zip(own, own[1:], strict=False)])
-                    count = np.r_[0, np.cumsum([len(r) for r in runs], dtype=np.int64)]
+                    runs = [bpe.known(t[a:b]) for a, b in pairwise(own)]
+                    count = np.r_[0, np.cumsum([r[1] for r in runs], dtype=np.int64)]
                     own = np.array(own)
                     near = (own <= overlap) | (own >= chunk)
                     marks.append(own[near].tolist())
                     before.append(count[near].tolist())
-                    ids.append(np.array([x for r in runs for x in r], "<u4").tobytes())
+                    ids.append(np.fromstring(" ".join([r[0] for r in runs]), "<u4", sep=" ").tobytes())
                 kind = pa.list_(pa.int32())
                 yield pa.RecordBatch.from_arrays([part.column("_key"), part.column("k"), pa.array(marks, kind), pa.array(before, kind), pa.array(ids, pa.binary())], ["_key", "k", "marks", "before", "ids"])
 
@@ -340,6 +354,8 @@ def digests(docs: DataFrame, path: str, pattern: str, text: str = "text", keep:
     keyed = docs.where(long).withColumn("_key", F.sha2(F.col(text).cast("binary"), 256))
     chunks = keyed.select("_key", text).mapInArrow(lambda b: cut_rows(b, chunk, overlap), CHUNKS).dropDuplicates(["_key", "k"])
     done = chunks.mapInArrow(encode, ENCODED).groupBy("_key").applyInArrow(stitch, f"_key string, {DIGESTS}")
+    lineage_cut(docs.sparkSession)
+    done = done.checkpoint()  # a row of digests for each long text, used twice
     met = done.where("n_tokens IS NOT NULL")
     # no shared boundary somewhere: the text is read on from there, which takes it whole
     rest = keyed.join(done.where("n_tokens IS NULL").select("_key"), "_key", "left_semi").select(*docs.columns).mapInArrow(one, fields + DIGESTS)
