@@ -5,8 +5,9 @@ neighbours are stitched at the first boundary inside their overlap that both of
 from a shared boundary on, a pattern without look-behind finds the same pre-tokens in either
 chunk, so the stitched sequence equals that of the whole text.  If an overlap holds no shared
 boundary, the left chunk's matching simply goes on until it meets one of the right chunk's.
-The pieces are encoded one by one by merging the pair of lowest rank; decoding concatenates the
-tokens' raw bytes.
+The pieces are encoded one by one by merging the pair of lowest rank, with the library's compiled
+merge of a whole piece or with the loop here (``native=False``); decoding concatenates the tokens'
+raw bytes.
 
 On the cluster the chunks of a long text are rows of their own, dealt over all tasks, encoded
 there, and stitched per text; equal long texts are encoded once.  An encoded chunk is its ids, with
@@ -149,13 +150,17 @@ class Memory(dict):
 class Codec:
     """Encodes and decodes with the ranks of a vocabulary file and its pre-token pattern."""
 
-    def __init__(self, path: str, pattern: str):
+    def __init__(self, path: str, pattern: str, native: bool = True):
         import regex
+        import tiktoken
 
         with open(path, "rb") as lines:
             self.ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
         self.bytes_of = {i: t for t, i in self.ranks.items()}
         self._pattern = regex.compile(pattern)
+        # a pattern that takes any text as one piece: the library merges, and cuts nothing
+        whole = tiktoken.Encoding("whole", pat_str=r"[\s\S]+", mergeable_ranks=self.ranks, special_tokens={})
+        self.merge = whole.encode_ordinary if native else lambda piece: merged(self.ranks, piece.encode())
         self._known = Memory(self.piece)
 
     def find(self, text: str, start: int):
@@ -163,7 +168,7 @@ class Codec:
 
     def piece(self, piece: str) -> tuple[str, int, bytes]:
         """(ids in decimal joined by a space, number of ids, bytes of the decoded ids) of one pre-token."""
-        ids = merged(self.ranks, piece.encode())
+        ids = self.merge(piece)
         return " ".join(map(str, ids)), len(ids), self.decode(ids)
 
     def known(self, piece: str) -> tuple[str, int, bytes]:

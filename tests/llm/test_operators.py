@@ -106,6 +106,9 @@ def test_bpe_equals_the_library(docs, texts):
         ids = own.encode_ordinary(texts[r.doc_id])
         assert r.n_tokens == len(ids) and r.ids_sha256 == hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest()
         assert r.decoded_sha256 == hashlib.sha256(texts[r.doc_id].encode()).hexdigest()
+    loop = bpe.Codec(path, pattern, native=False)
+    pieces = {p for t in [*texts.values(), "x" * 3000, "漢字" * 500, " " * 99, "ab" * 60] for p in codec._pattern.findall(t)}
+    assert all(loop.merge(p) == codec.merge(p) for p in pieces)
     for t in [*list(texts.values())[:60], "a" * 500 + " " * 300 + "b", " " * 700, "x  \n \n y" * 50, "'s't" * 80, "", "漢字" * 90]:
         for chunk, overlap in ((50, 7), (13, 3), (200, 40), (64, 1)):
             assert codec.encode(t, chunk, overlap) == own.encode_ordinary(t)
@@ -489,7 +492,18 @@ def test_pipeline_equals_its_stages_by_hand(spark):
     kept = {i for i, k in con.execute(f"SELECT doc_id, kept FROM ({queries.ORACLES['op9_quality_rules']})").fetchall() if k}
     con.execute("CREATE TABLE d2 AS SELECT * FROM documents WHERE doc_id IN (SELECT unnest(?))", [sorted(kept)])
     sql = lambda name, t: queries.ORACLES[name].replace("FROM documents", f"FROM {t}")
-    kept = {i for i, c in con.execute(f"SELECT doc_id, component_id FROM ({sql('op7_jaccard_join', 'd2')})").fetchall() if i == c}
+    # the stage links on five words from 0.8 on, unlike the thin query: all pairs of what is left
+    sets = {}
+    for i in kept:
+        w = TOKEN.findall((docs[i] or "").translate(LOWER))
+        sets[i] = {tuple(w[a : a + 5]) for a in range(max(1, len(w) - 4))} if w else set()
+    label = {i: i for i in sets}
+    for a in sorted(sets):
+        for b in sorted(sets):
+            if a < b and sets[a] and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]):
+                x, y = sorted((label[a], label[b]))
+                label = {k: x if v == y else v for k, v in label.items()}
+    kept = {i for i, c in label.items() if i == c}
     con.execute("CREATE TABLE d3 AS SELECT * FROM documents WHERE doc_id IN (SELECT unnest(?))", [sorted(kept)])
     kept = {i for i, c in con.execute(f"SELECT doc_id, contaminated FROM ({sql('op6_decontamination', 'd3')})").fetchall() if not c}
     got = {r.doc_id: r for r in corpus_pipeline.run(spark, SMALL).collect()}
