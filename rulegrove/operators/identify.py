@@ -52,8 +52,10 @@ def trie_matches(g: PropertyGraph, rules: list[Rule], start: DataFrame, classes:
     parts = []
     for r in rules:
         rows, with_y = found[r.name]
-        if few[r.name]:  # y has only a few candidates, which other nodes may take: row by row, outside the trie
-            rows = image(g, r.antecedent, start=start).select(F.col(r.antecedent.x).alias("id"))
+        if few[r.name]:  # a part without a link to x has only a few matches, whose nodes others may take: row by row, outside the trie
+            q = r.antecedent
+            names = {"id": q.x, "y": q.y} if with_y else {"id": q.x}
+            rows = image(g, q, list(names.values()), start=start).select(*[F.col(n).alias(c) for c, n in names.items()])
         y = r.antecedent.node(r.antecedent.y)
         if with_y:
             edge = g.relation(r.elabel, r.antecedent.node(r.antecedent.x).label, y.label).select(F.col("src").alias("id"), F.col("dst").alias("y"), F.lit(True).alias("hit"))

@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ..functions.patterns import EdgeCond, Pattern, Rule, expand_copies
 from ..sources.graph import PropertyGraph
-from .matching import apart, reachable, walk
+from .matching import Few, apart, reachable, walk
 
 KERNELS = ("enumerate", "first", "guided", "selective")
 
@@ -111,10 +111,10 @@ class Search:
                 c[self.p.node(o).label] = c.get(self.p.node(o).label, 0) + 1
             self.around[n.name] = c
 
-    def matches(self, g: LocalGraph, x: int, few: dict[str, list[int]] | None = None):
+    def matches(self, g: LocalGraph, x: int, few: Few | None = None):
         """Matches that map the pattern's x to the node x, as dicts; lazily, so the first one ends the search.
 
-        few: nodes without a link to x that have only these candidates."""
+        few: parts without a link to x that these matches decide."""
         plan = self.plan
         if self.kernel == "selective":
             size: dict[tuple[str, str], int] = {}
@@ -124,8 +124,8 @@ class Search:
         if not g.fits(x, self.p.node(self.p.x)):
             return
         starts = [{self.p.x: x}]
-        for name, ids in (few or {}).items():
-            starts = [{**h, name: i} for h in starts for i in ids if i not in h.values()]
+        for names, matches in (few or {}).items():
+            starts = [{**h, **dict(zip(names, ids, strict=True))} for h in starts for ids in matches if not set(ids) & set(h.values())]
         for h in starts:
             yield from self._grow(g, h, plan, 0)
 
@@ -169,6 +169,7 @@ def local_matches(g: PropertyGraph, rules: list[Rule], classes: DataFrame, kerne
         raise ValueError("local kernels test labels and values only")
     few = {r.name: apart(g, r.antecedent) for r in rules}
     rules = [r for r in rules if few[r.name] is not None]
+    few_r = {r.name: apart(g, r.whole) for r in rules}
     schema = "rule string, id bigint, in_q boolean, in_r boolean, checks bigint, steps bigint"
     if not rules:
         return g.spark.createDataFrame([], schema)
@@ -180,11 +181,11 @@ def local_matches(g: PropertyGraph, rules: list[Rule], classes: DataFrame, kerne
         for r in rules:
             whole, q = Search(r.whole, "enumerate" if two_checks else kernel), Search(r.antecedent, "enumerate" if two_checks else kernel)
             if two_checks or kernel == "enumerate":
-                in_r = sum(1 for _ in whole.matches(local, x)) > 0 if two_checks or cls == "P" else False
+                in_r = few_r[r.name] is not None and (two_checks or cls == "P") and sum(1 for _ in whole.matches(local, x, few_r[r.name])) > 0
                 in_q = sum(1 for _ in q.matches(local, x, few[r.name])) > 0
                 checks = 2 if two_checks or cls == "P" else 1
             else:
-                in_r = cls == "P" and next(whole.matches(local, x), None) is not None
+                in_r = cls == "P" and few_r[r.name] is not None and next(whole.matches(local, x, few_r[r.name]), None) is not None
                 in_q = in_r or next(q.matches(local, x, few[r.name]), None) is not None
                 checks = 1 + (cls == "P" and not in_r)
             if in_q or in_r:

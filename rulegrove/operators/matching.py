@@ -73,51 +73,91 @@ def detached(p: Pattern) -> list[Pattern]:
     return out
 
 
-def apart(g: PropertyGraph, p: Pattern, sample: int = 2000) -> dict[str, list[int]] | None:
+#: Nodes of a part and the few matches of it that decide, each a tuple of ids.
+Few = dict[tuple[str, ...], list[tuple[int, ...]]]
+
+
+def representatives(rows: DataFrame, k: int) -> list[tuple[int, ...]] | None:
+    """Matches (rows of ids) that stand for all: whatever k ids are taken, one of them avoids these if any row does.  None if k + 1 rows share no id, so that one always does.
+
+    A search over sets of taken ids: a set that every row found so far hits asks the table for one
+    row that avoids it, and each id of the row that does is taken next, to a depth of k.  The rows
+    found are at most 1 + c + ... + c^k for c columns, whatever the table holds."""
+    found: list[tuple[int, ...]] = []
+    asked: dict[frozenset[int], tuple[int, ...] | None] = {}
+
+    def avoiding(taken: frozenset[int]) -> tuple[int, ...] | None:
+        if taken not in asked:
+            hit = next((r for r in found if not taken & set(r)), None)
+            if hit is None:
+                free = rows
+                for c in rows.columns if taken else ():
+                    free = free.where(~F.col(c).isin(*sorted(taken)))
+                row = free.first()
+                if row is not None:
+                    hit = tuple(row)
+                    found.append(hit)
+            asked[taken] = hit
+        return asked[taken]
+
+    used: frozenset[int] = frozenset()
+    for n in range(k + 1):
+        row = avoiding(used)
+        if row is None:
+            break
+        if n == k:
+            return None
+        used |= set(row)
+    level = {frozenset()}
+    for _ in range(k + 1):
+        level = {taken | {v} for taken in level for v in avoiding(taken) or ()}
+    return found
+
+
+def apart(g: PropertyGraph, p: Pattern) -> Few | None:
     """How the parts without a link to x are met; None if they cannot be.
 
     A global test, never a join: the rest of the pattern can spoil at most as many matches of a
     part, disjoint in the nodes that can clash, as it has clashing nodes; one more such match is
-    always enough.  A single node with fewer candidates than that (a handful of ids) is returned
-    with them, to be bound row by row."""
+    always enough.  Where the whole table has no such matches, the part's few representatives
+    are returned, to be bound row by row."""
     p, few = expand_copies(p), {}
     for part in detached(p):
         others = [n for n in p.nodes if n.name not in part.names]
-        clash = [n.name for n in part.nodes if any(n.coincides(m) for m in others)]
-        least = 1 + sum(1 for m in others if any(m.coincides(part.node(n)) for n in clash))
+        clash = tuple(n.name for n in part.nodes if any(n.coincides(m) for m in others))
+        k = sum(1 for m in others if any(m.coincides(part.node(n)) for n in clash))
         if not part.edges:
-            ids = sorted(r["id"] for r in g.candidates(part.nodes[0]).limit(least).collect())
+            ids = sorted(r["id"] for r in g.candidates(part.nodes[0]).limit(k + 1).collect())
             if not ids:
                 return None
-            if len(ids) < least:
-                few[part.nodes[0].name] = ids
+            if len(ids) <= k:
+                few[part.nodes[0].name,] = [(i,) for i in ids]
             continue
-        rows = bindings(g, part)
         if not clash:
-            if rows.isEmpty():
+            if bindings(g, part).isEmpty():
                 return None
             continue
-        found = [set(r) for r in rows.select(*clash).distinct().limit(sample).collect()]
-        used, n = set(), 0
-        for r in found:
-            if not r & used:
-                used |= r
-                n += 1
-        if n < least:
-            if found:
-                raise ValueError("a part without a link to x has too few separate matches to be decided globally")
+        rows = image(g, part, list(clash)).persist()
+        try:
+            found = representatives(rows, k)
+        finally:
+            rows.unpersist()
+        if found == []:
             return None
+        if found is not None:
+            few[clash] = sorted(found)
     return few
 
 
-def bind_few(rows: DataFrame, p: Pattern, bound: list[str], few: dict[str, list[int]]) -> tuple[DataFrame, list[str]]:
-    """Rows with a column for each node of few, one row for each of its few candidates."""
-    for name, ids in few.items():
-        rows = rows.withColumn(name, F.explode(F.array(*[F.lit(i).cast("long") for i in ids])))
-        for other in bound:
-            if p.node(name).coincides(p.node(other)):
-                rows = rows.where(F.col(name) != F.col(other))
-        bound = [*bound, name]
+def bind_few(rows: DataFrame, p: Pattern, bound: list[str], few: Few) -> tuple[DataFrame, list[str]]:
+    """Rows with a column for each node of few, one row for each of a part's few matches."""
+    for names, matches in few.items():
+        rows = rows.withColumn("_few", F.explode(F.array(*[F.struct(*[F.lit(i).cast("long").alias(n) for n, i in zip(names, ids, strict=True)]) for ids in matches]))).select("*", "_few.*").drop("_few")
+        for name in names:
+            for other in bound:
+                if p.node(name).coincides(p.node(other)):
+                    rows = rows.where(F.col(name) != F.col(other))
+        bound = [*bound, *names]
     return rows, bound
 
 

@@ -190,10 +190,7 @@ def test_random_graphs_against_brute_force(spark):
         p = Pattern.of([NodeCond(n, label[n]) for n in names_], es)
         if not p.at("p"):
             continue
-        try:
-            got = {r.x for r in matching.image(g, p).collect()}
-        except ValueError:
-            continue
+        got = {r.x for r in matching.image(g, p).collect()}
         assert got == brute(nodes, edges, p)
         assert got == {r.id for r in matching.exists_match(g, p).collect()}
         larger = p.with_edge(EdgeCond("p", "e", "y"))
@@ -272,3 +269,27 @@ def test_rule_sampling(spark):
     assert rules and all(len(r.antecedent.nodes) == 4 and len(r.antecedent.edges) == 4 for r in rules)
     rows = measures.rules_table(sub, rules).collect()
     assert all(r.supp_r > 0 for r in rows)
+
+
+def test_parts_that_meet_in_one_node(spark):
+    """All matches of the part without a link to x share a node: whoever takes it has no match, everyone else has."""
+    nodes = [(i, "cust", None) for i in range(40)] + [(100, "FR", None), (101, "FR", None)]
+    edges = [(i, "visit", 100) for i in range(2, 40)] + [(0, "like", 100), (1, "like", 101), (2, "like", 101)]
+    g = PropertyGraph.of(spark, nodes, edges).persist()
+    p = Pattern.of([NodeCond("x", "cust"), NodeCond("y", "FR"), NodeCond("f", "FR"), NodeCond("p", "cust")], [("x", "like", "f"), ("p", "visit", "y")])
+    assert {r.x for r in matching.image(g, p).collect()} == brute(nodes[:6] + nodes[-2:], edges, p) == {1, 2}
+    assert matching.bindings(g, p).select("x").distinct().count() == 2
+    rule = Rule("hub", Pattern.of([NodeCond("x", "cust"), NodeCond("y", "FR"), NodeCond("f", "FR"), NodeCond("p", "cust")], [("x", "like", "f"), ("p", "visit", "y")]), "like")
+    answers = [sorted((r.id, r.in_q, r.in_r) for r in f(g, [rule], measures.lcwa(g, rule)).collect()) for f in (identify.naive_matches, local.local_matches)]
+    assert answers[0] == answers[1]
+
+
+def test_detached_parts_against_brute_force(spark):
+    draw = random.Random(11)
+    for _ in range(5):
+        nodes = [(i, draw.choice("ab"), None) for i in range(7)]
+        edges = list({(draw.randrange(7), draw.choice("ef"), draw.randrange(7)) for _ in range(9)})
+        g = PropertyGraph.of(spark, nodes, edges).persist()
+        label = {n: draw.choice("ab") for n in "xpyq"}
+        p = Pattern.of([NodeCond(n, label[n]) for n in "xpyq"], [("x", draw.choice("ef"), "p"), ("q", draw.choice("ef"), "y")])
+        assert {r.x for r in matching.image(g, p).collect()} == brute(nodes, edges, p) == {r.id for r in matching.exists_match(g, p).collect()}
