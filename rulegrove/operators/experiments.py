@@ -8,6 +8,7 @@ from __future__ import annotations
 import time
 from collections.abc import Callable, Iterable
 from dataclasses import replace
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -84,6 +85,47 @@ def vary_rules(g: PropertyGraph, rules: list[Rule], eta: float, sizes: Iterable[
     return out
 
 
+SWEEP = "setting string, rules bigint, eta double, entities bigint"
+
+
+def sweep_identification(g: PropertyGraph, rules: list[Rule], sizes: Iterable[int], etas: Iterable[float], setting: str = "") -> DataFrame:
+    """Entities that the first so many rules identify at each bound.  Candidates are matched once, through the shared joins of all rules; every size and bound only reads the matches."""
+    if not rules:
+        return g.spark.createDataFrame([], SWEEP)
+    classes, held = measures.lcwa(g, rules[0]).persist(), []
+    matches = identify.trie_matches(g, rules, classes.select("id"), classes, held).persist()
+    try:
+        conf = {r["rule"]: r["conf"] for r in identify.stats_of(matches, classes).collect()}  # one row for each rule
+        rows = []
+        for n in sizes:
+            for eta in etas:
+                passed = [r.name for r in rules[:n] if conf.get(r.name) is not None and conf[r.name] >= eta]
+                entities = matches.where(F.col("in_q") & F.col("rule").isin(*passed)).select("id").distinct().count() if passed else 0
+                rows.append((setting, min(n, len(rules)), float(eta), entities))
+        return g.spark.createDataFrame(rows, SWEEP)
+    finally:
+        for d in (classes, matches, *held):
+            d.unpersist()
+
+
+def vary_rule_radius(g: PropertyGraph, consequent: Rule, ds: Iterable[int], eta: float, n_nodes: int, n_edges: int, count: int) -> DataFrame:
+    """Identification by rules drawn within d hops of their centers."""
+    out = [sweep_identification(g, topology.sample_rules(g, consequent, n_nodes, n_edges, count, d), [count], [eta], f"d={d}") for d in ds]
+    return reduce(DataFrame.unionByName, out)
+
+
+def identify_synthetic(spark: SparkSession, sizes: Iterable[tuple[int, int]], eta: float, count: int, n_labels: int = 20, n_nodes: int = 5, n_edges: int = 3) -> DataFrame:
+    """Identification on generated graphs of growing size, by rules drawn from each of them for its most frequent kind of edge."""
+    out = []
+    for v, e in sizes:
+        g = synthetic_graph(spark, v, e, n_labels).persist()
+        top = topology.top_edge_patterns(g, 1).first()
+        q = mine.consequent(NodeCond("x", top["src_label"]), top["elabel"], NodeCond("y", top["dst_label"]))
+        out.append(sweep_identification(g, topology.sample_rules(g, q, n_nodes, n_edges, count), [count], [eta], f"v={v},e={e}"))
+        g.unpersist()
+    return reduce(DataFrame.unionByName, out)
+
+
 def vary_synthetic(spark: SparkSession, sizes: Iterable[tuple[int, int]], sigma: int, k: int, d: int = 1, n_labels: int = 20) -> DataFrame:
     """Mining the most frequent kind of edge of generated graphs of growing size."""
     rows = []

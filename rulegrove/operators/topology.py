@@ -140,63 +140,79 @@ def gap(seconds: list[float]) -> float:
     return (max(seconds) - min(seconds)) / sum(seconds) if seconds and sum(seconds) else 0.0
 
 
-def sample_rules(g: PropertyGraph, consequent: Rule, n_nodes: int, n_edges: int, count: int, d: int = 2, seed: int = 1) -> list[Rule]:
+def sample_rules(g: PropertyGraph, consequent: Rule, n_nodes: int, n_edges: int, count: int, d: int = 2, seed: int = 1, near_edges: int = 12) -> list[Rule]:
     """Rules of a given size whose antecedents are drawn from real surroundings of x nodes that have the consequent, so that they occur.
 
-    Each one walks from a sampled center: edges within d hops, at most n_edges of them over at most n_nodes nodes (x and y included)."""
+    Each one gathers n_nodes nodes within d hops of a sampled center, preferring nodes with many
+    edges to those it has, and keeps n_edges of the edges among them.  The surroundings hold at
+    most near_edges edges of each kind and direction of a node, so what the driver sees is bounded
+    by the arguments; fewer rules come back if the surroundings have no more of that size."""
     import random
 
     draw = random.Random(seed)
     q = consequent.antecedent
     x, y = q.node(q.x), q.node(q.y)
     held = g.relation(consequent.elabel, x.label, y.label).join(g.candidates(y).select(F.col("id").alias("dst")), "dst")
-    chosen = held.select(F.col("src").alias("id")).distinct().orderBy(F.xxhash64("id", F.lit(seed))).limit(2 * count)
-    # a bounded number of edges of each kind around a center is enough to draw from
+    pairs = held.groupBy("src").agg(F.min("dst").alias("dst")).orderBy(F.xxhash64("src", F.lit(seed))).limit(2 * count).collect()
+    y_of = {r["src"]: r["dst"] for r in pairs}
     few = Window.partitionBy("at", "elabel", "dir").orderBy(F.xxhash64("other", F.lit(seed)))
 
-    def around(ids: DataFrame) -> list:
-        ids = ids.select(F.col("id").alias("at"))
-        out = ids.join(g.edges, ids["at"] == g.edges["src"]).select("at", "elabel", F.lit("out").alias("dir"), F.col("dst").alias("other"), F.col("dst_label").alias("label"))
-        back = ids.join(g.edges, ids["at"] == g.edges["dst"]).select("at", "elabel", F.lit("in").alias("dir"), F.col("src").alias("other"), F.col("src_label").alias("label"))
-        return out.unionByName(back).withColumn("k", F.row_number().over(few)).where("k <= 3").drop("k").collect()
-
-    near, frontier = {}, chosen
-    for _ in range(d):
-        rows = around(frontier)
-        for r in rows:
-            near.setdefault(r["at"], []).append(r)
-        ids = sorted({r["other"] for r in rows} - set(near))
-        if not ids:
-            break
-        frontier = g.spark.createDataFrame([(i,) for i in ids], "id bigint")
+    def around(ids: list[int]) -> list:
+        at = g.spark.createDataFrame([(i,) for i in ids], "at bigint")
+        out = at.join(g.edges, at["at"] == g.edges["src"]).select("at", "elabel", F.lit("out").alias("dir"), F.col("dst").alias("other"), F.col("dst_label").alias("label"))
+        back = at.join(g.edges, at["at"] == g.edges["dst"]).select("at", "elabel", F.lit("in").alias("dir"), F.col("src").alias("other"), F.col("src_label").alias("label"))
+        return out.unionByName(back).withColumn("k", F.row_number().over(few)).where(F.col("k") <= near_edges).orderBy("at", "elabel", "dir", "k").collect()
+
+    label: dict[int, str] = {c: x.label for c in y_of} | {c: y.label for c in y_of.values()}
+    links: dict[int, set[tuple[int, str, int]]] = {}
+    frontier = sorted(y_of)
+    for _ in range(d if frontier else 0):
+        reached: set[int] = set()
+        for r in around(frontier):
+            label[r["other"]] = r["label"]
+            edge = (r["at"], r["elabel"], r["other"]) if r["dir"] == "out" else (r["other"], r["elabel"], r["at"])
+            for end in (r["at"], r["other"]):
+                links.setdefault(end, set()).add(edge)
+            reached.add(r["other"])
+        frontier = sorted(reached - set(y_of) - set(y_of.values()))
     rules: dict[str, Rule] = {}
     from ..functions.patterns import canonical_code, is_connected, radius
 
-    centers = [r["id"] for r in chosen.collect()]
+    centers = sorted(y_of)
     for _ in range(60 * count):
         if len(rules) == count or not centers:
             break
         center = draw.choice(centers)
-        name, nodes, edges, depth = {center: q.x}, {q.x: x, q.y: y}, set(), {center: 0}
-        for _ in range(20 * n_edges):
-            if len(edges) == n_edges:
+        name = {center: q.x, y_of[center]: q.y}
+        while len(name) < n_nodes:
+            score: dict[int, int] = {}
+            for at in name:
+                for a, _, b in links.get(at, ()):
+                    other = b if a == at else a
+                    if other not in name and (at != y_of[center] or label[other] == x.label):
+                        score[other] = score.get(other, 0) + 1
+            if not score:
                 break
-            at = draw.choice(list(name))
-            steps = near.get(at, [])
-            if not steps or depth[at] >= d:
-                continue
-            r = draw.choice(steps)
-            if r["other"] not in name:
-                if len(nodes) >= n_nodes:
-                    continue
-                name[r["other"]] = f"n{len(name)}"
-                depth[r["other"]] = depth[at] + 1
-                nodes[name[r["other"]]] = NodeCond(name[r["other"]], r["label"])
-            a, b = (name[at], name[r["other"]]) if r["dir"] == "out" else (name[r["other"]], name[at])
-            if (a, r["elabel"], b) != (q.x, consequent.elabel, q.y):
-                edges.add((a, r["elabel"], b))
-        if len(edges) < n_edges or len(nodes) < n_nodes:
+            ranked = sorted(score, key=lambda v: (-score[v] * draw.random(), v))
+            name[ranked[0]] = f"n{len(name)}"
+        inner = sorted({(name[a], e, name[b]) for at in name for a, e, b in links.get(at, ()) if a in name and b in name} - {(q.x, consequent.elabel, q.y)})
+        if len(name) < n_nodes or len(inner) < n_edges:
+            continue
+        draw.shuffle(inner)
+        edges, linked, grown = set(), {q.x}, True
+        while grown:  # edges that reach every node first
+            grown = False
+            for a, e, b in inner:
+                if (a in linked) != (b in linked):
+                    edges.add((a, e, b))
+                    linked |= {a, b}
+                    grown = True
+        for edge in inner:
+            if len(edges) < n_edges:
+                edges.add(edge)
+        if len(edges) != n_edges:
             continue
+        nodes = {q.x: x, q.y: y} | {n: NodeCond(n, label[i]) for i, n in name.items() if n not in (q.x, q.y)}
         rule = Rule("", Pattern.of(nodes.values(), edges, q.x, q.y), consequent.elabel)
         if is_connected(rule.whole) and radius(rule.whole, q.x) <= d:
             rules.setdefault(canonical_code(rule.whole), rule)

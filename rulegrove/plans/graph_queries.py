@@ -9,7 +9,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.patterns import NodeCond, Pattern, Rule
+from ..functions.patterns import NodeCond, Pattern, Rule, radius
 from ..operators import diversify, experiments, identify, local, matching, measures, mine, sketches, topology
 from ..sources import examples, graph
 from ..sources.graph import PropertyGraph, key_of
@@ -649,15 +649,37 @@ def w_case_studies(g):
     return _rounded(measures.rules_table(g, [triangle, mutual, home]))
 
 
-def w_sampled_rules(spark: SparkSession, folder: str) -> DataFrame:
-    """Rules drawn from real surroundings, with their figures."""
+SAMPLED = ("follows", "prefers", "in_segment", "lives_in")
+
+
+def _customers(spark: SparkSession, folder: str) -> PropertyGraph:
     g = PropertyGraph.from_tables(spark, folder, "retail")
-    sub = PropertyGraph(g.nodes, g.edges.where(F.col("elabel").isin("follows", "prefers", "in_segment", "lives_in")).persist())
-    rules = topology.sample_rules(sub, _target(), 4, 4, 6)
-    return measures.rules_table(sub, rules).select("rule", "supp_r", "supp_q", "supp_qn", six("conf"))
+    return PropertyGraph(g.nodes, g.edges.where(F.col("elabel").isin(*SAMPLED))).persist()
+
+
+def w_sampled_rules(spark: SparkSession, folder: str) -> DataFrame:
+    """Up to 24 rules of five nodes and eight edges, drawn from real surroundings."""
+    rules = topology.sample_rules(_customers(spark, folder), _target(), 5, 8, 24)
+    rows = [(r.name, len(r.antecedent.nodes), len(r.antecedent.edges), radius(r.whole, r.antecedent.x), ", ".join(f"{e.src}-{e.elabel}>{e.dst}" for e in sorted(r.antecedent.edges))) for r in rules]
+    return spark.createDataFrame(rows, "rule string, n_nodes bigint, n_edges bigint, radius bigint, pattern string")
+
+
+def w_identify_sampled(spark: SparkSession, folder: str) -> DataFrame:
+    """Entities by 8, 16 and 24 sampled rules of five nodes and eight edges, at bounds from 0.5 to 1.5."""
+    g = _customers(spark, folder)
+    return experiments.sweep_identification(g, topology.sample_rules(g, _target(), 5, 8, 24), (8, 16, 24), (0.5, 1.0, 1.5), "size (5,8)")
 
 
-QUERIES["w_sampled_rules"] = w_sampled_rules
+def w_identify_radius(spark: SparkSession, folder: str) -> DataFrame:
+    """Entities by rules drawn within one to three hops."""
+    return experiments.vary_rule_radius(_customers(spark, folder), _target(), (1, 2, 3), 0.5, 4, 4, 4)
+
+
+def w_identify_synthetic(spark: SparkSession, folder: str) -> DataFrame:
+    return experiments.identify_synthetic(spark, ((5000, 10000), (10000, 20000), (20000, 40000)), 0.1, 8)
+
+
+QUERIES |= {"w_sampled_rules": w_sampled_rules, "w_identify_sampled": w_identify_sampled, "w_identify_radius": w_identify_radius, "w_identify_synthetic": w_identify_synthetic}
 
 
 MINING_COLUMNS = ("setting", "method", "chosen", "rounds", "generated", "below_sigma", "verified", "pruned")
@@ -680,6 +702,13 @@ def w_ablation(g):
     return experiments.ablation(g.persist(), _target(), _sigma(g), 4, 1, MINE).select(*MINING_COLUMNS)
 
 
+@query("retail")
+def w_vary_radius(g):
+    """Rounds and candidates of mining at radius 1 and 2."""
+    sub = PropertyGraph(g.nodes, g.edges.where(F.col("elabel").isin(*(e for _, e, _ in VOCABULARY[:3])))).persist()
+    return experiments.vary_radius(sub, _target(), _sigma(g), 4, (1, 2), replace(MINE, vocabulary=VOCABULARY[:3])).select(*MINING_COLUMNS)
+
+
 def w_vary_synthetic(spark: SparkSession, folder: str) -> DataFrame:
     return experiments.vary_synthetic(spark, ((2000, 4000), (4000, 8000)), 2, 4).select(*MINING_COLUMNS)
 
