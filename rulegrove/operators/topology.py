@@ -193,7 +193,7 @@ def sample_rules(g: PropertyGraph, consequent: Rule, n_nodes: int, n_edges: int,
                         score[other] = score.get(other, 0) + 1
             if not score:
                 break
-            ranked = sorted(score, key=lambda v: (-score[v] * draw.random(), v))
+            ranked = sorted(sorted(score), key=lambda v: (-score[v] * draw.random(), v))
             name[ranked[0]] = f"n{len(name)}"
         inner = sorted({(name[a], e, name[b]) for at in name for a, e, b in links.get(at, ()) if a in name and b in name} - {(q.x, consequent.elabel, q.y)})
         if len(name) < n_nodes or len(inner) < n_edges:

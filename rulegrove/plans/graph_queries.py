@@ -665,9 +665,9 @@ def w_sampled_rules(spark: SparkSession, folder: str) -> DataFrame:
 
 
 def w_identify_sampled(spark: SparkSession, folder: str) -> DataFrame:
-    """Entities by 8, 16 and 24 sampled rules of five nodes and eight edges, at bounds from 0.5 to 1.5."""
+    """Entities by four and eight sampled rules of five nodes and eight edges, at bounds from 0.5 to 1.5."""
     g = _customers(spark, folder)
-    return experiments.sweep_identification(g, topology.sample_rules(g, _target(), 5, 8, 24), (8, 16, 24), (0.5, 1.0, 1.5), "size (5,8)")
+    return experiments.sweep_identification(g, topology.sample_rules(g, _target(), 5, 8, 8), (4, 8), (0.5, 1.0, 1.5), "size (5,8)")
 
 
 def w_identify_radius(spark: SparkSession, folder: str) -> DataFrame:
