@@ -1,9 +1,21 @@
 """Plans that must not grow with the square of a hub, a repeated table or a number of partitions."""
 
-from rulegrove.functions.patterns import NodeCond
-from rulegrove.operators import mine
+import contextlib
+import io
+
+from rulegrove.functions.patterns import NodeCond, Pattern, Rule
+from rulegrove.operators import matching, measures, mine
+from rulegrove.operators.relational import salted_join
 from rulegrove.operators.topology import checkpoint_folder
 from rulegrove.sources.graph import PropertyGraph
+from tests.conftest import rows
+
+
+def plan(df) -> str:
+    out = io.StringIO()
+    with contextlib.redirect_stdout(out):
+        df.explain()
+    return out.getvalue()
 
 
 def hub(spark, n=300):
@@ -31,3 +43,30 @@ def test_miner_counts_the_neighbours_of_hubs(spark):
     assert out["cust@2>in_segment>segment=s@1, x>in_segment>segment=s@1 [4]"] == (n // 2, n // 2)
     assert out["x>follows>cust@1 [3]"] == (n // 2, n // 2)
     assert "cust@1>prefers>y, x>follows>cust@1 [3]" not in out
+
+
+def test_salted_join_never_broadcasts_the_repeated_side(spark):
+    large, small = spark.range(100).selectExpr("id % 5 AS k", "id AS v"), spark.range(5).selectExpr("id AS k", "id * 10 AS w")
+    out = salted_join(large, small, "k")
+    assert "Broadcast" not in plan(out)
+    assert rows(out, ["k", "v", "w"]) == rows(large.join(small, "k"), ["k", "v", "w"])
+
+
+def test_twins_by_lists_and_by_joins_agree(spark, monkeypatch):
+    links = {1: (11, 12, 13), 2: (12, 13), 3: (13, 14), 4: (11,)}
+    g = PropertyGraph.of(spark, [(i, "cust", None) for i in links] + [(i, "part", None) for i in range(11, 15)], [(i, "buys", t) for i, ts in links.items() for t in ts] + [(1, "follows", 2), (2, "follows", 3), (3, "follows", 1), (4, "follows", 1)])
+    p = Pattern.of([NodeCond("x", "cust"), NodeCond("p", "cust"), NodeCond("t", "part", copies=2)], [("x", "follows", "p"), ("x", "buys", "t"), ("p", "buys", "t")], y="p")
+    assert "array_intersect" in plan(matching.image(g, p)).lower()
+    for most in (1000, 2, 0):
+        monkeypatch.setattr(matching, "MAX_LIST", most)
+        assert [r.x for r in matching.image(g, p).collect()] == [1]
+
+
+def test_one_node_y_settles_the_rule(spark):
+    g = hub(spark, 12)
+    rule = Rule("f", Pattern.of([NodeCond("x", "cust"), NodeCond("y", "brand", "b"), NodeCond("p", "cust")], [("x", "follows", "p"), ("p", "in_segment", "s")][:1]), "prefers")
+    assert measures.settled(g, rule)
+    two = PropertyGraph(g.nodes.unionByName(spark.createDataFrame([(99, "brand", "b")], g.nodes.schema)), g.edges)
+    assert not measures.settled(two, rule)
+    table = {r.rule: (r.supp_r, r.supp_q, r.supp_qn) for r in measures.rules_table(g, [rule]).collect()}
+    assert table == {r.rule: (r.supp_r, r.supp_q, r.supp_qn) for r in measures.rules_table(two, [rule]).collect()} == {"f": (6, 12, 6)}
