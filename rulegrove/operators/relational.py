@@ -30,9 +30,11 @@ def range_join(left: DataFrame, right: DataFrame, by: list[str], left_at: str, l
 
 
 def salted_join(large: DataFrame, small: DataFrame, on: str, salts: int = 16) -> DataFrame:
-    """Inner join where a key may be hot on the large side: its rows are spread over salts, the small side is repeated for each."""
+    """Inner join where a key may be hot on the large side: its rows are spread over salts, the small side is repeated for each.
+
+    The repeated side is never broadcast: its size is estimated before the repetition."""
     a = large.withColumn("_salt", F.pmod(F.xxhash64(*large.columns), F.lit(salts)).cast("int"))
-    b = small.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    b = small.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1)))).hint("merge")
     return a.join(b, [on, "_salt"]).drop("_salt")
 
 
