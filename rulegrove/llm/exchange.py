@@ -7,6 +7,10 @@ answers every block in the order asked, so an answer needs no keys.  The blocks'
 meet their answers.  A key that all documents hold is asked once a block, not once a document,
 so no key range is hot; blocks and key ranges are sized in bytes and grow in number, not in
 size.  The exchange of documents by block is planned once and reused by both sides.
+
+Most long n-grams stand in one block only.  ``ask_shared`` first asks with the leading bits of each
+key, at a quarter of its size, whether another block holds the same bits; only then, and only for
+those keys, it asks in full.  A chance agreement of two keys costs an ask, never a fact.
 """
 
 from __future__ import annotations
@@ -29,8 +33,6 @@ BLOCK_BYTES, MIN_BLOCKS = 2 << 20, 8
 #: Blocks for each key range, and for each partition of documents.
 BLOCKS_PER_RANGE, BLOCKS_PER_PART = 2, 8
 
-KEYS = np.dtype("<u8")
-
 
 def lineage_cut(spark: SparkSession) -> None:
     """Makes sure that checkpoint() has a folder: the cluster's, or one of our own where none is set."""
@@ -79,6 +81,44 @@ class Blocks:
             data = [packed([keys[cut[r] : cut[r + 1]], *[x[cut[r] : cut[r + 1]] for x in facts]]) for r in full]
             return pa.table({"_range": pa.array(full, pa.int32()), "_block": pa.array(np.full(len(full), block), pa.int32()), "data": pa.array(data, pa.binary())})
 
+        asks = self.rows.groupBy("_block").applyInArrow(asked, "_range int, _block int, data binary")
+        return self._answer(asks, reduce)
+
+    def ask_shared(self, held: Callable[[pa.Table], np.ndarray], keys_of: Callable[[pa.Table], tuple[np.ndarray, list[np.ndarray]]], reduce: Callable[[np.ndarray, np.ndarray, list[np.ndarray]], list[np.ndarray]], bits: int) -> DataFrame:
+        """As ask, for keys that other blocks may hold too; an answer begins with one flag for each key of the block, and the rest is for flagged keys.
+
+        held: the keys of keys_of alone; bits: leading bits of a key that the first question sends."""
+        ranges = self.ranges
+        several = lambda first, owner, facts: [(np.diff(np.r_[first, len(owner)]) > 1).astype(np.int64)[owner]]
+        flags = self.ask(lambda table: (sorted_unique(leading(held(table), bits)), []), several)
+
+        def asked(left: pa.Table, right: pa.Table) -> pa.Table:
+            keys, facts = keys_of(left)
+            known = [unpacked(x.as_py())[0] for x in right.sort_by("_range").column("answer")]
+            lead = leading(keys, bits)
+            fresh = np.r_[True, lead[1:] != lead[:-1]] if len(keys) else np.empty(0, bool)
+            known = np.concatenate(known) if known else np.empty(0, np.int64)
+            if len(known) != fresh.sum():
+                raise RuntimeError("answers for another content of this block")
+            flag = known[np.cumsum(fresh) - 1]
+            cut = np.r_[np.searchsorted(keys, range_starts(ranges)), len(keys)]
+            full = np.flatnonzero(np.diff(cut))
+            block = left.column("_block")[0].as_py() if left.num_rows else None
+            give_back()
+            data = []
+            for r in full:
+                own = slice(cut[r], cut[r + 1])
+                sent = flag[own] == 1
+                data.append(packed([x[own][sent] for x in (keys, *facts)]))
+            return pa.table({
+                "_range": pa.array(full, pa.int32()), "_block": pa.array([block] * len(full), pa.int32()),
+                "flags": pa.array([packed([flag[cut[r] : cut[r + 1]]]) for r in full], pa.binary()), "data": pa.array(data, pa.binary()),
+            })
+
+        asks = self.rows.groupBy("_block").cogroup(flags.groupBy("_block")).applyInArrow(asked, "_range int, _block int, flags binary, data binary")
+        return self._answer(asks, reduce)
+
+    def _answer(self, asks: DataFrame, reduce: Callable[[np.ndarray, np.ndarray, list[np.ndarray]], list[np.ndarray]]) -> DataFrame:
         def answered(table: pa.Table) -> pa.Table:
             asks = [unpacked(x.as_py()) for x in table.column("data")]
             ends = np.cumsum([len(x[0]) for x in asks])
@@ -86,7 +126,7 @@ class Blocks:
             del asks
             order = np.argsort(columns[0])
             keys = columns[0][order]
-            fresh = np.r_[True, keys[1:] != keys[:-1]]
+            fresh = np.r_[True, keys[1:] != keys[:-1]] if len(keys) else np.empty(0, bool)
             first, owner = np.flatnonzero(fresh), np.cumsum(fresh) - 1
             out = []
             for x in reduce(first, owner, [c[order] for c in columns[1:]]):
@@ -94,11 +134,12 @@ class Blocks:
                 back[order] = x
                 out.append(back)
             answers = [packed([x[a:b] for x in out]) for a, b in zip(np.r_[0, ends[:-1]], ends, strict=True)]
+            if "flags" in table.column_names:
+                answers = [flags.as_py() + a for flags, a in zip(table.column("flags"), answers, strict=True)]
             del columns, order, keys, owner, out
             give_back()
             return pa.table({"_range": table.column("_range"), "_block": table.column("_block"), "answer": pa.array(answers, pa.binary())})
 
-        asks = self.rows.groupBy("_block").applyInArrow(asked, "_range int, _block int, data binary")
         return asks.groupBy("_range").applyInArrow(answered, "_range int, _block int, answer binary")
 
     def meet(self, answers: DataFrame, score: Callable[[pa.Table, list[np.ndarray]], pa.Table], schema: str, width: int) -> DataFrame:
@@ -118,15 +159,31 @@ def range_starts(n: int) -> np.ndarray:
     return np.array([(i << 64) // n for i in range(n)], np.uint64)
 
 
+def leading(keys: np.ndarray, bits: int) -> np.ndarray:
+    """Keys with all but the leading bits cleared."""
+    return keys >> np.uint64(64 - bits) << np.uint64(64 - bits)
+
+
 def packed(arrays: list[np.ndarray]) -> bytes:
-    """Integer arrays, each in the narrowest form: sorted keys as six-byte gaps if all gaps fit, small numbers as one byte an element with the larger ones listed behind, or a whole type."""
+    """Integer arrays, each in the narrowest form: sorted keys as six-byte gaps if all gaps fit, other sorted keys and leading bits by their own low bits and a unary code of the rest, flags as bits, small numbers as one byte an element with the larger ones listed behind, or a whole type."""
     out = []
     for x in arrays:
-        if x.dtype == np.uint64 and len(x) > 1 and x[-1] > 1 << 56 and (x[1:] >= x[:-1]).all() and (gaps := np.diff(x)).max() < 1 << 48:
+        rising = x.dtype == np.uint64 and len(x) > 1 and (x[1:] >= x[:-1]).all()
+        every = int(np.bitwise_or.reduce(x)) if rising else 0
+        zeros = (every & -every).bit_length() - 1
+        if rising and zeros < 8 and x[-1] > 1 << 56 and (gaps := np.diff(x)).max() < 1 << 48:
             raw = x[:1].astype("<u8").tobytes() + np.ascontiguousarray(gaps.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6]).tobytes()
             out.append(b"gaps" + len(x).to_bytes(8, "little") + len(raw).to_bytes(8, "little") + raw)
             continue
+        if every > 1 << 32:
+            raw = bytes([zeros]) + _near(x >> np.uint64(zeros))
+            out.append(b"near" + len(x).to_bytes(8, "little") + len(raw).to_bytes(8, "little") + raw)
+            continue
         low, high = (int(x.min()), int(x.max())) if len(x) else (0, 0)
+        if len(x) and x.dtype != np.uint64 and low >= 0 and high <= 1:
+            raw = np.packbits(x.astype(np.uint8), bitorder="little").tobytes()
+            out.append(b"bits" + len(x).to_bytes(8, "little") + len(raw).to_bytes(8, "little") + raw)
+            continue
         large = np.flatnonzero(x >= 255) if low >= 0 else x
         if low >= 0 and len(large) * 12 < len(x) and len(x) < 1 << 32:
             kind, raw = b"few ", np.minimum(x, 255).astype("<u1").tobytes() + large.astype("<u4").tobytes() + x[large].astype("<u8").tobytes()
@@ -137,6 +194,36 @@ def packed(arrays: list[np.ndarray]) -> bytes:
     return b"".join(out)
 
 
+def _near(x: np.ndarray) -> bytes:
+    """Sorted numbers above the first one: the low bits (whole bytes, then what is left of them as bits), and the high ones as the places of ones in a bit string."""
+    x, first = x - x[0], x[0]
+    low = max(0, (int(x[-1]) // len(x)).bit_length() - 1)
+    whole, rest = divmod(low, 8)
+    octets = x.astype("<u8").view(np.uint8).reshape(-1, 8)
+    high = (x >> np.uint64(low)).astype(np.int64) + np.arange(len(x))
+    ones = np.zeros(int(high[-1]) + 1, np.uint8)
+    ones[high] = 1
+    part = np.unpackbits(octets[:, whole : whole + 1], axis=1, bitorder="little")[:, :rest] if rest else ones[:0]
+    return int(first).to_bytes(8, "little") + bytes([low]) + np.ascontiguousarray(octets[:, :whole]).tobytes() + np.packbits(part, bitorder="little").tobytes() + np.packbits(ones, bitorder="little").tobytes()
+
+
+def _far(data: bytes, n: int, at: int, end: int) -> np.ndarray:
+    """What _near wrote between at and end."""
+    first, low = np.uint64(int.from_bytes(data[at : at + 8], "little")), data[at + 8]
+    whole, rest = divmod(low, 8)
+    octets, at = np.zeros((n, 8), np.uint8), at + 9
+    octets[:, :whole] = np.frombuffer(data, np.uint8, n * whole, at).reshape(n, whole)
+    at += n * whole
+    size = -(-n * rest // 8)
+    if rest:
+        bits = np.zeros((n, 8), np.uint8)
+        bits[:, :rest] = np.unpackbits(np.frombuffer(data, np.uint8, size, at), count=n * rest, bitorder="little").reshape(n, rest)
+        octets[:, whole] = np.packbits(bits, axis=1, bitorder="little")[:, 0]
+    at += size
+    high = np.flatnonzero(np.unpackbits(np.frombuffer(data, np.uint8, end - at, at), bitorder="little"))[:n] - np.arange(n)
+    return (octets.reshape(-1).view("<u8") | high.astype(np.uint64) << np.uint64(low)) + first
+
+
 def unpacked(data: bytes) -> list[np.ndarray]:
     out, at = [], 0
     while at < len(data):
@@ -146,6 +233,10 @@ def unpacked(data: bytes) -> list[np.ndarray]:
             m = (size - n) // 12
             x = np.frombuffer(data, "<u1", n, at).astype(np.int64)
             x[np.frombuffer(data, "<u4", m, at + n)] = np.frombuffer(data, "<u8", m, at + n + 4 * m)
+        elif kind == b"bits":
+            x = np.unpackbits(np.frombuffer(data, np.uint8, size, at), count=n, bitorder="little").astype(np.int64)
+        elif kind == b"near":
+            x = _far(data, n, at + 1, at + size) << np.uint64(data[at])
         elif kind == b"gaps":
             gaps = np.zeros((n, 8), np.uint8)
             gaps[0] = np.frombuffer(data, np.uint8, 8, at)

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .exchange import KEYS, Blocks, range_starts, sorted_unique
+from .exchange import Blocks, packed, range_starts, sorted_unique, unpacked
 from .text import NOT_SPACE, Words, chain, crc32_mod, slices
 
 #: Added to every count of the unigram level.
@@ -290,7 +290,32 @@ class Tokens:
 
 def distinct(tokens: Tokens, order: int) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
     """For each order: (distinct grams, index of an occurrence, gram of each token)."""
-    return [np.unique(tokens.grams(k), return_index=True, return_inverse=True) for k in range(1, order + 1)]
+    return [_distinct(tokens.grams(k)) for k in range(1, order + 1)]
+
+
+def _distinct(grams: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """As np.unique, but with any occurrence, so without its slower stable sort."""
+    order = np.argsort(grams)
+    ranked = grams[order]
+    fresh = np.r_[True, ranked[1:] != ranked[:-1]] if len(grams) else np.empty(0, bool)
+    of = np.empty(len(grams), np.int64)
+    of[order] = np.cumsum(fresh) - 1
+    return ranked[fresh], order[fresh], of
+
+
+def all_grams(tokens: Tokens, order: int) -> np.ndarray:
+    """Keys of the k-grams of all orders that end at each token; orders share one key space, the hash of a k-gram is chained with its length."""
+    return np.concatenate([tokens.token, *[tokens.grams(k) ^ np.uint64(k - 1) for k in range(2, order + 1)]])
+
+
+def counted(tokens: Tokens, order: int) -> tuple[np.ndarray, np.ndarray]:
+    """(sorted distinct keys of a block's n-grams of all orders, their occurrences in training texts of the block)."""
+    keys = all_grams(tokens, order)
+    at = np.argsort(keys)
+    keys = keys[at]
+    first = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]]) if len(keys) else np.empty(0, np.int64)
+    counts = np.add.reduceat(np.tile(tokens.learn, order)[at].astype(np.int64), first) if len(keys) else np.empty(0, np.int64)
+    return keys[first], counts
 
 
 def totals(docs: DataFrame, held_out: Column, text: str = "text") -> tuple[int, int, int]:
@@ -302,7 +327,7 @@ def totals(docs: DataFrame, held_out: Column, text: str = "text") -> tuple[int,
 
         def out(keys: np.ndarray) -> pa.RecordBatch:
             cut = np.r_[np.searchsorted(keys, range_starts(ranges)), len(keys)]
-            data = [keys[cut[r] : cut[r + 1]].astype(KEYS).tobytes() for r in range(ranges)]
+            data = [packed([keys[cut[r] : cut[r + 1]]]) for r in range(ranges)]
             return pa.RecordBatch.from_arrays([pa.array(range(ranges), pa.int32()), pa.array(data, pa.binary()), pa.array([tokens] + [0] * (ranges - 1), pa.int64()), pa.array([n] + [0] * (ranges - 1), pa.int64())], ["r", "keys", "tokens", "docs"])
 
         for part, raw, offsets in slices(batches):
@@ -320,7 +345,7 @@ def totals(docs: DataFrame, held_out: Column, text: str = "text") -> tuple[int,
             yield out(sorted_unique(np.concatenate([*known, np.array([END])])))
 
     def unite(table: pa.Table) -> pa.Table:
-        keys = sorted_unique(np.concatenate([np.frombuffer(x, KEYS) for x in table.column("keys").to_pylist()]))
+        keys = sorted_unique(np.concatenate([unpacked(x)[0].astype(np.uint64) for x in table.column("keys").to_pylist()]))
         total = lambda c: int(table.column(c).to_numpy().sum())
         return pa.table({"v": pa.array([len(keys)], pa.int64()), "tokens": pa.array([total("tokens")], pa.int64()), "docs": pa.array([total("docs")], pa.int64())})
 
@@ -340,16 +365,12 @@ def scored(docs: DataFrame, held_out: Column, order: int = ORDER, prior: tuple[f
     blocks = Blocks.of(docs, {"doc_id": F.col(doc).cast("long"), "held_out": held_out, "text": F.col(text)})
     floor = float(np.log10(ADDED / (n_train + ADDED * (v_train + 1))))
 
+    def held(table: pa.Table) -> np.ndarray:
+        return sorted_unique(all_grams(Tokens(table, order), order))
+
     def keys_of(table: pa.Table):
-        tokens = Tokens(table, order)
-        parts = distinct(tokens, order)
-        # orders share one key space: the hash of a k-gram is chained with its length
-        keys = np.concatenate([u if k == 0 else u ^ np.uint64(k) for k, (u, _, _) in enumerate(parts)])
-        counts = np.concatenate([np.bincount(of, weights=tokens.learn, minlength=len(u)) for u, _, of in parts])
-        order_ = np.argsort(keys)
-        keys, counts = keys[order_], counts[order_].astype(np.int64)
-        fresh = np.r_[True, keys[1:] != keys[:-1]] if len(keys) else np.empty(0, bool)
-        return keys[fresh], [np.add.reduceat(counts, np.flatnonzero(fresh)) if len(keys) else counts]
+        keys, counts = counted(Tokens(table, order), order)
+        return keys, [counts]
 
     def reduce(first, owner, facts):
         return [np.add.reduceat(facts[0].astype(np.int64), first)[owner]]
@@ -357,10 +378,16 @@ def scored(docs: DataFrame, held_out: Column, order: int = ORDER, prior: tuple[f
     def score(table: pa.Table, answers: list[np.ndarray]) -> pa.Table:
         tokens = Tokens(table, order)
         parts = distinct(tokens, order)
-        all_keys = sorted_unique(np.concatenate([u if k == 0 else u ^ np.uint64(k) for k, (u, _, _) in enumerate(parts)]))
-        if len(all_keys) != len(answers[0]):
+        own = [u if k == 0 else u ^ np.uint64(k) for k, (u, _, _) in enumerate(parts)]
+        all_keys = sorted_unique(np.concatenate(own))
+        place, total_of = [np.searchsorted(all_keys, u) for u in own], np.zeros(len(all_keys), np.int64)
+        for p, (u, _, of) in zip(place, parts, strict=True):
+            total_of[p] += np.bincount(of, weights=tokens.learn, minlength=len(u)).astype(np.int64)
+        shared, elsewhere = answers
+        if len(all_keys) != len(shared) or int(shared.sum()) != len(elsewhere):
             raise RuntimeError("answers for another content of this block")
-        count = [answers[0].astype(np.int64)[np.searchsorted(all_keys, u if k == 0 else u ^ np.uint64(k))] for k, (u, _, _) in enumerate(parts)]
+        total_of[shared == 1] = elsewhere  # the other n-grams stand in this block alone
+        count = [total_of[p] for p in place]
         trie = block_trie(tokens, parts, count, d_train, n_train, v_train, order, prior)
         # distinct n-grams of the highest order ask the trie; tokens take their answers
         _, at, of = parts[-1]
@@ -424,7 +451,9 @@ def scored(docs: DataFrame, held_out: Column, order: int = ORDER, prior: tuple[f
             lower, uses_of = p, count[k - 1]
         return Trie.build(words, scores, backs, parents, suffixes, floor)
 
-    return blocks.meet(blocks.ask(keys_of, reduce), score, SCORES, 1), n_train
+    # leading bits for the first question: enough that few of all n-grams agree by chance
+    bits = min(56, (order * blocks.n + order * 2 * n_train).bit_length() + 3)
+    return blocks.meet(blocks.ask_shared(held, keys_of, reduce, bits), score, SCORES, 2), n_train
 
 
 def query(docs: DataFrame) -> DataFrame:

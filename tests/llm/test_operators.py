@@ -563,3 +563,21 @@ def test_trie_query_runs_at_order_three(docs):
     got = {r.doc_id: r.score for r in ngram_trie.query(docs).collect()}
     scores = {k: {r.doc_id: r.score for r in ngram_trie.scored(docs, held, k)[0].collect()} for k in (2, 3)}
     assert got == scores[3] != scores[2]
+
+
+def test_keys_of_one_block_are_not_asked_in_full(spark):
+    """Of keys that one block holds only the flags come back; all facts are those of the whole table."""
+    import numpy as np
+
+    docs = spark.createDataFrame([(i, " ".join(f"w{i}x{j}" for j in range(200)) + " common words here") for i in range(400)], "doc_id bigint, text string")
+    blocks = exchange.Blocks.of(docs, {"doc_id": F.col("doc_id"), "text": F.col("text")}, 1 << 60)
+
+    def keys_of(table):
+        words = [w for t in table.column("text").to_pylist() for w in t.split()]
+        keys, n = np.unique(np.array([int.from_bytes(hashlib.blake2b(w.encode(), digest_size=8).digest(), "little") for w in words], np.uint64), return_counts=True)
+        return keys, [n.astype(np.int64)]
+
+    reduce = lambda first, owner, facts: [np.add.reduceat(facts[0].astype(np.int64), first)[owner]]
+    answers = blocks.ask_shared(lambda t: keys_of(t)[0], keys_of, reduce, 40).collect()
+    flags, counts = (np.concatenate([exchange.unpacked(r.answer)[i] for r in answers]) for i in (0, 1))
+    assert len(flags) == 400 * 200 + 3 * blocks.n and flags.sum() == len(counts) == 3 * blocks.n and (counts == 400).all()

@@ -5,7 +5,7 @@ import pyarrow as pa
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from rulegrove.llm.exchange import packed, unpacked
+from rulegrove.llm.exchange import leading, packed, unpacked
 from rulegrove.llm.text import ALNUM, NOT_SPACE, Words, buffers, cuts
 
 TEXTS = st.lists(st.text(alphabet="aAbé1 .\n\tñ漢", max_size=40), max_size=6)
@@ -49,3 +49,15 @@ def test_packing_round_trip(a, b, c):
 def test_cuts_cover_all_rows():
     assert cuts(np.array([0, 5, 5, 30, 31]), 10) == [0, 2, 3, 4]
     assert cuts(np.array([0]), 10) == [0]
+
+
+def test_packed_leading_bits():
+    draw = np.random.default_rng(5)
+    for n, bits in ((2, 8), (300, 12), (5000, 33), (20000, 56)):
+        x = leading(np.sort(draw.integers(1 << 40, 1 << 64, n, np.uint64)), bits)
+        flags = draw.integers(0, 2, n)
+        data = packed([x, flags, np.zeros(1, np.uint64)])
+        got = unpacked(data)
+        assert got[0].dtype == np.uint64 and (got[0] == x).all() and (got[1] == flags).all() and got[2].tolist() == [0]
+    x = leading(np.sort(draw.integers(0, 1 << 64, 1 << 14, np.uint64)), 27)
+    assert len(packed([x])) < 2.1 * len(x)  # 13 bits a gap, and two of its unary rest
