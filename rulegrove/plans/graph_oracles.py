@@ -125,6 +125,7 @@ SELECT x, px FROM follows WHERE x IN (SELECT k FROM c) AND px IN (SELECT k FROM
     "g_descendants": f"""WITH RECURSIVE {FOLLOWS}, {SEG}, s AS (SELECT f.x, f.px FROM follows f JOIN seg a ON a.x = f.x JOIN seg b ON b.x = f.px WHERE a.s = b.s),
 r(x, y, hops) AS (SELECT x, px, 1 FROM s WHERE x % 50 = 0 UNION SELECT r.x, s.px, hops + 1 FROM r JOIN s ON s.x = r.y WHERE hops < 3)
 SELECT x, y, min(hops)::BIGINT AS hops FROM r GROUP BY x, y""",
+    "g_synthetic": "SELECT coalesce(o_orderstatus, '?') AS elabel, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey WHERE o_orderkey IS NOT NULL GROUP BY 1",
     "g_fragment_balance": f"""WITH {CORE}, {SEG}, nodes AS (SELECT 1), ed AS (SELECT 'c' || x AS a, 'c' || px AS b, 'f' AS e FROM follows UNION ALL SELECT 'c' || x, 'b' || b, 'p' FROM prefers UNION ALL SELECT 'c' || x, 's' || s, 's' FROM seg),
 both_ AS (SELECT DISTINCT a, b FROM (SELECT a, b FROM ed UNION ALL SELECT b, a FROM ed)),
 h AS (SELECT DISTINCT center, id FROM (SELECT 'c' || c_custkey AS center, b AS id FROM customer JOIN both_ ON a = 'c' || c_custkey UNION ALL SELECT 'c' || c_custkey, 'c' || c_custkey FROM customer)),
