@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .exchange import Blocks, packed, range_starts, sorted_unique, unpacked
+from .exchange import Blocks, give_back, packed, range_starts, sorted_unique, unpacked
 from .text import NOT_SPACE, Words, chain, crc32_mod, slices
 
 #: Added to every count of the unigram level.
@@ -38,6 +38,8 @@ ADDED = 0.1
 ORDER, PRIOR = 3, (40.0, 4.0)
 #: Fixed hashes of the sentinels before and behind a text.
 BEGIN, END = np.uint64(0x5B7A11CE0DDBA11), np.uint64(0xE4D0F7EC57A9ED1)
+#: N-grams that ask the trie at a time: working memory, not results, depends on it.
+ASKED = 1 << 18
 #: Levels of quantisation.
 LEVELS = 1 << 16
 
@@ -94,7 +96,10 @@ class EliasFano:
         return w * 64 + at
 
     def access(self, i: np.ndarray) -> np.ndarray:
-        place = self._select(self.before, self.high, i)
+        if len(i) * 16 > self.n:  # a large batch decodes the places of all elements once
+            place = np.flatnonzero(np.unpackbits(self.high.view(np.uint8), bitorder="little"))[i]
+        else:
+            place = self._select(self.before, self.high, i)
         return ((place - i).astype(np.uint64) << np.uint64(self.low)) | self.lows_at(i)
 
     def bucket(self, h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -173,8 +178,8 @@ class Trie:
             below = len(parent)
         return cls(levels, floor).mapped()
 
-    def blob(self) -> bytes:
-        """The levels as one flat buffer."""
+    def pieces(self) -> list[bytes]:
+        """The levels as one flat buffer, in pieces."""
         head, parts, at = [], [], 0
         for level in self.levels:
             for name, x in level.items():
@@ -185,7 +190,7 @@ class Trie:
                     at += len(parts[-1])
             head.append("|")
         first = (repr(self.floor) + ";" + ";".join(head)).encode()
-        return len(first).to_bytes(8, "little") + first + b"\0" * (-len(first) % 8) + b"".join(parts)
+        return [len(first).to_bytes(8, "little"), first + b"\0" * (-len(first) % 8), *parts]
 
     @classmethod
     def view(cls, buffer) -> Trie:
@@ -204,14 +209,15 @@ class Trie:
 
     def mapped(self) -> Trie:
         """The same trie in an anonymous memory map."""
-        raw = self.blob()
-        place = mmap.mmap(-1, len(raw))
-        place[:] = raw
+        pieces = self.pieces()
+        place = mmap.mmap(-1, sum(map(len, pieces)))
+        for piece in pieces:
+            place.write(piece)
         return Trie.view(place)
 
     def save(self, path: str) -> None:
         with open(path, "wb") as f:
-            f.write(self.blob())
+            f.writelines(self.pieces())
 
     @classmethod
     def open(cls, path: str) -> Trie:
@@ -266,10 +272,10 @@ class Tokens:
             out = np.full(n, END)
             out[np.arange(len(words)) + words.doc] = words.hashes
             tokens.append(out)
-            docs.append(np.repeat(np.arange(words.n_docs), words.counts + 1) + at)
+            docs.append(np.repeat(np.arange(at, at + words.n_docs, dtype=np.int32), words.counts + 1))
             at += words.n_docs
             train.append(~part.column("held_out").to_numpy(zero_copy_only=False).astype(bool))
-        none = np.empty(0, np.int64)
+        none = np.empty(0, np.int32)
         self.token, self.doc = np.concatenate(tokens or [np.empty(0, np.uint64)]), np.concatenate(docs or [none])
         self.train = np.concatenate(train or [np.empty(0, bool)])
         self.n_docs = at
@@ -294,13 +300,13 @@ def distinct(tokens: Tokens, order: int) -> list[tuple[np.ndarray, np.ndarray, n
 
 
 def _distinct(grams: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """As np.unique, but with any occurrence, so without its slower stable sort."""
+    """As np.unique, but with any occurrence, so without its slower stable sort; places in four bytes, as a block is small."""
     order = np.argsort(grams)
     ranked = grams[order]
     fresh = np.r_[True, ranked[1:] != ranked[:-1]] if len(grams) else np.empty(0, bool)
-    of = np.empty(len(grams), np.int64)
-    of[order] = np.cumsum(fresh) - 1
-    return ranked[fresh], order[fresh], of
+    of = np.empty(len(grams), np.int32)
+    of[order] = np.cumsum(fresh, dtype=np.int32) - 1
+    return ranked[fresh], order[fresh].astype(np.int32), of
 
 
 def all_grams(tokens: Tokens, order: int) -> np.ndarray:
@@ -378,24 +384,38 @@ def scored(docs: DataFrame, held_out: Column, order: int = ORDER, prior: tuple[f
     def score(table: pa.Table, answers: list[np.ndarray]) -> pa.Table:
         tokens = Tokens(table, order)
         parts = distinct(tokens, order)
+        tokens.context.clear()
         own = [u if k == 0 else u ^ np.uint64(k) for k, (u, _, _) in enumerate(parts)]
-        all_keys = sorted_unique(np.concatenate(own))
-        place, total_of = [np.searchsorted(all_keys, u) for u in own], np.zeros(len(all_keys), np.int64)
+        every = np.concatenate(own)
+        rank = np.argsort(every)
+        every = every[rank]
+        fresh = np.r_[True, every[1:] != every[:-1]] if len(every) else np.empty(0, bool)
+        owner = np.empty(len(every), np.int32)
+        owner[rank] = np.cumsum(fresh, dtype=np.int32) - 1
+        place, total_of = np.split(owner, np.cumsum([len(u) for u in own])[:-1]), np.zeros(int(fresh.sum()), np.int64)
         for p, (u, _, of) in zip(place, parts, strict=True):
             total_of[p] += np.bincount(of, weights=tokens.learn, minlength=len(u)).astype(np.int64)
         shared, elsewhere = answers
-        if len(all_keys) != len(shared) or int(shared.sum()) != len(elsewhere):
+        if len(total_of) != len(shared) or int(shared.sum()) != len(elsewhere):
             raise RuntimeError("answers for another content of this block")
         total_of[shared == 1] = elsewhere  # the other n-grams stand in this block alone
         count = [total_of[p] for p in place]
+        del every, rank, fresh, owner, own, place, total_of, shared, elsewhere
+        answers.clear()
         trie = block_trie(tokens, parts, count, d_train, n_train, v_train, order, prior)
+        give_back()
         # distinct n-grams of the highest order ask the trie; tokens take their answers
-        _, at, of = parts[-1]
-        node = trie.words(parts[0][0])[parts[0][2]]
+        node = trie.words(parts[0][0]).astype(np.int32)[parts[0][2]]
         begin = int(trie.words(np.array([BEGIN]))[0])
-        behind = at - tokens.first[tokens.doc[at]]
-        context = [np.where(behind >= k, node[np.maximum(at - k, 0)], begin) for k in range(1, order)]
-        model = trie.log10(context, node[at])[of]
+
+        def asked(at: np.ndarray) -> np.ndarray:
+            at = at.astype(np.int64)
+            behind = at - tokens.first[tokens.doc[at]]
+            context = [np.where(behind >= k, node[np.maximum(at - k, 0)], begin) for k in range(1, order)]
+            return trie.log10(context, node[at])
+
+        _, at, of = parts[-1]
+        model = np.concatenate([asked(at[i : i + ASKED]) for i in range(0, len(at), ASKED)] or [np.empty(0)])[of]
         known = count[0][parts[0][2]]
         base = np.log10((known + ADDED) / (n_train + ADDED * (v_train + 1)))
         total = lambda x: np.bincount(tokens.doc, weights=x, minlength=tokens.n_docs)
@@ -440,15 +460,16 @@ def scored(docs: DataFrame, held_out: Column, order: int = ORDER, prior: tuple[f
             if k > 2:
                 p = np.where(first, lower[parts[k - 2][2][at]], p)
             place = np.flatnonzero(ok)
-            place = place[np.lexsort((node_at[0][word[place]], parent[place]))]
-            parents.append(parent[place])
-            suffixes.append(node_at[0][word[place]])
+            place = place[np.argsort(parent[place].astype(np.int64) * len(words) + node_at[0][word[place]])]
+            parents.append(parent[place].astype(np.int32))
+            suffixes.append(node_at[0][word[place]].astype(np.int32))
             scores.append(np.log10(p[place]))
             backs.append(np.log10(mu(k + 1) / (count[k - 1][place] + mu(k + 1))))
-            own_node = np.full(len(g), -1)
-            own_node[place] = np.arange(len(place))
-            node_at[k - 1] = own_node
+            node_at[k - 1] = np.full(len(g), -1, np.int32)
+            node_at[k - 1][place] = np.arange(len(place), dtype=np.int32)
             lower, uses_of = p, count[k - 1]
+            del word, first, prev, below, held, parent, p, ok, place
+        del node_at, lower, uses_of
         return Trie.build(words, scores, backs, parents, suffixes, floor)
 
     # leading bits for the first question: enough that few of all n-grams agree by chance

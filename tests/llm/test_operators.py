@@ -581,3 +581,35 @@ def test_keys_of_one_block_are_not_asked_in_full(spark):
     answers = blocks.ask_shared(lambda t: keys_of(t)[0], keys_of, reduce, 40).collect()
     flags, counts = (np.concatenate([exchange.unpacked(r.answer)[i] for r in answers]) for i in (0, 1))
     assert len(flags) == 400 * 200 + 3 * blocks.n and flags.sum() == len(counts) == 3 * blocks.n and (counts == 400).all()
+
+
+def test_keys_with_equal_leading_bits_keep_their_own_facts(spark, monkeypatch):
+    """Few leading bits: most keys of a block agree in them, and each still gets its own count; the second question sends no leading bits."""
+    import numpy as np
+    import pyarrow as pa
+
+    docs = spark.range(300).select("id", F.expr("concat('w', id % 7, ' ', 'u', id)").alias("text"))
+    blocks = exchange.Blocks.of(docs, {"doc_id": F.col("id"), "text": F.col("text")}, 1 << 60)
+
+    def keys_of(table):
+        words = [w for t in table.column("text").to_pylist() for w in t.split()]
+        keys, n = np.unique(np.array([int.from_bytes(hashlib.blake2b(w.encode(), digest_size=8).digest(), "little") for w in words], np.uint64), return_counts=True)
+        return keys, [n.astype(np.int64)]
+
+    reduce = lambda first, owner, facts: [np.add.reduceat(facts[0].astype(np.int64), first)[owner]]
+
+    def score(table, answers):
+        keys, counts = keys_of(table)
+        total, flags = counts[0].copy(), answers[0]
+        total[flags == 1] = answers[1]
+        return pa.table({"key": pa.array(keys.astype(np.int64)), "n": pa.array(total)})
+
+    want = {int(np.uint64(int.from_bytes(hashlib.blake2b(w.encode(), digest_size=8).digest(), "little")).astype(np.int64)): n for w, n in Counter(w for r in docs.collect() for w in r.text.split()).items()}
+    sent, real = [], exchange.Blocks._answer
+    for bits in (5, 33):
+        got = blocks.meet(blocks.ask_shared(lambda t: keys_of(t)[0], keys_of, reduce, bits), score, "key bigint, n bigint", 2).collect()
+        assert {r.key: r.n for r in got} == want and len(got) >= len(want)
+    # the first question alone goes through the plain answer, the second meets it by range
+    monkeypatch.setattr(exchange.Blocks, "_answer", lambda self, asks, reduce: sent.append(asks) or real(self, asks, reduce))
+    plan = blocks.ask_shared(lambda t: keys_of(t)[0], keys_of, reduce, 33)._jdf.queryExecution().optimizedPlan().toString()
+    assert len(sent) == 1 and plan.count("FlatMapCoGroupsInArrow") == 2

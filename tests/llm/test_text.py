@@ -5,7 +5,7 @@ import pyarrow as pa
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from rulegrove.llm.exchange import leading, packed, unpacked
+from rulegrove.llm.exchange import cut_bits, leading, packed, unpacked
 from rulegrove.llm.text import ALNUM, NOT_SPACE, Words, buffers, cuts
 
 TEXTS = st.lists(st.text(alphabet="aAbé1 .\n\tñ漢", max_size=40), max_size=6)
@@ -61,3 +61,12 @@ def test_packed_leading_bits():
         assert got[0].dtype == np.uint64 and (got[0] == x).all() and (got[1] == flags).all() and got[2].tolist() == [0]
     x = leading(np.sort(draw.integers(0, 1 << 64, 1 << 14, np.uint64)), 27)
     assert len(packed([x])) < 2.1 * len(x)  # 13 bits a gap, and two of its unary rest
+
+
+def test_low_bits_of_keys_take_no_whole_key():
+    draw = np.random.default_rng(6)
+    for n, width in ((0, 31), (1, 8), (999, 26), (1000, 34), (1000, 56)):
+        x = draw.integers(0, 1 << width, n, np.uint64)
+        data = packed([np.arange(n)]) + cut_bits(x, width)
+        assert [a.tolist() for a in unpacked(data)] == [list(range(n)), x.tolist()]
+        assert len(cut_bits(x, width)) <= 22 + -(-n * width // 8)
