@@ -45,13 +45,15 @@ def test_one_x_asks_once_for_its_kinds(spark):
 
 
 @pytest.mark.parametrize("plain", [True, False])
-def test_the_last_round_asks_what_lies_beyond_only_to_prune(spark, monkeypatch, plain):
+def test_the_last_round_asks_what_lies_beyond_only_for_a_tally(spark, monkeypatch, plain):
     asked = []
     own = mine.Miner.beyond
     monkeypatch.setattr(mine.Miner, "beyond", lambda self, *a: asked.append(1) or own(self, *a))
     opts = mine.Options(vocabulary=KINDS, bind_labels=("segment",), max_new_edges=2)
     out = (mine.mine_plain if plain else mine.mine_diverse)(hub(spark, 30), Q, 2, 4, 1, 0.5, opts)
-    assert bool(asked) != plain
+    assert not asked
+    pruned = out.counters["pruned_by_bound"]
+    assert bool(out.tallied() and asked) != plain and out.counters["pruned_by_bound"] >= pruned == 0
     found = {mine.described(m.rule): (m.supp_r, m.supp_qn) for m in out.known}
     assert found["cust@1>follows>x, x>follows>cust@1 [4]"] == (15, 15) and found["x>follows>cust@1, x>in_segment>segment=s@1 [4]"] == (15, 15)
 
