@@ -52,6 +52,8 @@ both_ AS (SELECT DISTINCT a, b FROM (SELECT a, b FROM ed UNION ALL SELECT b, a F
 h1 AS (SELECT DISTINCT 'c' || c_custkey AS center, b AS id FROM customer JOIN both_ ON a = 'c' || c_custkey WHERE c_custkey % 50 = 0),
 h2 AS (SELECT DISTINCT center, id FROM (SELECT * FROM h1 UNION ALL SELECT center, b FROM h1 JOIN both_ ON a = id) WHERE id <> center)"""
 NEAR = f"WITH {CORE},\n{SEG},\n{FAR}"
+#: The same around every customer.
+NEAR_ALL = NEAR.replace(" WHERE c_custkey % 50 = 0", "")
 SUM_NEAR = "SELECT substr(center, 2)::BIGINT AS x, label, count(*) AS n FROM {h} JOIN nodes USING (id) GROUP BY 1, 2"
 SURPLUS = """need(hop, label, need) AS (VALUES (1, 'brand', 1), (1, 'cust', 2), (1, 'segment', 1)),
 grid AS (SELECT 'c' || c_custkey AS center, label, need FROM customer, need WHERE c_custkey % 50 = 0),
@@ -121,7 +123,7 @@ SELECT src_label, elabel, dst_label, n, row_number() OVER (ORDER BY n DESC, src_
     "g_induced_nation": f"""WITH {FOLLOWS}, c AS (SELECT c_custkey AS k FROM customer JOIN nation ON c_nationkey = n_nationkey WHERE n_name IN ('NATION_1', 'NATION_2', 'NATION_3'))
 SELECT x, px FROM follows WHERE x IN (SELECT k FROM c) AND px IN (SELECT k FROM c)""",
     "g_hop1": f"{NEAR} " + SUM_NEAR.format(h="h1"),
-    "g_hop2": f"{NEAR} " + SUM_NEAR.format(h="h2"),
+    "g_hop2": f"{NEAR_ALL} " + SUM_NEAR.format(h="h2"),
     "g_descendants": f"""WITH RECURSIVE {FOLLOWS}, {SEG}, s AS (SELECT f.x, f.px FROM follows f JOIN seg a ON a.x = f.x JOIN seg b ON b.x = f.px WHERE a.s = b.s),
 r(x, y, hops) AS (SELECT x, px, 1 FROM s WHERE x % 50 = 0 UNION SELECT r.x, s.px, hops + 1 FROM r JOIN s ON s.x = r.y WHERE hops < 3)
 SELECT x, y, min(hops)::BIGINT AS hops FROM r GROUP BY x, y""",
